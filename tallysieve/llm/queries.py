@@ -6,8 +6,30 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tallysieve.llm import bpe_codec
-from tallysieve.llm.tables import public_vocabulary, table
+from tallysieve.llm import bpe_codec, pii_feistel, prefix_hash, secret_scan, token_counts
+from tallysieve.llm.tables import public_vocabulary, shared_folder, table
+
+#: Key of the example query; a user passes their own.
+PII_KEY = "rotate-me-2024"
+
+
+def op1_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    ledger = token_counts.CountLedger(spark, shared_folder(spark, "token-counts"))
+    return token_counts.maintain(ledger, table(spark, sf_dir, "documents"))
+
+
+def op2_pii_feistel(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return pii_feistel.pseudonymise(docs, PII_KEY)
+
+
+def op3_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secret_scan.span_digest(secret_scan.scan_frame(table(spark, sf_dir, "documents")))
+
+
+def op9_prefix_hash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return prefix_hash.neighbour_frame(docs, prefix_hash.compared, prefix_hash.FINGERPRINT_COLUMNS)
 
 
 def op10_bpe_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -16,7 +38,13 @@ def op10_bpe_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_token_counts": op1_token_counts,
+    "op2_pii_feistel": op2_pii_feistel,
+    "op3_secret_scan": op3_secret_scan,
+    "op9_prefix_hash": op9_prefix_hash,
     "op10_bpe_codec": op10_bpe_codec,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op1_token_counts": token_counts.ORACLE,
+}
