@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tallysieve.llm import bpe_codec, decontam, pii_feistel, prefix_hash, secret_scan, token_counts
+from tallysieve.llm import bpe_codec, decontam, ngram_join, pii_feistel, prefix_hash, secret_scan, token_counts
 from tallysieve.llm.tables import public_vocabulary, shared_folder, table
 
 #: Key of the example query; a user passes their own.
@@ -27,6 +27,10 @@ def op3_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_scan.span_digest(secret_scan.scan_frame(table(spark, sf_dir, "documents")))
 
 
+def op6_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_join.jaccard_components(table(spark, sf_dir, "documents"))
+
+
 def op7_decontam(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = decontam.contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
     return decontam.contamination_digest(found)
@@ -46,6 +50,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_token_counts": op1_token_counts,
     "op2_pii_feistel": op2_pii_feistel,
     "op3_secret_scan": op3_secret_scan,
+    "op6_ngram_join": op6_ngram_join,
     "op7_decontam": op7_decontam,
     "op9_prefix_hash": op9_prefix_hash,
     "op10_bpe_codec": op10_bpe_codec,
@@ -53,5 +58,6 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 
 ORACLES: dict[str, str] = {
     "op1_token_counts": token_counts.ORACLE,
+    "op6_ngram_join": ngram_join.ORACLE,
     "op7_decontam": decontam.ORACLE,
 }
