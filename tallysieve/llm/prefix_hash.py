@@ -213,8 +213,9 @@ def neighbour_frame(df: DataFrame, make_rows: Callable[[list[str], list[bool]],
     bounds = sorted(set(map(int, keys.approxQuantile("k", [i / parts for i in range(1, parts)], 0.2 / parts)))) if parts > 1 else []
     dealt = rows.withColumn("part", _range_of(F.col("k"), bounds))
     first = keys.withColumn("part", _range_of(F.col("k"), bounds)).groupBy("part").agg(F.max("k").alias("top"))
+    # one row of two numbers for each range, so few that every task can hold them; the texts are not moved for it
     heads = (
-        dealt.join(first.withColumnRenamed("part", "of"), (F.col("part") == F.col("of")) & F.col("k").eqNullSafe(F.col("top")))
+        dealt.join(F.broadcast(first.withColumnRenamed("part", "of")), (F.col("part") == F.col("of")) & F.col("k").eqNullSafe(F.col("top")))
         .groupBy("part")
         .agg(F.max("t").alias("t"))
     )
