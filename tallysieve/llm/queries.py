@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tallysieve.llm import bpe_codec, decontam, ngram_join, pii_feistel, prefix_hash, secret_scan, token_counts
+from tallysieve.llm import bpe_codec, decontam, ngram_join, pii_feistel, prefix_hash, quality_gam, secret_scan, token_counts, toxicity_mil
 from tallysieve.llm.tables import public_vocabulary, shared_folder, table
 
 #: Key of the example query; a user passes their own.
@@ -27,6 +27,12 @@ def op3_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_scan.span_digest(secret_scan.scan_frame(table(spark, sf_dir, "documents")))
 
 
+def op5_toxicity_mil(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    model = toxicity_mil.fit_frame(docs, table(spark, sf_dir, "labels"))
+    return toxicity_mil.toxicity_digest(toxicity_mil.score_frame(docs, model))
+
+
 def op6_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.jaccard_components(table(spark, sf_dir, "documents"))
 
@@ -36,6 +42,12 @@ def op7_decontam(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontam.contamination_digest(found)
 
 
+def op8_quality_gam(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    model = quality_gam.fit_frame(docs, table(spark, sf_dir, "labels"))
+    return quality_gam.quality_digest(quality_gam.score_frame(docs, model))
+
+
 def op9_prefix_hash(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     return prefix_hash.neighbour_frame(docs, prefix_hash.compared, prefix_hash.FINGERPRINT_COLUMNS)
@@ -50,8 +62,10 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_token_counts": op1_token_counts,
     "op2_pii_feistel": op2_pii_feistel,
     "op3_secret_scan": op3_secret_scan,
+    "op5_toxicity_mil": op5_toxicity_mil,
     "op6_ngram_join": op6_ngram_join,
     "op7_decontam": op7_decontam,
+    "op8_quality_gam": op8_quality_gam,
     "op9_prefix_hash": op9_prefix_hash,
     "op10_bpe_codec": op10_bpe_codec,
 }
