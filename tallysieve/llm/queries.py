@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from tallysieve.llm import bpe_codec, decontam, ngram_join, pii_feistel, prefix_hash, quality_gam, secret_scan, token_counts, toxicity_mil
+from tallysieve.llm import bpe_codec, decontam, ngram_join, pii_feistel, prefix_hash, quality_gam, repair_store, secret_scan, token_counts, toxicity_mil
 from tallysieve.llm.tables import public_vocabulary, shared_folder, table
 
 #: Key of the example query; a user passes their own.
@@ -27,6 +27,14 @@ def op3_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_scan.span_digest(secret_scan.scan_frame(table(spark, sf_dir, "documents")))
 
 
+def op4_repair_store(spark: SparkSession, sf_dir: str) -> DataFrame:
+    with open(public_vocabulary("byte_bpe_50k.json"), encoding="utf-8") as f:
+        vocabulary = f.read()
+    path = shared_folder(spark, "token-ids")
+    repair_store.write_store(table(spark, sf_dir, "documents"), vocabulary, path)
+    return repair_store.decoded(repair_store.read_store(spark, path), "doc_id", repair_store.with_checksums, "n_tokens bigint, ids_crc32 bigint")
+
+
 def op5_toxicity_mil(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     model = toxicity_mil.fit_frame(docs, table(spark, sf_dir, "labels"))
@@ -62,6 +70,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_token_counts": op1_token_counts,
     "op2_pii_feistel": op2_pii_feistel,
     "op3_secret_scan": op3_secret_scan,
+    "op4_repair_store": op4_repair_store,
     "op5_toxicity_mil": op5_toxicity_mil,
     "op6_ngram_join": op6_ngram_join,
     "op7_decontam": op7_decontam,
