@@ -28,6 +28,7 @@ from pyspark.sql import functions as F
 
 from tallysieve.llm.arrow_rows import map_rows, texts_of
 from tallysieve.llm.labelled import fold, training_rows
+from tallysieve.llm.tables import kept
 
 TRAIN_ROWS = 12_000
 FEATURES = 6_000
@@ -81,42 +82,37 @@ def _sigmoid(z: float) -> float:
     return 1.0 / (1.0 + math.exp(-min(max(z, -40.0), 40.0)))
 
 
-def fit(rows: Iterable[tuple[str, int]], features: int = FEATURES, steps: int = 300, rate: float = 0.08, decay: float = 2e-4) -> Model:
-    """Fit by gradient steps on the noisy-or likelihood, over the features whose document counts differ most between labels."""
-    bags, labels = [], []
-    for text, y in rows:
-        bags.append([features_of(_WORD.findall(text[s:e].lower())) for s, e in sentences(text)])
-        labels.append(int(y))
+def document_counts(texts: Iterable[str]) -> Counter:
+    """In how many of the texts each feature occurs."""
+    total: Counter = Counter()
+    for text in texts:
+        total.update(features_of(_WORD.findall(text.lower())))
+    return total
+
+
+def encoded(text: str, index: dict[str, int]) -> tuple[list[list[int]], int]:
+    """Known features of the sentences that have some, and the number of sentences that have none."""
+    held, plain = [], 0
+    for s, e in sentences(text):
+        own = sorted(index[f] for f in features_of(_WORD.findall(text[s:e].lower())) if f in index)
+        if own:
+            held.append(own)
+        else:
+            plain += 1
+    return held, plain
+
+
+def fit_encoded(names: list[str], bags: list[tuple[list[list[int]], int]], labels: list[int], steps: int = 300, rate: float = 0.08, decay: float = 2e-4) -> Model:
+    """Gradient steps on the noisy-or likelihood; the rarer label counts for more."""
     y = np.array(labels, float)
     if not len(y) or y.min() == y.max():
         rate_of = float(y.mean()) if len(y) else 0.0
         return Model({}, float(np.log((rate_of + 1e-3) / (1 - rate_of + 1e-3))))
-    seen = (Counter(), Counter())
-    for bag, label in zip(bags, labels, strict=True):
-        seen[label].update(set().union(*bags_or_empty(bag)))
-    total = (y == 0).sum(), (y == 1).sum()
-
-    def strength(f: str) -> float:
-        a, b = seen[0][f] / total[0], seen[1][f] / total[1]
-        mean = (seen[0][f] + seen[1][f]) / len(y)
-        return abs(b - a) / np.sqrt(mean * (1 - mean) * (1 / total[0] + 1 / total[1]) + 1e-9)
-
-    names = [f for f in (seen[0] | seen[1]) if seen[0][f] + seen[1][f] >= 4]
-    names = sorted(names, key=lambda f: (-strength(f), f))[:features]
-    index = {f: i for i, f in enumerate(names)}
-    owner, at, columns, plain = [], [0], [], np.zeros(len(y))
-    for d, bag in enumerate(bags):
-        for sentence in bag:
-            own = sorted(index[f] for f in sentence if f in index)
-            if own:
-                owner.append(d)
-                columns += own
-                at.append(len(columns))
-            else:
-                plain[d] += 1
-    owner, columns, at = np.array(owner, np.int64), np.array(columns, np.int64), np.array(at, np.int64)
-    row = np.repeat(np.arange(len(owner)), np.diff(at))
-    lift = float(np.sqrt(total[0] / total[1]))  # the rarer label counts for more
+    owner = np.array([d for d, (held, _) in enumerate(bags) for _ in held], np.int64)
+    columns = np.array([f for held, _ in bags for own in held for f in own], np.int64)
+    row = np.repeat(np.arange(len(owner)), [len(own) for held, _ in bags for own in held])
+    plain = np.array([p for _, p in bags], float)
+    lift = float(np.sqrt((y == 0).sum() / (y == 1).sum()))
     w, bias = np.zeros(len(names)), -5.0
     m, v, mb, vb = np.zeros(len(names)), np.zeros(len(names)), 0.0, 0.0
     for step in range(1, steps + 1):
@@ -136,13 +132,38 @@ def fit(rows: Iterable[tuple[str, int]], features: int = FEATURES, steps: int =
     return Model({f: float(x) for f, x in zip(names, w, strict=True) if abs(x) > 1e-3}, float(bias))
 
 
-def bags_or_empty(bag: list[set[str]]) -> list[set[str]]:
-    return bag or [set()]
+def fit_frame(docs: DataFrame, labels: DataFrame, bound: int = TRAIN_ROWS, features: int = FEATURES, text: str = "text", key: str = "doc_id", target: str = "toxic") -> Model:
+    """Features are counted and looked up where the sample's rows are; the driver gets indices only.
+
+    Kept are those whose document counts differ most between the labels, for their variance.
+    """
+    rows = kept(training_rows(docs, labels, target, bound, text, key), "toxicity-sample")
+    size = {r.y: r.n for r in rows.groupBy("y").agg(F.count("*").alias("n")).collect()}
+    n0, n1 = (float(max(size.get(y, 0), 1)) for y in (0, 1))
+
+    def count():
+        def work(texts, y):
+            one = [document_counts(t for t, label in zip(texts, y, strict=True) if label == want) for want in (0, 1)]
+            names = list(one[0] | one[1])
+            return {"f": pa.array(names, pa.string()), "c0": pa.array([one[0][f] for f in names], pa.int64()), "c1": pa.array([one[1][f] for f in names], pa.int64())}
 
+        return work
+
+    counted = map_rows(rows, ["text", "y"], count, "f string, c0 bigint, c1 bigint").groupBy("f").agg(F.sum("c0").alias("c0"), F.sum("c1").alias("c1")).where("c0 + c1 >= 4")
+    mean = (F.col("c0") + F.col("c1")) / F.lit(n0 + n1)
+    strength = F.abs(F.col("c1") / n1 - F.col("c0") / n0) / F.sqrt(mean * (1 - mean) * F.lit(1 / n0 + 1 / n1) + 1e-9)
+    names = [r.f for r in counted.orderBy(F.desc(strength), "f").limit(features).select("f").collect()]
+    shared = docs.sparkSession.sparkContext.broadcast({f: i for i, f in enumerate(names)})
+
+    def look_up():
+        def work(texts, y):
+            bags = [encoded(t, shared.value) for t in texts]
+            return {"held": pa.array([h for h, _ in bags], pa.list_(pa.list_(pa.int32()))), "plain": pa.array([p for _, p in bags], pa.int32()), "y": pa.array(y, pa.int32())}
+
+        return work
 
-def fit_frame(docs: DataFrame, labels: DataFrame, bound: int = TRAIN_ROWS, text: str = "text", key: str = "doc_id", target: str = "toxic") -> Model:
-    rows = training_rows(docs, labels, target, bound, text, key)
-    return fit((r.text, r.y) for r in rows.toLocalIterator())
+    sample = sorted(map_rows(rows, ["text", "y"], look_up, "held array<array<int>>, plain int, y int").collect())
+    return fit_encoded(names, [(r.held, r.plain) for r in sample], [r.y for r in sample])
 
 
 _FOUND = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64()), ("score", pa.float64())]))
