@@ -5,11 +5,12 @@ when 100 * |A and B| >= 90 * |A or B| (a parameter). The product of the matrix w
 transpose is made block by block and only where size-derived bounds allow a link:
 
 1. Rows with equal shingle sets are one row of the matrix, however many copies there are.
-2. A set of n shingles needs only n - ceil(0.9 n) + 1 of its columns to meet every partner.
-   Columns are ordered by a hash, those that many documents share last, so the chosen ones
-   are rare. The order of columns affects the work, never the links.
-3. Columns that hold the same rows are one block. A block of few rows is multiplied whole.
-   A large one is multiplied by an anchor row at a time: the other rows' overlaps with the
+2. In any order of the columns, two linked sets of n or fewer shingles share at least
+   min(SHARED, ceil(0.9 n)) of the first n - ceil(0.9 n) + SHARED columns of each. Only these
+   are multiplied first. Columns are ordered by a hash, those that many documents share
+   last, so the chosen ones are rare. The order affects the work, never the links.
+3. Columns that hold the same rows are one block. Blocks of few rows are multiplied whole,
+   their overlaps accumulated, and pairs below the bound of step 2 discarded. A large block is multiplied by an anchor row at a time: the other rows' overlaps with the
    anchor join them to its component, or bound their overlaps with each other (the Jaccard
    distance is a metric), and only pairs of different components within that bound are left.
 4. Overlaps of the surviving pairs whose sizes differ by no more than the threshold allows
@@ -17,6 +18,8 @@ transpose is made block by block and only where size-derived bounds allow a link
 
 Components come from repeated neighbour minima over the links, in the cluster.
 
+A key names one text: rows that repeat a key repeat its text.
+
 Edge cases: null and empty texts have no shingles and link with nothing; fewer words than a
 shingle form one shingle; equal rows are copies and share a component; an empty table gives
 an empty result; other columns are not read.
@@ -36,11 +39,13 @@ from tallysieve.llm import textvec as tv
 from tallysieve.llm.arrow_rows import map_rows, texts_of
 from tallysieve.llm.tables import kept
 
-#: A block of at most so many rows is multiplied whole: at most 28 pairs for 8 postings.
-WHOLE_BLOCK = 8
+#: A block of at most so many rows is multiplied whole: at most 120 pairs for 16 postings.
+WHOLE_BLOCK = 16
+#: Overlap that a pair must reach within the necessary columns.
+SHARED = 6
 ROUNDS = 3
 #: Columns noted as shared within one batch of rows, and as common over all; they only set the order.
-SEEN_IN_BATCH, COMMON, COMMON_MOST = 3, 64, 1 << 20
+SEEN_IN_BATCH, COMMON, COMMON_MOST = 2, 8, 1 << 18
 
 
 def shingle_sets(texts: list[str], width: int) -> list[np.ndarray]:
@@ -91,8 +96,8 @@ def _mix(x: np.ndarray) -> np.ndarray:
 
 
 def necessary(n: int, percent: int) -> int:
-    """Columns of a set of n that every partner must meet at least one of."""
-    return n - -(-n * percent // 100) + 1 if n else 0
+    """How many first columns of a set of n must hold the first ``SHARED`` overlaps with every partner."""
+    return min(n, n - -(-n * percent // 100) + SHARED)
 
 
 def _common_columns(docs: DataFrame, width: int, text: str) -> DataFrame:
@@ -113,9 +118,10 @@ def _common_columns(docs: DataFrame, width: int, text: str) -> DataFrame:
 
 def _rows(docs: DataFrame, width: int, percent: int, text: str, key: str) -> DataFrame:
     """(k, n, sig, columns): set size, a digest of the set, and the necessary columns as their order has them."""
-    packed = _common_columns(docs, width, text).toPandas()
-    by = np.argsort(packed["h"].to_numpy(np.int64).view(np.uint64))
-    shared = docs.sparkSession.sparkContext.broadcast((packed["h"].to_numpy(np.int64).view(np.uint64)[by], packed["n"].to_numpy(np.int64)[by]))
+    packed = _common_columns(docs, width, text).toArrow()
+    column, count = packed["h"].to_numpy().view(np.uint64), packed["n"].to_numpy()
+    by = np.argsort(column)
+    shared = docs.sparkSession.sparkContext.broadcast((column[by], count[by]))
 
     def make():
         common, count = shared.value
@@ -211,16 +217,19 @@ def jaccard_components(docs: DataFrame, width: int = 3, percent: int = 90, text:
     classes = rows.where("sig IS NOT NULL").groupBy("sig").agg(F.min("k").alias("rep"), F.first("n").alias("n"), F.count("*").alias("copies"), F.first("columns").alias("columns"))
     classes = kept(classes, "classes")
     postings = classes.select("rep", "n", F.explode("columns").alias("h"))
-    # columns that hold the same rows are one block: found by sums over the rows' hashes
+    # columns that hold the same rows are one block of weight w: found by sums over the rows' hashes
     mark = F.xxhash64("rep")
     column = postings.groupBy("h").agg(F.count("*").alias("m"), F.bit_xor(mark).alias("x"), F.sum(F.shiftright(F.xxhash64(F.lit(7), "rep"), 24)).alias("s")).where("m > 1")
-    blocks = column.groupBy("m", "x", "s").agg(F.min("h").alias("h")).select("h", "m")
-    members = kept(postings.join(blocks, "h").select(F.col("h").alias("block"), "m", "rep", "n"), "members")
-    sets = kept(_sets_of(docs, members.select("rep").distinct(), width, text, key), "sets")
+    blocks = column.groupBy("m", "x", "s").agg(F.min("h").alias("h"), F.count("*").alias("w")).select("h", "m", "w")
+    members = kept(postings.join(blocks, "h").select(F.col("h").alias("block"), "m", "w", "rep", "n"), "members")
 
     small, large = members.where(F.col("m") <= WHOLE_BLOCK), members.where(F.col("m") > WHOLE_BLOCK)
     other = small.select("block", F.col("rep").alias("b"), F.col("n").alias("nb"))
-    pairs = small.select("block", F.col("rep").alias("a"), F.col("n").alias("na")).join(other, "block").where("a < b").where(_size_bound(F.col("na"), F.col("nb"), percent)).select("a", "b").distinct()
+    met = small.select("block", "w", F.col("rep").alias("a"), F.col("n").alias("na")).join(other, "block").where("a < b").where(_size_bound(F.col("na"), F.col("nb"), percent))
+    enough = F.least(F.lit(SHARED), F.ceil(F.greatest(F.first("na"), F.first("nb")) * F.lit(percent) / 100))
+    pairs = kept(met.groupBy("a", "b").agg(F.sum("w").alias("shared"), enough.alias("enough")).where("shared >= enough").select("a", "b"), "pairs")
+    wanted = pairs.select(F.col("a").alias("rep")).union(pairs.select("b")).union(large.select("rep")).distinct()
+    sets = kept(_sets_of(docs, wanted, width, text, key), "sets")
     links = [kept(_overlaps(pairs, sets, percent).where("linked").select("a", "b"), "links")]
 
     # anchors of large blocks, one round after another; open: members of blocks with several components
@@ -237,8 +246,8 @@ def jaccard_components(docs: DataFrame, width: int = 3, percent: int = 90, text:
         starred = open_.join(anchor, "block")
         near = _size_bound(F.col("n"), F.col("n_anchor"), percent) & (F.col("rep") != F.col("anchor"))
         measured = kept(_overlaps(starred.where(near).select(F.least("anchor", "rep").alias("a"), F.greatest("anchor", "rep").alias("b")).distinct(), sets, percent), "measured")
-        links.append(measured.where("linked").select("a", "b"))
-        comps = kept(components(reduce(DataFrame.union, links)), "comps")
+        comps = kept(components(reduce(DataFrame.union, [*links, measured.where("linked").select("a", "b")])), "comps")
+        links = [comps.select(F.col("node").alias("a"), F.col("comp").alias("b"))]  # they say all that the links did
         distance = measured.select(F.col("a").alias("x"), F.col("b").alias("y"), "dist")
         name = f"d{turn}"
         held = starred.withColumn("x", F.least("anchor", "rep")).withColumn("y", F.greatest("anchor", "rep")).join(distance, ["x", "y"], "left")
