@@ -21,6 +21,8 @@ alone; an empty table gives no segments.
 
 from __future__ import annotations
 
+import hashlib
+import os
 import zlib
 from collections.abc import Callable, Iterator
 
@@ -171,22 +173,25 @@ class Segment:
         return self.ids(int(self.starts[i]), int(self.starts[i + 1]))
 
 
-def library_encoder(vocabulary: str) -> Callable[[], TokenMemo]:
-    """Encoders made of the tokenizers library: it encodes each distinct pre-token once, and the
-    memo gives its ids wherever it occurs. Ids are those of encoding the whole text, since the
-    library merges within pre-tokens only."""
+#: Distinct pre-tokens that a worker process remembers before its memo starts anew.
+MEMO = 1_200_000
+_encoders: dict[bytes, TokenMemo] = {}
 
-    def make() -> TokenMemo:
-        import os
 
+def library_encoder(vocabulary: str) -> TokenMemo:
+    """An encoder made of the tokenizers library: it encodes each distinct pre-token once, and the
+    memo gives its ids wherever it occurs. Ids are those of encoding the whole text, since the
+    library merges within pre-tokens only. A worker process keeps its encoder from task to task."""
+    name = hashlib.blake2b(vocabulary.encode(), digest_size=16).digest()
+    if name not in _encoders:
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
         tokenizer = Tokenizer.from_str(vocabulary)
         tokenizer.encode_special_tokens = True
-        return TokenMemo(lambda words: [e.ids for e in tokenizer.encode_batch_fast(words, add_special_tokens=False)])
-
-    return make
+        _encoders.clear()
+        _encoders[name] = TokenMemo(lambda words: [e.ids for e in tokenizer.encode_batch_fast(words, add_special_tokens=False)], limit=MEMO)
+    return _encoders[name]
 
 
 _STORED = "segment int, first_start bigint, keys array<{k}>, starts binary, base int, rules binary, lengths binary, symbols binary, marks binary, wide int"
@@ -202,7 +207,7 @@ def write_store(docs: DataFrame, vocabulary: str, path: str, text: str = "text",
     kind = docs.schema[key].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode, number, before = library_encoder(shared.value)(), 0, 0
+        encode, number, before = library_encoder(shared.value), 0, 0
         keys: list = []
         held: list[np.ndarray] = []
         sizes: list[int] = []
