@@ -10,9 +10,9 @@ transpose is made block by block and only where size-derived bounds allow a link
    are multiplied first. Columns are ordered by a hash, those that many documents share
    last, so the chosen ones are rare. The order affects the work, never the links.
 3. Columns that hold the same rows are one block. Blocks of few rows are multiplied whole,
-   their overlaps accumulated, and pairs below the bound of step 2 discarded. A large block is multiplied by an anchor row at a time: the other rows' overlaps with the
-   anchor join them to its component, or bound their overlaps with each other (the Jaccard
-   distance is a metric), and only pairs of different components within that bound are left.
+   their overlaps accumulated, and pairs below the bound of step 2 discarded. Rows joined by
+   large blocks are a group: all are compared with the group's central row, and those that
+   do not link to it with the whole group, by products of tiles.
 4. Overlaps of the surviving pairs whose sizes differ by no more than the threshold allows
    are accumulated over all columns, exactly.
 
@@ -39,11 +39,11 @@ from tallysieve.llm import textvec as tv
 from tallysieve.llm.arrow_rows import map_rows, texts_of
 from tallysieve.llm.tables import kept
 
-#: A block of at most so many rows is multiplied whole: at most 120 pairs for 16 postings.
-WHOLE_BLOCK = 16
+#: A block of at most so many rows is multiplied whole: at most 2,016 pairs for 64 postings.
+WHOLE_BLOCK = 64
 #: Overlap that a pair must reach within the necessary columns.
 SHARED = 6
-ROUNDS = 3
+TILE = 256
 #: Columns noted as shared within one batch of rows, and as common over all; they only set the order.
 SEEN_IN_BATCH, COMMON, COMMON_MOST = 2, 8, 1 << 18
 
@@ -210,6 +210,86 @@ def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
     return edges.select(F.col("u").alias("node"), F.col("v").alias("comp")).union(edges.select("v", "v").distinct())
 
 
+def _large_blocks(large: DataFrame, sets: DataFrame, percent: int) -> list[DataFrame]:
+    """Links among rows that share a large block, as edges with the same components.
+
+    Rows joined by large blocks are a group. Its center, the row in most of its blocks, is
+    compared with all; the rows that do not link to it are compared with the whole group,
+    as products of tiles of about ``TILE`` rows each. Rows that link to the center need no
+    comparison with each other: they are one component already.
+    """
+    if large.limit(1).count() == 0:
+        return []
+    first = large.groupBy("block").agg(F.min("rep").alias("a"))
+    group = kept(components(large.join(first, "block").select("a", F.col("rep").alias("b"))), "groups")
+    held = large.groupBy("rep").agg(F.sum("w").alias("w"), F.first("n").alias("n")).join(group.withColumnRenamed("node", "rep"), "rep")
+    held = kept(held.select(F.col("comp").alias("group"), "rep", "w", "n"), "grouped")
+    center = held.groupBy("group").agg(F.max(F.struct("w", (-F.col("rep")).alias("r"))).alias("t"), F.count("*").alias("m")).select("group", "m", (-F.col("t.r")).alias("center"))
+    star = held.join(center, "group").where(F.col("rep") != F.col("center"))
+    measured = kept(_overlaps(star.select(F.least("center", "rep").alias("a"), F.greatest("center", "rep").alias("b")).distinct(), sets, percent).where("linked").select("a", "b"), "star")
+    near = star.join(measured.select(F.col("a").alias("x"), F.col("b").alias("y")), (F.least("center", "rep") == F.col("x")) & (F.greatest("center", "rep") == F.col("y")), "left_semi").select("rep")
+    far = kept(star.select("group", "rep").join(near, "rep", "left_anti"), "far")
+    size = center.join(far.groupBy("group").agg(F.count("*").alias("r")), "group").select("group", F.ceil(F.col("m") / TILE).cast("int").alias("tiles"), F.ceil(F.col("r") / TILE).cast("int").alias("far_tiles"))
+    own = lambda n: F.pmod(F.xxhash64("rep"), n).cast("int")
+    each = lambda n: F.explode(F.sequence(F.lit(0), n - 1))
+    rows = far.join(size, "group").select("group", "rep", own(F.col("far_tiles")).alias("i"), each(F.col("tiles")).alias("j"), F.lit(0).alias("side"))
+    columns = held.join(size, "group").select("group", "rep", own(F.col("tiles")).alias("j"), each(F.col("far_tiles")).alias("i"), F.lit(1).alias("side"))
+    tiles = rows.unionByName(columns).join(sets, "rep")
+
+    def product(table: pa.Table) -> pa.Table:
+        side = table["side"].to_numpy()
+        reps, values = table["rep"].to_pylist(), table["columns"].combine_chunks()
+        at, flat = values.offsets.to_numpy(), values.values.to_numpy()
+        pick = [np.flatnonzero(side == k) for k in (0, 1)]
+        edges = tile_links([[flat[at[i] : at[i + 1]] for i in rows_] for rows_ in pick], percent)
+        a = [reps[pick[0][i]] for i, _ in edges]
+        b = [reps[pick[1][j]] for _, j in edges]
+        return pa.table({"a": pa.array(a, table["rep"].type), "b": pa.array(b, table["rep"].type)})
+
+    kind = sets.schema["rep"].dataType.simpleString()
+    return [measured, kept(tiles.groupBy("group", "i", "j").applyInArrow(product, f"a {kind}, b {kind}"), "tile-links")]
+
+
+def tile_links(sides: list[list[np.ndarray]], percent: int, step: int = 4096) -> list[tuple[int, int]]:
+    """Links between the sets of two lists that leave the components as all links would.
+
+    Overlaps are accumulated over blocks of columns by dense products.
+    """
+    a, b = sides
+    if not a or not b:
+        return []
+    flat = [np.concatenate(x) for x in sides]
+    owner = [np.repeat(np.arange(len(x)), [len(s) for s in x]) for x in sides]
+    shared = np.intersect1d(np.unique(flat[0]), np.unique(flat[1]), assume_unique=True)
+    overlap = np.zeros((len(a), len(b)), np.float64)
+    for k in range(0, len(shared), step):
+        block, dense = shared[k : k + step], []
+        for values, rows in zip(flat, owner, strict=True):
+            place = np.minimum(np.searchsorted(block, values), len(block) - 1)
+            hit = block[place] == values
+            one = np.zeros((int(rows[-1]) + 1, len(block)), np.float32)
+            one[rows[hit], place[hit]] = 1
+            dense.append(one)
+        overlap += dense[0] @ dense[1].T
+    size_a, size_b = np.array([len(s) for s in a], float), np.array([len(s) for s in b], float)
+    linked = 100 * overlap >= percent * (size_a[:, None] + size_b[None, :] - overlap)
+    parent = list(range(len(a) + len(b)))
+
+    def root(x: int) -> int:
+        while parent[x] != x:
+            parent[x] = parent[parent[x]]
+            x = parent[x]
+        return x
+
+    out = []
+    for i, j in zip(*(x.tolist() for x in np.nonzero(linked)), strict=True):
+        x, y = root(i), root(len(a) + j)
+        if x != y:
+            parent[x] = y
+            out.append((i, j))
+    return out
+
+
 def jaccard_components(docs: DataFrame, width: int = 3, percent: int = 90, text: str = "text", key: str = "doc_id") -> DataFrame:
     """(key, n_shingles, component_id) of every row."""
     kind = docs.schema[key].dataType.simpleString()
@@ -226,51 +306,16 @@ def jaccard_components(docs: DataFrame, width: int = 3, percent: int = 90, text:
     small, large = members.where(F.col("m") <= WHOLE_BLOCK), members.where(F.col("m") > WHOLE_BLOCK)
     other = small.select("block", F.col("rep").alias("b"), F.col("n").alias("nb"))
     met = small.select("block", "w", F.col("rep").alias("a"), F.col("n").alias("na")).join(other, "block").where("a < b").where(_size_bound(F.col("na"), F.col("nb"), percent))
-    enough = F.least(F.lit(SHARED), F.ceil(F.greatest(F.first("na"), F.first("nb")) * F.lit(percent) / 100))
+    na, nb = F.first("na").cast("bigint"), F.first("nb").cast("bigint")
+    least = F.ceil((na + nb) * F.lit(percent) / F.lit(100.0 + percent))  # overlap that a link needs
+    rest = F.greatest(*[n - F.least(n, n - F.ceil(n * F.lit(percent) / 100) + SHARED) for n in (na, nb)])
+    enough = F.greatest(F.least(F.lit(SHARED), F.ceil(F.greatest(na, nb) * F.lit(percent) / 100)), least - rest)
     pairs = kept(met.groupBy("a", "b").agg(F.sum("w").alias("shared"), enough.alias("enough")).where("shared >= enough").select("a", "b"), "pairs")
     wanted = pairs.select(F.col("a").alias("rep")).union(pairs.select("b")).union(large.select("rep")).distinct()
     sets = kept(_sets_of(docs, wanted, width, text, key), "sets")
     links = [kept(_overlaps(pairs, sets, percent).where("linked").select("a", "b"), "links")]
 
-    # anchors of large blocks, one round after another; open: members of blocks with several components
-    open_ = large.select("block", "rep", "n")
-    chosen: list[str] = []
-    for turn in range(ROUNDS):
-        if open_.limit(1).count() == 0:
-            break
-        if turn == 0:
-            anchor = open_.groupBy("block").agg(F.min(F.struct("rep", "n")).alias("t"))
-        else:  # a row of another component than the first anchor's, so that each round settles one more
-            anchor = open_.where("comp != home").groupBy("block").agg(F.min(F.struct("rep", "n")).alias("t"))
-        anchor = anchor.select("block", F.col("t.rep").alias("anchor"), F.col("t.n").alias("n_anchor"))
-        starred = open_.join(anchor, "block")
-        near = _size_bound(F.col("n"), F.col("n_anchor"), percent) & (F.col("rep") != F.col("anchor"))
-        measured = kept(_overlaps(starred.where(near).select(F.least("anchor", "rep").alias("a"), F.greatest("anchor", "rep").alias("b")).distinct(), sets, percent), "measured")
-        comps = kept(components(reduce(DataFrame.union, [*links, measured.where("linked").select("a", "b")])), "comps")
-        links = [comps.select(F.col("node").alias("a"), F.col("comp").alias("b"))]  # they say all that the links did
-        distance = measured.select(F.col("a").alias("x"), F.col("b").alias("y"), "dist")
-        name = f"d{turn}"
-        held = starred.withColumn("x", F.least("anchor", "rep")).withColumn("y", F.greatest("anchor", "rep")).join(distance, ["x", "y"], "left")
-        # rows of other sizes were not measured: their distance is above the bound, which prunes nothing
-        held = held.withColumn(name, F.when(F.col("rep") == F.col("anchor"), F.lit(0.0)).otherwise(F.col("dist")))
-        chosen.append(name)
-        held = held.select("block", "rep", "n", *chosen, *(["home"] if turn else []), F.col("anchor"))
-        held = held.join(comps.withColumnRenamed("node", "rep"), "rep", "left").withColumn("comp", F.coalesce("comp", "rep"))
-        if not turn:
-            home = held.where("rep = anchor").select("block", F.col("comp").alias("home"))
-        else:
-            home = held.join(comps.select(F.col("node").alias("home"), F.col("comp").alias("moved")), "home", "left").select("block", F.coalesce("moved", "home").alias("home")).distinct()
-            held = held.drop("home")
-        mixed = held.groupBy("block").agg(F.min("comp").alias("low"), F.max("comp").alias("high")).where("low != high").select("block")
-        open_ = kept(held.drop("anchor").join(home, "block").join(mixed, "block", "left_semi"), "open")
-    else:
-        # what is left: pairs of different components that no anchor's distances rule out, in both orders of a block
-        reach = 1 - percent / 100 + 1e-9
-        rest = open_.select("block", F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"), *[F.col(d).alias(f"b_{d}") for d in chosen])
-        bound = reduce(Column.__and__, [F.coalesce(F.abs(F.col(d) - F.col(f"b_{d}")) <= reach, F.lit(True)) for d in chosen])
-        left = open_.join(rest, "block").where("rep < b AND comp != cb").where(_size_bound(F.col("n"), F.col("nb"), percent) & bound).select(F.col("rep").alias("a"), "b").distinct()
-        links.append(kept(_overlaps(left, sets, percent).where("linked").select("a", "b"), "links"))
-
+    links += _large_blocks(large, sets, percent)
     comps = components(reduce(DataFrame.union, links))
     moved = classes.select("sig", "rep", "copies").join(comps.withColumnRenamed("node", "rep"), "rep", "left").where("copies > 1 OR comp IS NOT NULL").select("sig", F.coalesce("comp", "rep").alias("component_id"))
     out = rows.select("k", "n", "sig").join(moved, "sig", "left")
