@@ -31,8 +31,8 @@ PATTERNS = {
     "ip": r"(?<![0-9.])[0-9]{1,3}(?:\.[0-9]{1,3}){3}(?![0-9]|\.[0-9])",
     "date": r"(?<![0-9A-Za-z/-])(?:[0-9]{4}-[0-9]{2}-[0-9]{2}|[0-9]{4}/[0-9]{2}/[0-9]{2}|[0-9]{2}/[0-9]{2}/[0-9]{4}|[0-9]{2}\.[0-9]{2}\.[0-9]{4})(?![0-9A-Za-z/]|-[0-9])",
     "ssn": r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])",
-    "phone": r"(?<![0-9A-Za-z])(?:\+[0-9]{1,3}[ .-]?)?(?:\([0-9]{2,4}\)[ .-]?|[0-9]{2,4}[ .-])[0-9]{3,4}[ .-][0-9]{3,4}(?![0-9A-Za-z-])|\+[0-9]{8,15}(?![0-9A-Za-z])",
     "card": r"(?<![0-9A-Za-z+-])[0-9](?:[ -]?[0-9]){12,18}(?![0-9A-Za-z]|-[0-9])",
+    "phone": r"(?<![0-9A-Za-z])(?:\+[0-9]{1,3}[ .-]?)?(?:\([0-9]{2,4}\)[ .-]?|[0-9]{2,4}[ .-])[0-9]{3,4}[ .-][0-9]{3,4}(?![0-9A-Za-z-])|\+[0-9]{8,15}(?![0-9A-Za-z])",
 }
 #: A text without any of these has no match; it skips the rest.
 _HINT = r"[0-9@]"
@@ -51,8 +51,8 @@ def feistel(value: Column, low: Column, high: Column, key: Column, tweak: Column
     ``value`` is high part * low + low part; both sizes may be any numbers below 2^31.
     """
     low, high = low.cast("bigint"), high.cast("bigint")
-    start = F.struct((value.cast("bigint") / low).cast("bigint").alias("a"), F.pmod(value.cast("bigint"), low).alias("b"))
-    start = F.struct(F.floor(F.try_divide(value.cast("bigint") - F.pmod(value.cast("bigint"), low), low)).cast("bigint").alias("a"), F.pmod(value.cast("bigint"), low).alias("b"))
+    value = value.cast("bigint")
+    start = F.struct(F.call_function("div", value, low).alias("a"), F.pmod(value, low).alias("b"))
     steps = F.sequence(F.lit(ROUNDS - 1), F.lit(0)) if inverse else F.sequence(F.lit(0), F.lit(ROUNDS - 1))
     sign = -1 if inverse else 1
 
@@ -116,9 +116,8 @@ def _card(match: Column, key: Column) -> Column:
 
 
 def _phone(match: Column, key: Column) -> Column:
-    """The country code stays; the national digits are permuted, the first of them apart so that it is not zero unless it was."""
+    """The country code stays (two digits of it where nothing sets it apart); the other digits are permuted."""
     prefix = F.regexp_extract(match, r"^\+[0-9]{1,3}(?=[ .(-])", 0)
-    rest = F.substring(match, F.length(prefix) + 1, F.length(match))
     head = F.when((prefix == "") & match.startswith("+"), F.substring(match, 1, 3)).otherwise(prefix)
     rest = F.substring(match, F.length(head) + 1, F.length(match))
     return F.concat(head, _refill(rest, _permute_digits(_digits(rest), key, "phone")))
@@ -152,7 +151,7 @@ def _permute_chars(text: Column, key: Column, tweak: str) -> Column:
     def shifted(c: Column, by: Column) -> Column:
         out = c
         for alphabet in alphabets:
-            at = F.locate(c, F.lit(alphabet)) if False else F.instr(F.lit(alphabet), c)
+            at = F.instr(F.lit(alphabet), c)
             out = F.when(at > 0, F.substring(F.lit(alphabet), (F.pmod(at - 1 + by, F.lit(len(alphabet))) + 1).cast("int"), F.lit(1))).otherwise(out)
         return out
 
