@@ -321,8 +321,8 @@ def _shingle_rows(docs: DataFrame, key: str, width: int = 3) -> DataFrame:
 
 
 DK = 64
-SHINGLES = """SELECT {key}, unnest(list_distinct(list_transform(range(1, len(w) - 1), i -> array_to_string(w[i:i + 2], ' ')))) AS g FROM
-    (SELECT {key}, list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[\\x09-\\x0D\\x20]+'), x -> x <> '') AS w FROM {rows})"""
+SHINGLES = """SELECT {key}, unnest(list_distinct(list_transform(range(1, len(w) - 1), lambda i: array_to_string(w[i:i + 2], ' ')))) AS g FROM
+    (SELECT {key}, list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[\\x09-\\x0D\\x20]+'), lambda x: x <> '') AS w FROM {rows})"""
 
 
 @query("jaccard_documents", f"""WITH sh AS ({SHINGLES.format(key='doc_id', rows='documents')}), k AS (SELECT DISTINCT doc_id, {text_key_sql('g')} AS h FROM sh),
