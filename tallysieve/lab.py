@@ -123,6 +123,7 @@ def time_per_trial(keys: DataFrame, design: str, size: float, settings: tuple[Se
         frame.collect()
         return time.perf_counter() - began
 
+    n = keys.count()
     floor = min(clock(keys.agg(F.bit_xor("key"))) for _ in range(2))
     for s in settings:
         taken = []
@@ -137,7 +138,7 @@ def time_per_trial(keys: DataFrame, design: str, size: float, settings: tuple[Se
                 if s.r == 1:
                     frame = keys.select(hash_column(specs[0], F.col("key")).alias("h")).orderBy("h").limit(k).agg(F.max("h"))
                 else:  # a cut well above the k-th value keeps the exchange small
-                    cut = F.array(*[F.lit(x.threshold(min(1.0, 4 * k / max(1, size * 100)))) for x in specs])
+                    cut = F.array(*[F.lit(x.threshold(min(1.0, 4 * k / max(1, n)))) for x in specs])
                     frame = keys.select(F.posexplode(hashes).alias("i", "h")).where(F.col("h") < F.get(cut, F.col("i"))).groupBy("i").agg(F.slice(F.array_sort(F.collect_list("h")), 1, k).alias("hs")).agg(F.max(F.element_at("hs", -1)))
             taken.append(clock(frame))
         best = float(np.mean(taken[1:]))  # the first run compiles

@@ -316,8 +316,13 @@ def jaccard_segments(spark: SparkSession, sf_dir: str) -> DataFrame:
 def _shingle_rows(docs: DataFrame, key: str, width: int = 3) -> DataFrame:
     """(key, hashes): the keys of a text's word shingles, made inside its row."""
     words = F.filter(F.split(F.lower(F.coalesce("text", F.lit(""))), r"[\x09-\x0D\x20]+"), lambda w: w != "")
-    grams = F.when(F.size("w") >= width, F.transform(F.sequence(F.lit(1), F.size("w") - width + 1), lambda i: F.array_join(F.slice("w", i, width), " "))).otherwise(F.array().cast("array<string>"))
-    return docs.select(key, words.alias("w")).select(key, F.array_distinct(F.transform(F.array_distinct(grams), text_key)).alias("keys"))
+
+    def keys_of(w: Column) -> Column:
+        grams = F.when(F.size(w) >= width, F.transform(F.sequence(F.lit(1), F.size(w) - width + 1), lambda i: F.array_join(F.slice(w, i, width), " "))).otherwise(F.array().cast("array<string>"))
+        return F.array_distinct(F.transform(F.array_distinct(grams), text_key))
+
+    # the words are bound once as the element of an array; a plain column would be split anew for each shingle
+    return docs.select(key, F.transform(F.array(words), keys_of)[0].alias("keys"))
 
 
 DK = 64
@@ -480,9 +485,9 @@ def trial_stats_small(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 @query("error_histogram", f"""WITH t AS (SELECT *, (n - estimate) / n AS e FROM ({TRIALS_SQL}))
-    SELECT family, (CASE WHEN e < -0.1 THEN 0 WHEN e >= 0.1 THEN 21 ELSE floor((e + 0.1) / 0.2 * 20) + 1 END)::BIGINT AS bin, count(*) AS n FROM t GROUP BY 1, 2""")
+    SELECT family, (CASE WHEN e < -0.0973 THEN 0 WHEN e >= 0.0973 THEN 21 ELSE floor((e + 0.0973) / 0.1946 * 20) + 1 END)::BIGINT AS bin, count(*) AS n FROM t GROUP BY 1, 2""")
 def error_histogram(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return lab.error_histogram(_small_trials(spark, sf_dir), 0.1, 20)
+    return lab.error_histogram(_small_trials(spark, sf_dir), 0.0973, 20)
 
 
 def experiment(keys: str, design: str, size: Callable[[int], float], settings: tuple[lab.Setting, ...], count: int = 60, eps: float = 0.05) -> Query:
