@@ -41,17 +41,23 @@ class CountLedger:
         at = self.spark._jvm.org.apache.hadoop.fs.Path(path)
         return at.getFileSystem(self.spark._jsc.hadoopConfiguration()), at
 
+    def _names(self, path: str) -> list[str]:
+        fs, at = self._fs(path)
+        return sorted(x.getPath().getName() for x in fs.listStatus(at) if x.isDirectory()) if fs.exists(at) else []
+
+    def _has(self, path: str) -> bool:
+        fs, at = self._fs(path)
+        return fs.exists(at)
+
     def committed(self) -> list[str]:
-        fs, at = self._fs(self.folder)
-        if not fs.exists(at):
-            return []
-        names = [s.getPath().getName() for s in fs.listStatus(at) if s.isDirectory()]
-        return sorted(n for n in names if fs.exists(self._fs(f"{self.folder}/{n}/_SUCCESS")[1]))
+        """Names of the batches whose write has ended."""
+        self._finish_compaction()
+        return [n for n in self._names(self.folder) if n[0] not in "._" and self._has(f"{self.folder}/{n}/_SUCCESS")]
 
     def commit(self, batch: str, changes: DataFrame) -> bool:
         """Add a batch of changes: op (insert, delete or revise), the group's columns, n_tokens, for
         revisions old_tokens, and weight (documents that a row stands for). False if it was there."""
-        if batch in self.committed() or self._folded(batch):
+        if batch in self.committed() or self._has(f"{self.folder}/_folded/{batch}"):
             return False
         sign = F.when(F.col("op") == "insert", 1).when(F.col("op") == "delete", -1).otherwise(0)
         tokens = F.coalesce(F.col("n_tokens"), F.lit(0)) * F.when(F.col("op") == "revise", 1).otherwise(sign) - F.when(F.col("op") == "revise", F.coalesce(F.col("old_tokens"), F.lit(0))).otherwise(0)
@@ -68,18 +74,30 @@ class CountLedger:
         return total.where("n_docs != 0 OR n_tokens != 0")
 
     def compact(self, name: str) -> None:
-        """Fold all batches into one; their names stay known, so that a late retry still changes nothing."""
+        """Fold all batches into one; their names stay known, so that a late retry still changes nothing.
+
+        First the names are noted, then the sum is written beside the batches; once that write has
+        ended, whoever looks next finishes the exchange, so a driver may be lost at any point."""
         names = self.committed()
-        self.totals().write.mode("overwrite").parquet(f"{self.folder}/.{name}")
+        if names:
+            fs, _ = self._fs(self.folder)
+            for n in names:
+                fs.mkdirs(self._fs(f"{self.folder}/_batches/{name}/{n}")[1])
+            self.totals().write.mode("overwrite").parquet(f"{self.folder}/_staged/{name}")
+            self._finish_compaction()
+
+    def _finish_compaction(self) -> None:
         fs, _ = self._fs(self.folder)
-        for n in names:
-            fs.mkdirs(self._fs(f"{self.folder}/.folded/{n}")[1])
-            fs.delete(self._fs(f"{self.folder}/{n}")[1], True)
-        fs.rename(self._fs(f"{self.folder}/.{name}")[1], self._fs(f"{self.folder}/{name}")[1])
-
-    def _folded(self, batch: str) -> bool:
-        fs, at = self._fs(f"{self.folder}/.folded/{batch}")
-        return fs.exists(at)
+        for name in self._names(f"{self.folder}/_batches"):
+            noted, staged = f"{self.folder}/_batches/{name}", f"{self.folder}/_staged/{name}"
+            if not self._has(f"{staged}/_SUCCESS") and not self._has(f"{self.folder}/{name}/_SUCCESS"):
+                continue  # the write has not ended: the batches still count
+            for n in self._names(noted):
+                fs.mkdirs(self._fs(f"{self.folder}/_folded/{n}")[1])
+                fs.delete(self._fs(f"{self.folder}/{n}")[1], True)
+            if self._has(staged):
+                fs.rename(self._fs(staged)[1], self._fs(f"{self.folder}/{name}")[1])
+            fs.delete(self._fs(noted)[1], True)
 
 
 def changes(docs: DataFrame, op: str, version: str, tokens: Column, old: Column | None = None, weight: Column | None = None) -> DataFrame:
@@ -100,12 +118,12 @@ def maintain(ledger: CountLedger, docs: DataFrame) -> DataFrame:
     load = {v: changes(docs, "insert", v, count_tokens(F.col("text"), v)) for v in ("words/1", "pieces/1")}
     # identical texts have identical counts, so a group of copies is one weighted row for each source and language
     sized = docs.select("doc_id", "source", "lang", F.md5("text").alias("same"), *[count_tokens(F.col("text"), v).alias(v) for v in PATTERNS])
-    groups = sized.groupBy("same", "source", "lang").agg(F.count("*").alias("n"), F.min("doc_id").alias("first"), *[F.first(f"`{v}`").alias(v) for v in PATTERNS])
-    kept = groups.groupBy("same").agg(F.sum("n").alias("all"), F.min(F.struct("first", "source", "lang", *[f"`{v}`" for v in PATTERNS])).alias("kept"))
-    kept = kept.where("same IS NOT NULL").select("all", "kept.*")
+    groups = (sized.groupBy("same", "source", "lang").agg(F.count("*").alias("n"), F.min("doc_id").alias("first"), *[F.first(f"`{v}`").alias(v) for v in PATTERNS]))
+    stays = groups.groupBy("same").agg(F.min(F.struct("first", "source", "lang", *[f"`{v}`" for v in PATTERNS])).alias("stays"))
+    stays = stays.where("same IS NOT NULL").select("stays.*")
     repeated = groups.where("same IS NOT NULL")
-    dropped = {v: changes(repeated, "delete", v, F.col(f"`{v}`"), weight=F.col("n")).unionByName(changes(kept, "insert", v, F.col(f"`{v}`"))) for v in ("words/1", "pieces/1")}
-    revised = changes(kept, "revise", "pieces/1", F.col("`pieces/2`"), old=F.col("`pieces/1`"))
+    dropped = {v: changes(repeated, "delete", v, F.col(f"`{v}`"), weight=F.col("n")).unionByName(changes(stays, "insert", v, F.col(f"`{v}`"))) for v in ("words/1", "pieces/1")}
+    revised = changes(stays, "revise", "pieces/1", F.col("`pieces/2`"), old=F.col("`pieces/1`"))
     batches = [("0001-words", load["words/1"]), ("0002-pieces", load["pieces/1"]), ("0003-copies", dropped["words/1"].unionByName(dropped["pieces/1"])), ("0004-revised", revised)]
     for name, rows in batches:
         ledger.commit(name, rows)
