@@ -16,6 +16,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from tallysieve.llm.tables import kept
+
 GROUP = ("source", "lang", "tokenizer_version")
 _DELTA = "source string, lang string, tokenizer_version string, n_docs bigint, n_tokens bigint"
 
@@ -118,7 +120,7 @@ def maintain(ledger: CountLedger, docs: DataFrame) -> DataFrame:
     load = {v: changes(docs, "insert", v, count_tokens(F.col("text"), v)) for v in ("words/1", "pieces/1")}
     # identical texts have identical counts, so a group of copies is one weighted row for each source and language
     sized = docs.select("doc_id", "source", "lang", F.md5("text").alias("same"), *[count_tokens(F.col("text"), v).alias(v) for v in PATTERNS])
-    groups = (sized.groupBy("same", "source", "lang").agg(F.count("*").alias("n"), F.min("doc_id").alias("first"), *[F.first(f"`{v}`").alias(v) for v in PATTERNS]))
+    groups = kept(sized.groupBy("same", "source", "lang").agg(F.count("*").alias("n"), F.min("doc_id").alias("first"), *[F.first(f"`{v}`").alias(v) for v in PATTERNS]), "copies")
     stays = groups.groupBy("same").agg(F.min(F.struct("first", "source", "lang", *[f"`{v}`" for v in PATTERNS])).alias("stays"))
     stays = stays.where("same IS NOT NULL").select("stays.*")
     repeated = groups.where("same IS NOT NULL")
