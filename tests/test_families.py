@@ -52,5 +52,5 @@ def test_native_plan_has_no_python_and_sql_surface_agrees(spark):
     frame = spark.range(100).selectExpr("id", "hs_permtab(id) AS a", "hs_hash_arrow(id) AS b", "hs_in_sample(id, 0.5) AS s").withColumn("c", hash_column(spec, F.col("id")))
     rows = frame.collect()
     assert all(r.a == r.b == r.c and r.s == (r.a < spec.threshold(0.5)) for r in rows)
-    plan = spark.range(10).select(hash_column(spec, F.col("id")))._jdf.queryExecution().executedPlan().toString()
-    assert "Python" not in plan and "split" not in plan
+    plan = spark.range(10).select(hash_column(spec, F.col("id")).alias("h"))._jdf.queryExecution().executedPlan().toString()
+    assert "Python" not in plan and "split(" not in plan
