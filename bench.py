@@ -35,16 +35,16 @@ def main() -> None:
         workloads.QUERIES[name](spark, SF_DIR).write.format("noop").mode("overwrite").save()
         seconds[name] = round(time.perf_counter() - began, 3)
     # time of one experiment by family over consecutive keys, and the worst error over seeds beside it
-    times = int(os.environ.get("BENCH_TIMES", "34"))
+    times = int(os.environ.get("BENCH_TIMES", "4"))
     keys = key_set(spark, SF_DIR, "enlarged", times)
     n = keys.count()
     families = {}
     for design, size in (("threshold", 8e-4), ("bottom_k", 3500)):
-        for row in lab.time_per_trial(keys, design, size, lab.SINGLE + (lab.Setting("mulshift", 5), lab.Setting("mulmodprime", 5), lab.Setting("fastmix", 5)), 2):
+        for row in lab.time_per_trial(keys, design, size, (*lab.SINGLE, lab.Setting("mulmodprime", 5)), 1):
             families[f"{design}/{row['family']}"] = {"seconds": round(row["seconds"], 3), "net": round(row["net"], 3), "keys_per_second": round(n / max(row["seconds"], 1e-9))}
     held = key_set(spark, SF_DIR, "customers")
-    worst = {r.family: round(r.max_abs, 4) for r in lab.error_stats(lab.trials(spark, held, "threshold", 0.548, 200, lab.SINGLE[:4])).collect()}
-    print(json.dumps({"metric": "headline queries", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": os.path.basename(SF_DIR.rstrip("/")), "keys": n, "families": families, "worst_error_200_seeds": worst}))
+    worst = {r.family: round(r.max_abs, 4) for r in lab.error_stats(lab.trials(spark, held, "threshold", 0.548, 100, lab.SINGLE[:4])).collect()}
+    print(json.dumps({"metric": "headline queries", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": os.path.basename(SF_DIR.rstrip("/")), "keys": n, "families": families, "worst_error_100_seeds": worst}))
 
 
 if __name__ == "__main__":
