@@ -1,7 +1,7 @@
 """A corpus pipeline in five stages; each works on all that the one before it kept.
 
 1. toxicity: documents that score 0.5 or more go.
-2. near_duplicates: of each group linked by shingle overlap, the smallest doc_id stays.
+2. near_duplicates: of each group linked by five-word shingles (0.8 or more of the union shared), the smallest doc_id stays.
 3. decontamination: documents that hold a window of a benchmark item go.
 4. secrets: secrets in the texts are masked; all documents stay, with their new length.
 5. tokens: every text is encoded and decoded again; counts and digests are the result.

@@ -1,12 +1,14 @@
 """N-gram Jaccard join as a blocked sparse matrix product.
 
 Rows of the incidence matrix are documents, columns are word shingles. Two documents link
-when 100 * |A and B| >= 90 * |A or B| (a parameter). The product of the matrix with its
-transpose is made block by block and only where size-derived bounds allow a link:
+when 100 * |A and B| >= percent * |A or B|: near duplicates are five-word shingles at 80 by
+default; the query of exact contract passes three words and 90. The product of the matrix with its
+transpose is made block by block and only where size-derived bounds allow a link (p is
+percent / 100):
 
 1. Rows with equal shingle sets are one row of the matrix, however many copies there are.
 2. In any order of the columns, two linked sets of n or fewer shingles share at least
-   min(SHARED, ceil(0.9 n)) of the first n - ceil(0.9 n) + SHARED columns of each. Only these
+   min(SHARED, ceil(p n)) of the first n - ceil(p n) + SHARED columns of each. Only these
    are multiplied first. Columns are ordered by a hash, those that many documents share
    last, so the chosen ones are rare. The order affects the work, never the links.
 3. Columns that hold the same rows are one block. Blocks of few rows are multiplied whole,
@@ -41,6 +43,8 @@ from tallysieve.llm.tables import kept
 
 #: A block of at most so many rows is multiplied whole: at most 2,016 pairs for 64 postings.
 WHOLE_BLOCK = 64
+#: Near duplicates, unless a caller says otherwise: words of a shingle, and percent of the union that two sets share.
+WIDTH, PERCENT = 5, 80
 #: Overlap that a pair must reach within the necessary columns.
 SHARED = 6
 TILE = 256
@@ -290,7 +294,7 @@ def tile_links(sides: list[list[np.ndarray]], percent: int, step: int = 4096) ->
     return out
 
 
-def jaccard_components(docs: DataFrame, width: int = 3, percent: int = 90, text: str = "text", key: str = "doc_id") -> DataFrame:
+def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT, text: str = "text", key: str = "doc_id") -> DataFrame:
     """(key, n_shingles, component_id) of every row."""
     kind = docs.schema[key].dataType.simpleString()
     rows = kept(_rows(docs, width, percent, text, key), "rows")

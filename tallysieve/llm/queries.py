@@ -42,7 +42,7 @@ def op5_toxicity_mil(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return ngram_join.jaccard_components(table(spark, sf_dir, "documents"))
+    return ngram_join.jaccard_components(table(spark, sf_dir, "documents"), width=3, percent=90)
 
 
 def op7_decontam(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -164,8 +164,8 @@ def test_contamination_by_brute_force(spark):
         assert (r.n_words, r.n_hit, r.n_items, r.items_sha256) == (len(words), len(hit), len(ids), decontam.item_digest(list(ids)))
 
 
-@pytest.mark.parametrize("whole, tile", [(64, 256), (4, 8)])
-def test_components_by_brute_force(spark, monkeypatch, whole, tile):
+@pytest.mark.parametrize("whole, tile, width, percent", [(64, 256, 3, 90), (4, 8, 3, 90), (64, 256, 5, 80), (4, 8, 5, 80)])
+def test_components_by_brute_force(spark, monkeypatch, whole, tile, width, percent):
     monkeypatch.setattr(ngram_join, "WHOLE_BLOCK", whole)
     monkeypatch.setattr(ngram_join, "TILE", tile)
     rng = random.Random(3)
@@ -177,11 +177,11 @@ def test_components_by_brute_force(spark, monkeypatch, whole, tile):
         docs.append((i, " ".join(words)))
     docs += [(i, " ".join(rng.choice("abc") for _ in range(rng.randint(0, 12)))) for i in range(60, 90)]
     docs += [(90, None), (91, ""), (92, " "), (93, docs[5][1])]
-    got = {r.doc_id: (r.n_shingles, r.component_id) for r in ngram_join.jaccard_components(spark.createDataFrame(docs, "doc_id bigint, text string")).collect()}
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in ngram_join.jaccard_components(spark.createDataFrame(docs, "doc_id bigint, text string"), width, percent).collect()}
     sets = {}
     for i, t in docs:
         words = (t or "").split()
-        sets[i] = {tuple(words[k : k + 3]) for k in range(len(words) - 2)} if len(words) >= 3 else {tuple(words)} if words else set()
+        sets[i] = {tuple(words[k : k + width]) for k in range(len(words) - width + 1)} if len(words) >= width else {tuple(words)} if words else set()
     parent = {i: i for i, _ in docs}
 
     def root(x):
@@ -190,7 +190,7 @@ def test_components_by_brute_force(spark, monkeypatch, whole, tile):
     for a in sets:
         for b in sets:
             both = len(sets[a] & sets[b])
-            if a < b and sets[a] and sets[b] and 100 * both >= 90 * (len(sets[a]) + len(sets[b]) - both):
+            if a < b and sets[a] and sets[b] and 100 * both >= percent * (len(sets[a]) + len(sets[b]) - both):
                 x, y = sorted((root(a), root(b)))
                 parent[y] = x
     assert got == {i: (len(sets[i]), root(i)) for i, _ in docs}
