@@ -79,7 +79,8 @@ def shingle_sets(texts: list[str], width: int) -> list[np.ndarray]:
     mixed = _mix(words)
     rolling = mixed.copy()
     for k in range(1, width):
-        rolling[: len(mixed) - k] = _mix(rolling[: len(mixed) - k] * np.uint64(0x9E3779B97F4A7C15) + mixed[k:])
+        whole = max(len(mixed) - k, 0)
+        rolling[:whole] = _mix(rolling[:whole] * np.uint64(0x9E3779B97F4A7C15) + mixed[k:])
     out = []
     for a, b in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True):
         if b - a >= width:

@@ -196,6 +196,13 @@ def test_components_by_brute_force(spark, monkeypatch, whole, tile, width, perce
     assert got == {i: (len(sets[i]), root(i)) for i, _ in docs}
 
 
+@pytest.mark.parametrize("width", [1, 3, 5, 9])
+def test_shingles_of_few_words(width):
+    for n in range(12):
+        (got,) = ngram_join.shingle_sets([" ".join(f"w{i}" for i in range(n))], width)
+        assert len(got) == (max(1, n - width + 1) if n else 0)
+
+
 def test_toxicity_and_quality_learn():
     rng = random.Random(7)
     plain = lambda: ". ".join(" ".join(rng.choice(["the", "of", "and", "house", "tree"]) for _ in range(6)) for _ in range(5))
