@@ -131,10 +131,10 @@ def scan_frame(df: DataFrame, text: str = "text", key: str = "doc_id", ratio: fl
 def redact_frame(df: DataFrame, text: str = "text", ratio: float = 0.6) -> DataFrame:
     """The rows with their secrets masked; all other columns unchanged."""
 
-    @F.pandas_udf("string")
-    def masked(values):
+    @F.arrow_udf("string")
+    def masked(values: pa.Array) -> pa.Array:
         novelty = Novelty(ratio=ratio)
-        return values.map(lambda t: t if not t else redact(t, scan(t, novelty)))
+        return pa.array([redact(t, scan(t, novelty)) if t else t for t in values.to_pylist()], pa.string())
 
     return df.withColumn(text, masked(df[text]))
 
