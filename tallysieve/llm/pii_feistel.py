@@ -9,6 +9,11 @@ digits are made anew), telephone numbers, social security numbers (in the valid
 IPv4 addresses (valid octets), e-mail addresses (letters and digits of the local part) and
 calendar dates (valid days of 1900 to 2099 map to such days).
 
+What may be an IBAN is first looked up at every place where one could begin: of the cuts
+before a separator the one of the country's length counts if it is valid, else the longest
+valid one. Only these strings are then searched for, in one pattern made for the row, so
+what is no IBAN is left to the other kinds.
+
 Edge cases: null stays null and empty stays empty; text without matches is unchanged; a
 match that fails validation is unchanged; repeated rows give repeated results; an empty
 table gives an empty result. Only the text column is replaced; all others stay.
@@ -36,7 +41,19 @@ PATTERNS = {
 }
 #: A text without any of these has no match; it skips the rest.
 _HINT = r"[0-9@]"
-ANY = "|".join(f"(?:{p})" for p in PATTERNS.values())
+_NEVER = "(?!)"
+#: What stands before and after the valid strings of a checked kind, and the longest text that may hold one at each place.
+CHECKED = {
+    "iban": (r"\b(?=[A-Z]{2}[0-9]{2})", r"\b", r"\b(?=([A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?))"),
+}
+#: The length of each country's IBAN.
+IBAN_LENGTHS = {
+    "AD": 24, "AE": 23, "AL": 28, "AT": 20, "AZ": 28, "BA": 20, "BE": 16, "BG": 22, "BH": 22, "BR": 29, "BY": 28, "CH": 21, "CR": 22, "CY": 28, "CZ": 24, "DE": 22, "DJ": 27, "DK": 18, "DO": 28,
+    "EE": 20, "EG": 29, "ES": 24, "FI": 18, "FK": 18, "FO": 18, "FR": 27, "GB": 22, "GE": 22, "GI": 23, "GL": 18, "GR": 27, "GT": 28, "HN": 28, "HR": 21, "HU": 28, "IE": 22, "IL": 23, "IQ": 23, "IS": 26,
+    "IT": 27, "JO": 30, "KW": 30, "KZ": 20, "LB": 28, "LC": 32, "LI": 21, "LT": 20, "LU": 20, "LV": 21, "LY": 25, "MC": 27, "MD": 24, "ME": 22, "MK": 19, "MN": 20, "MR": 27, "MT": 31, "MU": 30, "NI": 28,
+    "NL": 18, "NO": 15, "OM": 23, "PK": 24, "PL": 28, "PS": 29, "PT": 25, "QA": 29, "RO": 24, "RS": 22, "RU": 33, "SA": 24, "SC": 31, "SD": 18, "SE": 24, "SI": 19, "SK": 24, "SM": 27, "SO": 23, "ST": 25,
+    "SV": 28, "TL": 23, "TN": 24, "TR": 26, "UA": 29, "VA": 22, "VG": 24, "XK": 20, "YE": 30,
+}
 
 
 def _keyed(key: Column, label: Column, value: Column, modulus: Column) -> Column:
@@ -170,7 +187,6 @@ def _email(match: Column, key: Column) -> Column:
 def _iban(match: Column, key: Column) -> Column:
     """The country stays; letters and digits of the account are permuted in their class; check digits are made anew. Invalid ones are unchanged."""
     compact = F.regexp_replace(match, " ", "")
-    valid = iban_remainder(F.concat(F.substring(compact, 5, 60), F.substring(compact, 1, 4))) == 1
     account = _permute_chars(F.substring(compact, 5, 60), key, "iban")
     check = 98 - iban_remainder(F.concat(account, F.substring(compact, 1, 2), F.lit("00")))
     new = F.concat(F.substring(compact, 1, 2), F.lpad(check.cast("string"), 2, "0"), account)
@@ -181,7 +197,7 @@ def _iban(match: Column, key: Column) -> Column:
         lambda s, c: F.struct(F.concat(s.out, F.when(c == " ", c).otherwise(F.substring(new, s.next, F.lit(1)))).alias("out"), (s.next + F.when(c == " ", 0).otherwise(1)).alias("next")),
         lambda s: s.out,
     )
-    return F.when(valid, spaced).otherwise(match)
+    return F.when(valid_iban(match), spaced).otherwise(match)
 
 
 def iban_remainder(text: Column) -> Column:
@@ -190,6 +206,17 @@ def iban_remainder(text: Column) -> Column:
     return F.aggregate(_chars(text), F.lit(0), lambda s, c: F.pmod(s * F.when(c.rlike("[0-9]"), 10).otherwise(100) + value(c), F.lit(97)))
 
 
+def valid_iban(match: Column) -> Column:
+    compact = F.regexp_replace(match, " ", "")
+    return iban_remainder(F.concat(F.substring(compact, 5, 60), F.substring(compact, 1, 4))) == 1
+
+
+def _usual_iban(match: Column) -> Column:
+    """Whether it has its country's length."""
+    lengths = F.create_map(*[F.lit(x) for pair in IBAN_LENGTHS.items() for x in pair])
+    return F.coalesce(F.length(F.regexp_replace(match, " ", "")) == lengths[F.substring(match, 1, 2)], F.lit(False))
+
+
 def _date(match: Column, key: Column) -> Column:
     """A valid day of 1900-2099 to another, written as it was; day before month unless only the other order is valid."""
     year_first = match.rlike("^[0-9]{4}")
@@ -208,6 +235,36 @@ def _date(match: Column, key: Column) -> Column:
 _MAKERS: dict[str, Callable[[Column, Column], Column]] = {"email": _email, "iban": _iban, "ip": _ip, "date": _date, "ssn": _ssn, "phone": _phone, "card": _card}
 
 
+_RULES: dict[str, tuple[Callable[[Column], Column], Callable[[Column], Column]]] = {"iban": (valid_iban, _usual_iban)}
+
+
+def checked_strings(source: Column, kind: str) -> Column:
+    """The valid strings of a checked kind in a text, those to be tried first in front; each ends before a separator."""
+    valid, usual = _RULES[kind]
+
+    def cuts(longest: Column) -> Column:
+        ends = F.filter(F.sequence(F.lit(1), F.length(longest)), lambda n: F.substring(longest, n, F.lit(2)).rlike("^[0-9A-Z](?![0-9A-Z])"))
+        return F.transform(ends, lambda n: F.substring(longest, F.lit(1), n))
+
+    shaped = lambda x: x.rlike(f"^(?:{PATTERNS[kind]})$")
+    found = F.array_distinct(F.flatten(F.transform(F.regexp_extract_all(source, F.lit(CHECKED[kind][2]), F.lit(1)), cuts)))
+    ranked = F.transform(F.filter(found, lambda x: shaped(x) & valid(x)), lambda x: F.struct((~usual(x)).alias("rare"), (-F.length(x)).alias("short"), x.alias("text")))
+    return F.transform(F.sort_array(ranked), lambda x: x.text)
+
+
+def row_pattern(strings: dict[str, Column]) -> Column:
+    """The pattern for a row: all kinds in their order; of the checked kinds only the given strings (letters, digits, spaces and hyphens)."""
+    parts: list[Column] = []
+    for kind, pattern in PATTERNS.items():
+        if kind in CHECKED:
+            before, after, _ = CHECKED[kind]
+            own = F.concat(F.lit(f"{before}(?:"), F.array_join(strings[kind], "|"), F.lit(f"){after}"))
+            parts.append(F.when(F.size(strings[kind]) > 0, own).otherwise(F.lit(_NEVER)))
+        else:
+            parts.append(F.lit(f"(?:{pattern})"))
+    return F.concat_ws("|", *parts)
+
+
 def kind_of(match: Column) -> Column:
     """Which kind a match is: the first whose pattern it is as a whole (look-arounds hold where it was found)."""
     out = F.lit(None).cast("string")
@@ -229,14 +286,16 @@ def pseudonymise(df: DataFrame, key: str, text: str = "text") -> DataFrame:
 
     Matches are permuted in a branch that only texts with some of them take.
     """
-    source = df[text]
-    found = df.withColumn("__found", F.when(source.rlike(_HINT), F.regexp_extract_all(source, F.lit(ANY), F.lit(0))).otherwise(F.when(source.isNotNull(), F.array().cast("array<string>"))))
+    source = F.col(text)
+    listed = df.withColumns({f"__{kind}": F.when(source.rlike(_HINT), checked_strings(source, kind)) for kind in CHECKED})
+    made = listed.withColumn("__pattern", row_pattern({kind: F.col(f"__{kind}") for kind in CHECKED}))
+    found = made.withColumn("__found", F.when(source.rlike(_HINT), F.regexp_extract_all(source, F.col("__pattern"), F.lit(0))).otherwise(F.when(source.isNotNull(), F.array().cast("array<string>"))))
     secret = F.lit(key)
-    gaps = F.split(source, ANY, -1)
+    gaps = F.split(source, F.col("__pattern"), -1)
     new = F.transform("__found", lambda m: pseudonym(m, secret))
     joined = F.array_join(F.flatten(F.zip_with(gaps, F.concat(new, F.array(F.lit(""))), lambda g, m: F.array(g, m))), "")
     out = found.withColumn("__kinds", F.transform("__found", kind_of))
     for kind in PATTERNS:
         out = out.withColumn(f"n_{kind}", F.coalesce(F.size(F.filter("__kinds", lambda k: k == kind)), F.lit(0)).cast("bigint"))  # noqa: B023
     out = out.withColumn("n_pii", F.greatest(F.size("__found"), F.lit(0)).cast("bigint"))
-    return out.withColumn(text, F.when(F.size("__found") > 0, joined).otherwise(source)).drop("__found", "__kinds")
+    return out.withColumn(text, F.when(F.size("__found") > 0, joined).otherwise(source)).drop("__found", "__kinds", "__pattern", *(f"__{kind}" for kind in CHECKED))

@@ -225,3 +225,17 @@ def test_chunks_cover_long_texts():
     texts = ["a" * 10, "", "b" * 50, "c"]
     assert [texts[a:b] for a, b in textvec.chunked(texts, 20)] == [["a" * 10, ""], ["b" * 50], ["c"]]
     assert base64.b64decode(b"YQ==") in bpe_codec.read_ranks(b"YQ== 0\n")
+
+
+def test_ibans_end_where_they_are_valid(spark):
+    rows = [
+        (1, "ES9121000418450200051332 EUR 50"), (2, "ES91 2100 0418 4502 0005 1332 12 times"), (3, "ref ID42 4111 1111 1111 1111"), (4, "to ES9121000418450200051332."),
+        (5, "NO93 8601 1117 947 AND DE89 3704 0044 0532 0130 00 ES9121000418450200051332@mail.example.com"), (6, "AB12 CDEF 0123 4567 call 555-867-5309"),
+    ]
+    out = {r.doc_id: r for r in pii_feistel.pseudonymise(spark.createDataFrame(rows, "doc_id bigint, text string"), "k1").collect()}
+    one = re.fullmatch(r"(ES\d{22}) EUR 50", out[1].text).group(1)
+    assert one != "ES9121000418450200051332" and int("".join(str(int(c, 36)) for c in one[4:] + one[:4])) % 97 == 1
+    assert re.fullmatch(r"(ES\d\d(?: \d{4}){5}) 12 times", out[2].text).group(1).replace(" ", "") == one and out[4].text == f"to {one}."
+    assert out[3].n_card == 1 and luhn(re.fullmatch(r"ref ID42 (\d{4}(?: \d{4}){3})", out[3].text).group(1).replace(" ", "")) and "4111" not in out[3].text
+    assert (out[5].n_iban, out[5].n_email) == (2, 1) and "8601 1117 947" not in out[5].text and "0532 0130" not in out[5].text
+    assert (out[6].n_iban, out[6].n_phone) == (0, 1) and out[6].text.startswith("AB12 CDEF 0123 4567 call ")
