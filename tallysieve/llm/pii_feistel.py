@@ -4,15 +4,17 @@ Everything is a DataFrame expression: matches are taken out with ``regexp_extrac
 validated, permuted, and put back between the pieces that ``split`` leaves. Equal values
 get equal pseudonyms whatever their separators, in every document, under one key.
 
-Kinds: payment cards (13 to 19 digits; a valid check digit stays valid), IBANs (their check
+Kinds: payment cards (13 to 19 digits with a valid check digit, which stays valid), IBANs (their check
 digits are made anew), telephone numbers, social security numbers (in the valid ranges),
 IPv4 addresses (valid octets), e-mail addresses (letters and digits of the local part) and
 calendar dates (valid days of 1900 to 2099 map to such days).
 
 What may be an IBAN is first looked up at every place where one could begin: of the cuts
 before a separator the one of the country's length counts if it is valid, else the longest
-valid one. Only these strings are then searched for, in one pattern made for the row, so
-what is no IBAN is left to the other kinds.
+valid one. Of what may be a card it is the longest cut whose check digit is right. Only these
+strings are then searched for, in one pattern made for the row, so what is no IBAN or card is
+left to the other kinds. Digits that follow a card as a group of their own become part of it
+where the longer number happens to pass the check digit too (one in ten).
 
 Edge cases: null stays null and empty stays empty; text without matches is unchanged; a
 match that fails validation is unchanged; repeated rows give repeated results; an empty
@@ -36,7 +38,7 @@ PATTERNS = {
     "ip": r"(?<![0-9.])[0-9]{1,3}(?:\.[0-9]{1,3}){3}(?![0-9]|\.[0-9])",
     "date": r"(?<![0-9A-Za-z/-])(?:[0-9]{4}-[0-9]{2}-[0-9]{2}|[0-9]{4}/[0-9]{2}/[0-9]{2}|[0-9]{2}/[0-9]{2}/[0-9]{4}|[0-9]{2}\.[0-9]{2}\.[0-9]{4})(?![0-9A-Za-z/]|-[0-9])",
     "ssn": r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])",
-    "card": r"(?<![0-9A-Za-z+-])[0-9](?:[ -]?[0-9]){12,18}(?![0-9A-Za-z]|-[0-9])",
+    "card": r"(?<![0-9A-Za-z+])[0-9](?:[ -]?[0-9]){12,18}(?![0-9A-Za-z])",
     "phone": r"(?<![0-9A-Za-z])(?:\+[0-9]{1,3}[ .-]?)?(?:\([0-9]{2,4}\)[ .-]?|[0-9]{2,4}[ .-])[0-9]{3,4}[ .-][0-9]{3,4}(?![0-9A-Za-z-])|\+[0-9]{8,15}(?![0-9A-Za-z])",
 }
 #: A text without any of these has no match; it skips the rest.
@@ -45,6 +47,7 @@ _NEVER = "(?!)"
 #: What stands before and after the valid strings of a checked kind, and the longest text that may hold one at each place.
 CHECKED = {
     "iban": (r"\b(?=[A-Z]{2}[0-9]{2})", r"\b", r"\b(?=([A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){2,7}(?: ?[A-Z0-9]{1,3})?))"),
+    "card": (r"(?<![0-9A-Za-z+])(?=[0-9])", r"(?![0-9A-Za-z])", r"(?<![0-9A-Za-z+])(?=([0-9](?:[ -]?[0-9]){12,18}))"),
 }
 #: The length of each country's IBAN.
 IBAN_LENGTHS = {
@@ -121,15 +124,16 @@ def luhn_digit(payload: Column) -> Column:
     return F.pmod(10 - F.pmod(total, F.lit(10)), F.lit(10)).cast("string")
 
 
+def valid_card(match: Column) -> Column:
+    digits = _digits(match)
+    return luhn_digit(F.substring(digits, F.lit(1), F.length(digits) - 1)) == F.substring(digits, -1, 1)
+
+
 def _card(match: Column, key: Column) -> Column:
+    """All digits but the last are permuted; the check digit is made anew. Invalid ones are unchanged."""
     digits = _digits(match)
-    payload = F.substring(digits, F.lit(1), F.length(digits) - 1)
-    valid = luhn_digit(payload) == F.substring(digits, -1, 1)
-    new = _permute_digits(payload, key, "card")
-    # numbers without a valid check digit are permuted among themselves: their offset from the valid digit stays
-    offset = F.pmod(F.substring(digits, -1, 1).cast("int") - luhn_digit(payload).cast("int"), F.lit(10))
-    last = F.when(valid, luhn_digit(new)).otherwise(F.pmod(luhn_digit(new).cast("int") + offset, F.lit(10)).cast("string"))
-    return _refill(match, F.concat(new, last))
+    new = _permute_digits(F.substring(digits, F.lit(1), F.length(digits) - 1), key, "card")
+    return F.when(valid_card(match), _refill(match, F.concat(new, luhn_digit(new)))).otherwise(match)
 
 
 def _phone(match: Column, key: Column) -> Column:
@@ -235,7 +239,7 @@ def _date(match: Column, key: Column) -> Column:
 _MAKERS: dict[str, Callable[[Column, Column], Column]] = {"email": _email, "iban": _iban, "ip": _ip, "date": _date, "ssn": _ssn, "phone": _phone, "card": _card}
 
 
-_RULES: dict[str, tuple[Callable[[Column], Column], Callable[[Column], Column]]] = {"iban": (valid_iban, _usual_iban)}
+_RULES: dict[str, tuple[Callable[[Column], Column], Callable[[Column], Column]]] = {"iban": (valid_iban, _usual_iban), "card": (valid_card, lambda match: F.lit(True))}
 
 
 def checked_strings(source: Column, kind: str) -> Column:

@@ -239,3 +239,16 @@ def test_ibans_end_where_they_are_valid(spark):
     assert out[3].n_card == 1 and luhn(re.fullmatch(r"ref ID42 (\d{4}(?: \d{4}){3})", out[3].text).group(1).replace(" ", "")) and "4111" not in out[3].text
     assert (out[5].n_iban, out[5].n_email) == (2, 1) and "8601 1117 947" not in out[5].text and "0532 0130" not in out[5].text
     assert (out[6].n_iban, out[6].n_phone) == (0, 1) and out[6].text.startswith("AB12 CDEF 0123 4567 call ")
+
+
+def test_cards_end_where_their_check_digit_is_right(spark):
+    rows = [
+        (1, "card 4111111111111111."), (2, "card 4111 1111 1111 1111 12/25"), (3, "4111111111111111 123"), (4, "n 7 4111-1111-1111-1111-12"), (5, "no 4111 1111 1111 1112"),
+        (6, "id 1234567890123456 x"), (7, "41111111111111112345678"),
+    ]
+    out = {r.doc_id: r for r in pii_feistel.pseudonymise(spark.createDataFrame(rows, "doc_id bigint, text string"), "k1").collect()}
+    one = re.fullmatch(r"card (\d{16})\.", out[1].text).group(1)
+    assert one != "4111111111111111" and luhn(one)
+    assert re.fullmatch(r"card (\d{4}(?: \d{4}){3}) 12/25", out[2].text).group(1).replace(" ", "") == one and out[3].text == f"{one} 123"
+    assert re.fullmatch(r"n 7 (\d{4}(?:-\d{4}){3})-12", out[4].text).group(1).replace("-", "") == one
+    assert out[5].n_card == 0 and (out[6].text, out[7].text) == (rows[5][1], rows[6][1])
