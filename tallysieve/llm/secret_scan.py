@@ -2,8 +2,10 @@
 
 A candidate of the novelty method is a long run of key characters that stands close after
 a sensitive word. Its marginal size is what it adds to the compressed size of the text
-around it, under a dictionary of common identifiers. Strings that neither the surroundings
-nor the dictionary explain are reported, unless a fixed pattern already covers them.
+around it, under a dictionary of common identifiers. Copies of the candidate, or of its value
+behind an equals sign, are no part of the surroundings, so that a key is not explained by
+itself. Strings that neither the surroundings nor the dictionary explain are reported, unless
+a fixed pattern already covers them.
 
 Offsets are code points, end exclusive; the span of an assignment is its value (group 2).
 Edge cases: null and empty texts have no spans; overlaps between kinds all stay; repeated
@@ -47,7 +49,8 @@ IDENTIFIERS = (
     "database connection client_id client_secret access_token refresh_token api_key secret_key private_key public_key session_id "
     "-----BEGIN PRIVATE KEY----- -----END PRIVATE KEY----- ssh-rsa user-agent document identifier description parameter argument"
 )
-_CANDIDATE = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
+LEAST = 20
+_CANDIDATE = re.compile(rf"[A-Za-z0-9+/_=-]{{{LEAST},}}")
 _CONTEXT = re.compile("|".join(map(_either_case, SENSITIVE)))
 BEFORE, AROUND = 48, 256
 
@@ -59,6 +62,24 @@ class Span(NamedTuple):
     marginal: int | None
 
 
+def value_of(word: str) -> str:
+    """The part behind the last equals sign that is no padding, if it is as long as a candidate; else all."""
+    value = word.rstrip("=").rpartition("=")[2]
+    return value if len(value) >= LEAST else word
+
+
+def without(text: str, word: str, begin: int, end: int, low: int, high: int) -> str:
+    """text[begin:end] less what belongs to copies of the word within low .. high, also to those that a bound cuts."""
+    out, at = [], begin
+    seek = max(low, begin - len(word) + 1)
+    while (i := text.find(word, seek, min(high, end + len(word) - 1))) >= 0:
+        out.append(text[at:i])
+        seek = i + len(word)
+        at = max(at, seek)
+    out.append(text[at:end])
+    return "".join(out)
+
+
 class Novelty:
     """Marginal compressed bytes under an identifier dictionary."""
 
@@ -76,11 +97,13 @@ class Novelty:
         for m in _CANDIDATE.finditer(text):
             s, e = m.span()
             word = m.group()
-            if not any(c.isdigit() for c in word) or not any(c.isalpha() for c in word) or not _CONTEXT.search(text, max(0, s - BEFORE), s):
+            if not _CONTEXT.search(text, max(0, s - BEFORE), s):
                 continue
             if any(x.start < e and s < x.end for x in taken):
                 continue
-            added = self.marginal(text[max(0, s - AROUND) : s], word, text[e : e + AROUND])
+            value = value_of(word)
+            before = without(text, value, max(0, s - AROUND), s, 0, s)
+            added = self.marginal(before, word, without(text, value, e, min(len(text), e + AROUND), e, len(text)))
             if added >= self.ratio * len(word):
                 found.append(Span(NOVEL, s, e, added))
         return found

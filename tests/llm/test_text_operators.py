@@ -252,3 +252,17 @@ def test_cards_end_where_their_check_digit_is_right(spark):
     assert re.fullmatch(r"card (\d{4}(?: \d{4}){3}) 12/25", out[2].text).group(1).replace(" ", "") == one and out[3].text == f"{one} 123"
     assert re.fullmatch(r"n 7 (\d{4}(?:-\d{4}){3})-12", out[4].text).group(1).replace("-", "") == one
     assert out[5].n_card == 0 and (out[6].text, out[7].text) == (rows[5][1], rows[6][1])
+
+
+def test_repeated_and_one_class_secrets_are_found():
+    novelty = secret_scan.Novelty()
+    rng = random.Random(8)
+    prose = "the meeting of the house was long and the people of the town talked about trees and rivers until the evening came "
+    for alphabet in ("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789", "abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ"):
+        for _ in range(20):
+            own = "".join(rng.choice(alphabet) for _ in range(32))
+            for text in (f"{prose}the key {own} {prose}", f"{prose}the key {own} {prose}the key {own} {prose}", f"{prose}the key id={own} {prose}the key {own} {prose}", f"the key {own}\nthe key {own}\n" * 2):
+                found = secret_scan.scan(text, novelty)
+                assert len(found) == text.count(own) and own not in secret_scan.redact(text, found)
+    assert secret_scan.without("xabcx abc", "abc", 3, 9, 0, 9) == "x " and secret_scan.without("xabcx abc", "abc", 0, 7, 0, 9) == "xx "
+    assert secret_scan.scan(f"{prose}the key ======================== and {prose}", novelty) == []
