@@ -23,6 +23,7 @@ from __future__ import annotations
 
 import hashlib
 import os
+import re
 import zlib
 from collections.abc import Callable, Iterator
 
@@ -180,8 +181,8 @@ _encoders: dict[bytes, TokenMemo] = {}
 
 def library_encoder(vocabulary: str) -> TokenMemo:
     """An encoder made of the tokenizers library: it encodes each distinct pre-token once, and the
-    memo gives its ids wherever it occurs. Ids are those of encoding the whole text, since the
-    library merges within pre-tokens only. A worker process keeps its encoder from task to task."""
+    memo gives its ids wherever it occurs. Ids are those of encoding the whole text as plain text
+    (added tokens are not looked for), since the library merges within pre-tokens only. A worker process keeps its encoder from task to task."""
     name = hashlib.blake2b(vocabulary.encode(), digest_size=16).digest()
     if name not in _encoders:
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
@@ -194,6 +195,40 @@ def library_encoder(vocabulary: str) -> TokenMemo:
     return _encoders[name]
 
 
+class DefaultEncoder:
+    """Encodes as the library's default does: the vocabulary's added tokens are taken out of a text
+    first. Texts that hold one are left to the library, all others take the memo."""
+
+    def __init__(self, vocabulary: str):
+        from tokenizers import Tokenizer
+
+        self.plain = library_encoder(vocabulary)
+        self.tokenizer = Tokenizer.from_str(vocabulary)
+        added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values() if t.content]
+        self.added = re.compile("|".join(map(re.escape, added))) if added else None
+
+    def __call__(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        held = [i for i, t in enumerate(texts) if self.added.search(t)] if self.added else []
+        if not held:
+            return self.plain(texts)
+        own = dict(zip(held, (np.array(e.ids, np.uint32) for e in self.tokenizer.encode_batch_fast([texts[i] for i in held], add_special_tokens=False)), strict=True))
+        ids, at = self.plain(["" if i in own else t for i, t in enumerate(texts)])
+        parts = [own[i] if i in own else ids[at[i] : at[i + 1]] for i in range(len(texts))]
+        return np.concatenate(parts), np.concatenate([[0], np.cumsum([len(p) for p in parts])])
+
+
+_defaults: dict[bytes, DefaultEncoder] = {}
+
+
+def default_encoder(vocabulary: str) -> DefaultEncoder:
+    """The encoder of the store; a worker process keeps it from task to task."""
+    name = hashlib.blake2b(vocabulary.encode(), digest_size=16).digest()
+    if name not in _defaults:
+        _defaults.clear()
+        _defaults[name] = DefaultEncoder(vocabulary)
+    return _defaults[name]
+
+
 _STORED = "segment int, first_start bigint, keys array<{k}>, starts binary, base int, rules binary, lengths binary, symbols binary, marks binary, wide int"
 _ARROW = [("segment", pa.int32()), ("first_start", pa.int64()), ("starts", pa.binary()), ("base", pa.int32()), ("rules", pa.binary()), ("lengths", pa.binary()), ("symbols", pa.binary()), ("marks", pa.binary()), ("wide", pa.int32())]
 
@@ -207,7 +242,7 @@ def write_store(docs: DataFrame, vocabulary: str, path: str, text: str = "text",
     kind = docs.schema[key].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode, number, before = library_encoder(shared.value), 0, 0
+        encode, number, before = default_encoder(shared.value), 0, 0
         keys: list = []
         held: list[np.ndarray] = []
         sizes: list[int] = []

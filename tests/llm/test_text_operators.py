@@ -266,3 +266,22 @@ def test_repeated_and_one_class_secrets_are_found():
                 assert len(found) == text.count(own) and own not in secret_scan.redact(text, found)
     assert secret_scan.without("xabcx abc", "abc", 3, 9, 0, 9) == "x " and secret_scan.without("xabcx abc", "abc", 0, 7, 0, 9) == "xx "
     assert secret_scan.scan(f"{prose}the key ======================== and {prose}", novelty) == []
+
+
+def test_store_takes_added_tokens_as_the_library_does(spark, tmp_path):
+    import zlib
+
+    from tokenizers import Tokenizer
+
+    with open(public_vocabulary("byte_bpe_50k.json"), encoding="utf-8") as f:
+        vocabulary = f.read()
+    library = Tokenizer.from_str(vocabulary)
+    texts = [*random_texts(40, 9), "a<|endoftext|> b", "<|endoftext|>", "<|endoftext|><|endoftext|>  x's\n<|endoftext|", "after <|endoftext |>", "é <|endoftext|>\U0001f600"]
+    path = str(tmp_path / "store")
+    repair_store.write_store(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string"), vocabulary, path, shards=2)
+    got = {r.doc_id: r for r in repair_store.decoded(repair_store.read_store(spark, path), "doc_id", repair_store.with_checksums, "n_tokens bigint, ids_crc32 bigint").collect()}
+    start = 0
+    for i, text in enumerate(texts):
+        ids = [*library.encode(text, add_special_tokens=False).ids, repair_store.END]
+        assert (got[i].start, got[i].n_tokens, got[i].ids_crc32) == (start, len(ids), zlib.crc32(np.array(ids, "<u4").tobytes())), text
+        start += len(ids)
