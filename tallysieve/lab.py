@@ -1,7 +1,10 @@
 """The reliability laboratory: many seeds, one estimate each, and statistics of their errors.
 
-Trials are independent in the seed, so seeds are rows of a frame; the key set (at most
-``MOST_KEYS``, checked) travels to the tasks once, and each task evaluates its seeds in numpy.
+Trials are independent in the seed. A key set of at most ``MOST_KEYS`` travels to the tasks
+once, seeds are rows of a frame, and each task evaluates its seeds in numpy. A larger set stays
+in blocks, one for each task, which evaluates all functions on it: counts are added up; for
+bottom-k, counts by bins of the hash tell the bin of the k-th least value, and only the values
+in that bin are gathered in a second pass.
 """
 
 from __future__ import annotations
@@ -19,6 +22,7 @@ from tallysieve.functions.families import hash_column, hash_numpy
 from tallysieve.functions.seeds import HashSpec, repeat
 
 MOST_KEYS = 2_000_000
+BLOCK, BINS = 1 << 20, 1024
 TABULATION = ("permtab", "mixedtab", "simpletab")
 
 
@@ -52,20 +56,27 @@ def one_estimate(spec: HashSpec, keys: np.ndarray, design: str, size: float) ->
     return (k - 1) / ((float(np.partition(h, k - 1)[k - 1]) + 1) / spec.range)
 
 
-def trial(setting: Setting, seed: int, keys: np.ndarray, design: str, size: float) -> float:
-    """One experiment: the median of r estimates, each with 1/r of the space."""
+def specs_of(setting: Setting, seed: int, most: int) -> list[HashSpec]:
+    """The r functions of a trial; most is the largest key."""
     options = dict(setting.options)
     if setting.family == "mulshift" and not options:
-        options["variant"] = "w32" if int(keys.max(initial=0)) < 1 << 32 else "w64"
-    specs = repeat(HashSpec.of(setting.family, seed, **options), setting.r)
+        options["variant"] = "w32" if most < 1 << 32 else "w64"
+    return repeat(HashSpec.of(setting.family, seed, **options), setting.r)
+
+
+def trial(setting: Setting, seed: int, keys: np.ndarray, design: str, size: float) -> float:
+    """One experiment: the median of r estimates, each with 1/r of the space."""
+    specs = specs_of(setting, seed, int(keys.max(initial=0)))
     return float(np.median([one_estimate(s, keys, design, size / setting.r) for s in specs]))
 
 
 def trials(spark: SparkSession, keys: DataFrame, design: str, size: float, count: int, settings: tuple[Setting, ...] = SINGLE, first_seed: int = 1) -> DataFrame:
     """(family, r, seed, n, estimate, rel_err): one row for each setting and seed."""
-    held = np.sort(np.array([row.key for row in keys.select("key").distinct().limit(MOST_KEYS + 1).toLocalIterator()], np.int64))
-    if len(held) > MOST_KEYS:
-        raise ValueError(f"the laboratory takes {MOST_KEYS} keys at most; use the estimators for larger sets")
+    distinct = keys.select("key").where("key IS NOT NULL").distinct()
+    n, most = distinct.agg(F.count("*"), F.coalesce(F.max("key"), F.lit(0))).first()
+    if n > MOST_KEYS:
+        return blocked_trials(spark, distinct, n, most, design, size, count, settings, first_seed)
+    held = np.sort(distinct.toPandas()["key"].to_numpy(np.int64))
     shared = spark.sparkContext.broadcast(held)
 
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -81,6 +92,73 @@ def trials(spark: SparkSession, keys: DataFrame, design: str, size: float, count
     return seeds.mapInPandas(run, "family string, r int, seed bigint, n bigint, estimate double, rel_err double")
 
 
+def _block_hash(spec: HashSpec, own: np.ndarray) -> np.ndarray:
+    """Hashes of a sorted block; stored random values are drawn anew for each block."""
+    if spec.family == "ideal":
+        return np.random.default_rng([spec.seed, int(own[0]) & (1 << 63) - 1, int(own[0] < 0)]).integers(0, spec.range, len(own))
+    return hash_numpy(spec, own)
+
+
+def blocked_trials(spark: SparkSession, distinct: DataFrame, n: int, most: int, design: str, size: float, count: int, settings: tuple[Setting, ...], first_seed: int = 1) -> DataFrame:
+    """The same for any number of keys, which stay where they are."""
+    blocks = distinct.repartition(max(spark.sparkContext.defaultParallelism, -(-n // BLOCK)), "key")
+    by = ["setting", "seed", "rep"]
+    keyed = "setting int, seed bigint, rep int"
+
+    def over(make):
+        """Rows (setting, seed, rep, made) of each block."""
+
+        def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+            parts = [f["key"].to_numpy(np.int64) for f in frames]
+            own = np.sort(np.concatenate(parts)) if parts else np.zeros(0, np.int64)
+            if len(own):
+                for seed in range(first_seed, first_seed + count):
+                    rows = [(i, seed, j, make((i, seed, j), spec, s.r, _block_hash(spec, own))) for i, s in enumerate(settings) for j, spec in enumerate(specs_of(s, seed, most))]
+                    yield pd.DataFrame(rows, columns=[*by, "made"])
+
+        return run
+
+    def finish(made: DataFrame) -> DataFrame:
+        names = F.array(*[F.struct(F.lit(s.label).alias("family"), F.lit(s.r).alias("r")) for s in settings])
+        out = made.groupBy("setting", "seed").agg(F.median("e").alias("estimate")).select(F.get(names, F.col("setting")).alias("s"), "seed", F.lit(n).cast("bigint").alias("n"), "estimate")
+        return out.select("s.family", "s.r", "seed", "n", "estimate", ((F.col("n") - F.col("estimate")) / F.col("n")).alias("rel_err"))
+
+    if design == "threshold":
+        below = blocks.mapInPandas(over(lambda f, spec, r, h: int((h < spec.threshold(size / r)).sum())), f"{keyed}, made bigint")
+        p = F.lit(float(size)) / F.get(F.array(*[F.lit(float(s.r)) for s in settings]), F.col("setting"))
+        return finish(below.groupBy(*by).agg(F.sum("made").alias("c")).withColumn("e", F.col("c") / p))
+
+    width = lambda spec: -(-spec.range // BINS)
+    ks = [int(size / s.r) for s in settings]
+
+    def locate(frame: pd.DataFrame) -> pd.DataFrame:
+        total = np.cumsum(sum(np.frombuffer(x, np.int64) for x in frame["made"]))
+        at = int(np.searchsorted(total, min(n, ks[int(frame["setting"].iloc[0])])))
+        return frame[by].head(1).assign(bin=at, before=int(total[at - 1]) if at else 0)
+
+    if min(ks) < 1:
+        raise ValueError("bottom-k takes a k of 1 at least for each repetition")
+    counted = blocks.mapInPandas(over(lambda f, spec, r, h: np.bincount(h // width(spec), minlength=BINS).tobytes()), f"{keyed}, made binary")
+    # one row for each function, whatever the number of keys
+    bins = {(x.setting, x.seed, x.rep): (x.bin, x.before) for x in counted.groupBy(*by).applyInPandas(locate, f"{keyed}, bin int, before bigint").collect()}
+    shared = spark.sparkContext.broadcast(bins)
+
+    def inside(f, spec: HashSpec, r: int, h: np.ndarray) -> bytes:
+        return h[h // width(spec) == shared.value[f][0]].tobytes()
+
+    def settle(frame: pd.DataFrame) -> pd.DataFrame:
+        i, seed, j = (int(frame[c].iloc[0]) for c in by)
+        k = ks[i]
+        if k > n:
+            return frame[by].head(1).assign(e=float(n))
+        spec = specs_of(settings[i], seed, most)[j]
+        values = np.concatenate([np.frombuffer(x, np.int64) for x in frame["made"]])
+        at = k - shared.value[i, seed, j][1] - 1
+        return frame[by].head(1).assign(e=(k - 1) / ((float(np.partition(values, at)[at]) + 1) / spec.range))
+
+    return finish(blocks.mapInPandas(over(inside), f"{keyed}, made binary").groupBy(*by).applyInPandas(settle, f"{keyed}, e double"))
+
+
 def native_trials(keys: DataFrame, p: float, specs: list[HashSpec]) -> DataFrame:
     """The same for a few functions by column expressions in one scan: the two implementations check each other."""
     counts = keys.agg(F.count("*").alias("n"), *[F.count_if(hash_column(s, F.col("key")) < F.lit(s.threshold(p))).alias(f"c{i}") for i, s in enumerate(specs)])

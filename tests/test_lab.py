@@ -28,3 +28,16 @@ def test_laboratory_equals_columns(spark):
     specs = [HashSpec.of(f, s) for f in ("permtab", "mulmodprime") for s in (1, 2)]
     for r in lab.native_trials(keys, 0.5, specs).collect():
         assert made[r.family, r.seed] == r.estimate
+
+
+def test_more_keys_than_a_task_takes_stay_in_blocks(spark, monkeypatch):
+    keys = spark.range(3000).selectExpr("id * 7 AS key").union(spark.range(50).selectExpr("id * 7 AS key"))
+    settings = (*lab.SINGLE, lab.Setting("mulmodprime", 3), lab.Setting("mulshift", 5))
+    for design, size in (("threshold", 0.3), ("bottom_k", 200), ("bottom_k", 5000)):
+        read = lambda: {(r.family, r.seed): (r.r, r.n, r.estimate, r.rel_err) for r in lab.trials(spark, keys, design, size, 4, settings).collect()}  # noqa: B023, E731
+        want = read()
+        with monkeypatch.context() as m:
+            m.setattr(lab, "MOST_KEYS", 1000)
+            m.setattr(lab, "BLOCK", 400)
+            got = read()
+        assert len(want) == 28 and got == want
