@@ -43,7 +43,7 @@ def main() -> None:
         for row in lab.time_per_trial(keys, design, size, (*lab.SINGLE, lab.Setting("mulmodprime", 5)), 1):
             families[f"{design}/{row['family']}"] = {"seconds": round(row["seconds"], 3), "net": round(row["net"], 3), "keys_per_second": round(n / max(row["seconds"], 1e-9))}
     held = key_set(spark, SF_DIR, "customers")
-    worst = {r.family: round(r.max_abs, 4) for r in lab.error_stats(lab.trials(spark, held, "threshold", 0.548, 100, lab.SINGLE[:4])).collect()}
+    worst = {r.family: round(r.max_abs, 4) for r in lab.error_stats(lab.trials(spark, held, "threshold", 0.548, 100, lab.SINGLE)).collect()}
     print(json.dumps({"metric": "headline queries", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": os.path.basename(SF_DIR.rstrip("/")), "keys": n, "families": families, "worst_error_100_seeds": worst}))
 
 

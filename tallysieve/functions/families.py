@@ -196,6 +196,17 @@ def ideal_assign(keys: DataFrame, key: str, seed: int, path: str) -> DataFrame:
 # --- numpy ------------------------------------------------------------------------------
 
 
+def _xxh64(x: np.ndarray, seed: int) -> np.ndarray:
+    """XXH64 of each 8-byte word."""
+    p1, p2, p3, p4 = (np.uint64(p) for p in (0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x85EBCA77C2B2AE63))
+    turn = lambda v, n: v << np.uint64(n) | v >> np.uint64(64 - n)
+    h = np.uint64((seed + 0x27D4EB2F165667C5 + 8) & (1 << 64) - 1) ^ turn(x * p2, 31) * p1
+    h = turn(h, 27) * p1 + p4
+    h = (h ^ h >> np.uint64(33)) * p2
+    h = (h ^ h >> np.uint64(29)) * p3
+    return h ^ h >> np.uint64(32)
+
+
 def hash_numpy(spec: HashSpec, keys: np.ndarray) -> np.ndarray:
     """The same values in numpy (not for the two built-in families that have no twin there)."""
     x = keys.astype(np.int64).view(np.uint64)
@@ -245,7 +256,7 @@ def hash_numpy(spec: HashSpec, keys: np.ndarray) -> np.ndarray:
         import xxhash
 
         first = xxhash.xxh64_intdigest(struct.pack("<q", spec.seed), 42)
-        return np.fromiter((xxhash.xxh64_intdigest(struct.pack("<q", v), first) >> 3 for v in keys.tolist()), np.int64, len(keys))
+        return (_xxh64(x, first) >> np.uint64(3)).astype(np.int64)
     if spec.family == "ideal":
         return np.random.default_rng(draw("ideal", spec.seed, "stream", 0, 1 << 63)).integers(0, 1 << 61, len(keys))
     raise ValueError(f"{spec.family} has no numpy form")

@@ -501,7 +501,7 @@ def experiment(keys: str, design: str, size: Callable[[int], float], settings: t
     return run
 
 
-S, R5 = lab.SINGLE[:4], lab.REPEATED[:4]
+S, R5 = lab.SINGLE, lab.REPEATED
 #: (key set, design, size, settings) of each reliability experiment; bench.py and the tests run more seeds.
 EXPERIMENTS: dict[str, tuple[str, str, Callable[[int], float], tuple[lab.Setting, ...]]] = {
     "w01_bottom_k_few_trials": ("orders", "bottom_k", lambda n: round(0.0245 * n), S),

@@ -41,3 +41,23 @@ def test_more_keys_than_a_task_takes_stay_in_blocks(spark, monkeypatch):
             m.setattr(lab, "BLOCK", 400)
             got = read()
         assert len(want) == 28 and got == want
+
+
+def test_experiments_compare_all_families():
+    from tallysieve import workloads
+
+    for _, _, _, settings in workloads.EXPERIMENTS.values():
+        assert {s.family for s in settings} == {"permtab", "mixedtab", "mulshift", "mulmodprime", "fastmix"}
+
+
+def test_fastmix_in_numpy_equals_the_library():
+    import struct
+
+    import xxhash
+
+    from tallysieve.functions.families import hash_numpy
+
+    keys = np.array([0, 1, -1, 7, 1 << 40, -(1 << 63), (1 << 63) - 1])
+    for seed in (1, 2, 1 << 40):
+        first = xxhash.xxh64_intdigest(struct.pack("<q", seed), 42)
+        assert hash_numpy(HashSpec.of("fastmix", seed), keys).tolist() == [xxhash.xxh64_intdigest(struct.pack("<q", v), first) >> 3 for v in keys.tolist()]
