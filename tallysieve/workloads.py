@@ -490,19 +490,32 @@ def error_histogram(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lab.error_histogram(_small_trials(spark, sf_dir), 0.0973, 20)
 
 
-def experiment(keys: str, design: str, size: Callable[[int], float], settings: tuple[lab.Setting, ...], count: int = 60, eps: float = 0.05) -> Query:
-    """Error statistics by family over ``count`` seeds; size gives k or p from the number of keys."""
+#: Trials by the number of keys: those of the survey's single-sketch row of events, also where it names none.
+TRIALS = lambda n: 5_000 if n <= 50_000 else 1_000
+#: Queries for which the survey names other numbers of trials (w08 as its bottom-k twin, w03).
+NAMED_TRIALS: dict[str, Callable[[int], int]] = {
+    "w01_bottom_k_few_trials": lambda n: 2_000 if n <= 50_000 else 500,
+    "w03_bottom_k_median": lambda n: 3_000,
+    "w08_threshold_median": lambda n: 3_000,
+    "w08_threshold_median_random": lambda n: 3_000,
+    "w11_grid_single": lambda n: 500,
+    "w11_grid_median": lambda n: 500,
+}
+
+
+def experiment(keys: str, design: str, size: Callable[[int], float], settings: tuple[lab.Setting, ...], count: int | Callable[[int], int] = TRIALS, eps: float = 0.05) -> Query:
+    """Error statistics by family over ``count`` seeds; size gives k or p, and count the trials, from the number of keys."""
 
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         held = key_set(spark, sf_dir, keys)
         n = held.select("key").distinct().count()
-        return lab.error_stats(lab.trials(spark, held, design, size(n), count, settings), eps)
+        return lab.error_stats(lab.trials(spark, held, design, size(n), count(n) if callable(count) else count, settings), eps)
 
     return run
 
 
 S, R5 = lab.SINGLE, lab.REPEATED
-#: (key set, design, size, settings) of each reliability experiment; bench.py and the tests run more seeds.
+#: (key set, design, size, settings) of each reliability experiment.
 EXPERIMENTS: dict[str, tuple[str, str, Callable[[int], float], tuple[lab.Setting, ...]]] = {
     "w01_bottom_k_few_trials": ("orders", "bottom_k", lambda n: round(0.0245 * n), S),
     "w02_bottom_k_single": ("events", "bottom_k", lambda n: round(0.049 * n), S),
@@ -520,7 +533,7 @@ EXPERIMENTS: dict[str, tuple[str, str, Callable[[int], float], tuple[lab.Setting
     "w13_entropy_median": ("floats", "threshold", lambda n: 0.35, R5),
 }
 for _name, _parts in EXPERIMENTS.items():
-    QUERIES[_name] = experiment(*_parts)
+    QUERIES[_name] = experiment(*_parts, NAMED_TRIALS.get(_name, TRIALS))
 FINISHES = (lab.Setting("simpletab"), *(lab.Setting("permtab", 1, (("permuted", v),)) for v in ("high", "low", "mix")), lab.Setting("mixedtab"), lab.Setting("ideal"))
 QUERIES["ablation_finish"] = experiment("customers", "threshold", lambda n: 0.548, FINISHES)
 QUERIES["ablation_repetitions"] = experiment("events", "threshold", lambda n: 0.64, tuple(lab.Setting("mulmodprime", r) for r in (1, 3, 5, 9)))
@@ -529,7 +542,7 @@ QUERIES["fastmix_reliability"] = experiment("customers", "threshold", lambda n:
 
 @query("outliers_beyond_tabulation")
 def outliers_beyond_tabulation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return lab.tabulation_band(lab.trials(spark, key_set(spark, sf_dir, "customers"), "threshold", 0.548, 200, S))
+    return lab.tabulation_band(lab.trials(spark, key_set(spark, sf_dir, "customers"), "threshold", 0.548, TRIALS(table(spark, sf_dir, "customer").count()), S))
 
 
 def _timed(design: str, random_keys: bool, settings: tuple[lab.Setting, ...], size: Callable[[int], float], times: int = 4) -> Query:

@@ -61,3 +61,20 @@ def test_fastmix_in_numpy_equals_the_library():
     for seed in (1, 2, 1 << 40):
         first = xxhash.xxh64_intdigest(struct.pack("<q", seed), 42)
         assert hash_numpy(HashSpec.of("fastmix", seed), keys).tolist() == [xxhash.xxh64_intdigest(struct.pack("<q", v), first) >> 3 for v in keys.tolist()]
+
+
+def test_experiments_run_the_survey_s_trials_unless_told_otherwise(spark, sf_dir, monkeypatch):
+    from tallysieve import workloads
+
+    asked = []
+
+    def trials(spark, keys, design, size, count, settings, first_seed=1):
+        asked.append(count)
+        return spark.createDataFrame([("permtab", 1, 1, 10, 9.0, 0.1)], "family string, r int, seed bigint, n bigint, estimate double, rel_err double")
+
+    monkeypatch.setattr(lab, "trials", trials)
+    for name in ("w01_bottom_k_few_trials", "w03_bottom_k_median", "w12_people_single", "w11_grid_single", "ablation_finish", "outliers_beyond_tabulation"):
+        workloads.QUERIES[name](spark, sf_dir)
+    workloads.experiment("customers", "threshold", lambda n: 0.5, lab.SINGLE, 7)(spark, sf_dir)
+    assert asked == [2000, 3000, 5000, 500, 5000, 5000, 7]
+    assert (workloads.TRIALS(100_000), workloads.NAMED_TRIALS["w01_bottom_k_few_trials"](150_000)) == (1000, 500)
