@@ -22,6 +22,7 @@ alone; an empty table gives no segments.
 from __future__ import annotations
 
 import hashlib
+import itertools
 import os
 import re
 import zlib
@@ -38,7 +39,7 @@ from tallysieve.llm.bpe_codec import TokenMemo
 
 END = 0
 SEGMENT = 1 << 19
-ROUNDS, RULES_A_ROUND, LEAST = 6, 512, 64
+RULES_A_ROUND, LEAST = 512, 64
 MARK = 1024
 _SLOTS = 1 << 20
 
@@ -56,16 +57,17 @@ def _frequent(seq: np.ndarray, most: int, least: int) -> np.ndarray:
     return values[keep[np.lexsort((values[keep], -exact[keep]))[:most]]]
 
 
-def compress(ids: np.ndarray, rounds: int = ROUNDS, rules_a_round: int = RULES_A_ROUND, least: int = LEAST) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def compress(ids: np.ndarray, rounds: int | None = None, rules_a_round: int = RULES_A_ROUND, least: int = LEAST) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(rules, lengths, symbols): symbols below 2^16 or so are ids; base + r stands for rule r.
 
+    Rounds go on until no pair occurs ``least`` times, unless fewer are asked for.
     In a round each id is given to one side only, the left or the right of pairs, so that
     pairs replaced together cannot overlap; a pair of twice the same id is taken by turns.
     """
     base = int(ids.max()) + 1 if len(ids) else 1
     seq, rules, lengths = ids.astype(np.uint32), [], []
     size = np.ones(base, np.int64)
-    for _ in range(rounds):
+    for _ in itertools.count() if rounds is None else range(rounds):
         if len(seq) < 2 * least:
             break
         left: set[int] = set()

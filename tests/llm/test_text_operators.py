@@ -285,3 +285,10 @@ def test_store_takes_added_tokens_as_the_library_does(spark, tmp_path):
         ids = [*library.encode(text, add_special_tokens=False).ids, repair_store.END]
         assert (got[i].start, got[i].n_tokens, got[i].ids_crc32) == (start, len(ids), zlib.crc32(np.array(ids, "<u4").tobytes())), text
         start += len(ids)
+
+
+def test_grammar_goes_on_until_no_pair_is_frequent():
+    ids = np.tile(np.arange(1000, dtype=np.uint32), 200)
+    rules, lengths, symbols = repair_store.compress(ids)
+    assert (repair_store.expand(1000, rules, lengths, symbols) == ids).all()
+    assert len(symbols) < 2 * repair_store.LEAST and lengths.max() > 64
