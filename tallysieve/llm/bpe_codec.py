@@ -3,7 +3,9 @@
 Tier 1: a minimal perfect hash over the vocabulary resolves, for all pre-tokens of a
 chunk at once, those that are whole entries. Tier 2: each other distinct pre-token is
 merged once by a heap of candidate pairs over linked bytes and remembered in a bounded
-memo. Decoding gathers the entries' bytes.
+memo. Decoding gathers the entries' bytes. Both tiers know a pre-token by a 64-bit hash of its
+code points (a digest for those of over 96), so two of them with equal hashes, a chance of
+2^-64 for a pair, would get the same ids.
 
 Edge cases: null and empty texts have no ids and decode to nothing; a text longer than a
 chunk is a chunk alone; repeated rows give repeated results; an empty table gives an empty
@@ -14,9 +16,9 @@ from __future__ import annotations
 
 import base64
 import hashlib
-from array import array
 from collections.abc import Callable
 from heapq import heapify, heappop, heappush
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -129,10 +131,10 @@ class PerfectHash:
 
 
 class BpeCodec:
-    """Encoder and decoder of one rank vocabulary; immutable, so that one broadcast serves all tasks."""
+    """Encoder and decoder of one rank vocabulary; one broadcast serves all tasks."""
 
     def __init__(self, ranks: dict[bytes, int]):
-        self.ranks = ranks
+        self.ranks, self._memo = ranks, None
         size = max(ranks.values(), default=-1) + 1
         entries = [b""] * size
         for token, rank in ranks.items():
@@ -151,9 +153,15 @@ class BpeCodec:
         self.whole_rank = np.array([rank for _, rank in whole], np.int64)
         self.table = PerfectHash(tv.span_hashes(joined, cp, offsets[:-1], offsets[1:]))
 
-    def encoder(self) -> Callable[[list[str]], tuple[np.ndarray, np.ndarray]]:
-        """A function from texts to (ids of all, offsets of each text's ids), with a memo of its own."""
-        return TokenMemo(lambda words: [merge_bytes(w.encode(), self.ranks) for w in words], self.table, self.whole_rank)
+    def encoder(self) -> TokenMemo:
+        """A function from texts to (ids of all, offsets of each text's ids). Its memo stays with
+        this process's copy of the codec, from task to task, and is not sent along."""
+        if self._memo is None:
+            self._memo = TokenMemo(lambda words: [merge_bytes(w.encode(), self.ranks) for w in words], self.table, self.whole_rank)
+        return self._memo
+
+    def __getstate__(self) -> dict:
+        return self.__dict__ | {"_memo": None}
 
     def decode(self, ids: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Bytes of all ids, and the offsets of each text's bytes."""
@@ -165,7 +173,7 @@ class BpeCodec:
 
 class TokenMemo:
     """Encodes chunks of texts: vocabulary hits by the perfect hash (if any), other distinct
-    pre-tokens once by ``slow`` and then from the memo."""
+    pre-tokens once by ``slow`` and then from the memo, a table of span hashes."""
 
     def __init__(self, slow: Callable[[list[str]], list[list[int]]], table: PerfectHash | None = None, table_ids: np.ndarray | None = None, limit: int = MEMO):
         self.slow, self.table, self.limit = slow, table, limit
@@ -173,35 +181,61 @@ class TokenMemo:
         self.clear()
 
     def clear(self) -> None:
-        self.known: dict[int, int] = {}
-        self.pool, self.at = array("I"), array("q", [0])
-
-    def __call__(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        joined, cp, offsets = tv.codepoints(texts)
-        starts, ends = tv.pretokens(cp, offsets)
-        hashes = tv.span_hashes(joined, cp, starts, ends)
-        slot = self.table.find(hashes) if self.table else np.full(len(hashes), -1, np.int64)
-        missed = np.flatnonzero(slot < 0)
-        distinct, first, inverse = np.unique(hashes[missed], return_index=True, return_inverse=True)
-        if len(self.known) + len(distinct) > self.limit:
-            self.clear()
-        place = np.fromiter((self.known.get(h, -1) for h in distinct.tolist()), np.int64, len(distinct))
+        self.known = tv.SpanTable()
+        # ids of the table's entries, then of the remembered pre-tokens; where each of these begins (one more than pre-tokens)
+        self.pool, self.used = np.concatenate([self.fixed, np.zeros(1 << 16, np.uint32)]), len(self.fixed)
+        self.at = np.full(1 << 14, len(self.fixed), np.int64)
+
+    def slices(self, chunk: tv.Chunk) -> tuple[np.ndarray, np.ndarray]:
+        """For each pre-token of a chunk, where its ids begin in the pool and how many they are."""
+        if self.table:
+            begin = self.table.find(chunk.hashes)
+            missed = np.flatnonzero(begin < 0)
+            hashes = chunk.hashes[missed]
+        else:
+            begin, missed, hashes = np.empty(len(chunk.hashes), np.int64), slice(None), chunk.hashes
+        place = self.known.find(hashes)
         new = np.flatnonzero(place < 0)
         if len(new):
-            spans = missed[first[new]]
-            words = [joined[s:e] for s, e in zip(starts[spans].tolist(), ends[spans].tolist(), strict=True)]
-            for i, h, ids in zip(new.tolist(), distinct[new].tolist(), self.slow(words), strict=True):
-                self.known[h] = place[i] = len(self.at) - 1
-                self.pool.extend(ids)
-                self.at.append(len(self.pool))
-        # hits of the table come first in the pool that ids are gathered from
-        pool = np.concatenate([self.fixed, np.frombuffer(self.pool, np.uint32) if len(self.pool) else np.zeros(0, np.uint32)])
-        at = np.array(self.at, np.int64)
-        begin, length = slot, np.ones(len(slot), np.int64)
-        begin[missed] = at[place[inverse]] + len(self.fixed)
-        length[missed] = at[place[inverse] + 1] - at[place[inverse]]
-        ids, where = tv.spread(pool, begin, length)
-        return ids, where[np.searchsorted(starts, offsets)]
+            distinct, first, inverse = np.unique(hashes[new], return_index=True, return_inverse=True)
+            if self.known.count and self.known.count + len(distinct) > self.limit:
+                self.clear()
+                return self.slices(chunk)
+            spans = np.arange(len(chunk.hashes))[missed][new[first]]
+            place[new] = self._remember(distinct, [chunk.joined[s:e] for s, e in zip(chunk.starts[spans].tolist(), chunk.ends[spans].tolist(), strict=True)])[inverse]
+        length = np.ones(len(begin), np.int64)
+        begin[missed] = self.at[place]
+        length[missed] = self.at[place + 1] - self.at[place]
+        return begin, length
+
+    def _remember(self, hashes: np.ndarray, words: list[str]) -> np.ndarray:
+        lists = self.slow(words)
+        size = np.fromiter(map(len, lists), np.int64, len(lists))
+        flat = np.fromiter(chain.from_iterable(lists), np.uint32, int(size.sum()))
+        number, old = np.arange(self.known.count, self.known.count + len(lists)), self.known.count
+        self.known.add(hashes, number)
+        if self.used + len(flat) > len(self.pool):
+            self.pool = np.concatenate([self.pool[: self.used], np.zeros(self.used + 2 * len(flat), np.uint32)])
+        if old + len(lists) + 1 > len(self.at):
+            self.at = np.concatenate([self.at[: old + 1], np.zeros(old + 2 * len(lists), np.int64)])
+        self.pool[self.used : self.used + len(flat)] = flat
+        self.at[old + 1 : old + 1 + len(lists)] = self.used + np.cumsum(size)
+        self.used += len(flat)
+        return number
+
+    def encode(self, chunk: tv.Chunk) -> tuple[np.ndarray, np.ndarray]:
+        begin, length = self.slices(chunk)  # may renew the pool
+        ids, where = tv.spread(self.pool, begin, length)
+        return ids, where[chunk.first]
+
+    def counts(self, chunk: tv.Chunk) -> np.ndarray:
+        """Ids of each text, without making them."""
+        total = np.concatenate([[0], np.cumsum(self.slices(chunk)[1])])
+        return np.diff(total[chunk.first])
+
+    def __call__(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts, and the offsets of each text's ids."""
+        return self.encode(tv.Chunk(texts))
 
 
 def codec_from_file(path: str) -> BpeCodec:

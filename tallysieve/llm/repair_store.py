@@ -1,28 +1,28 @@
 """Token-ID files compressed by a grammar of id pairs (Re-Pair), with random access.
 
-Documents are dealt to shards by ranges of their key, in order. In a shard the ids of all
-documents (each ended by ``END``) are cut into segments; in each, the most frequent pairs of
-neighbouring ids are replaced by new symbols, again and again, until no pair is frequent.
-A segment stores its rules (the two symbols of each new one), the expansion length of each
-rule, the remaining symbols, where each document starts, and a coarse index from id offsets
-to symbols: any document or range of ids is decoded without the rest.
+Documents are dealt to files by ranges of their key, in order. The ids of a file's documents
+(each ended by ``END``) are cut into shards of about ``SHARD`` ids, so that a worker's memory
+is bounded; in each shard the most frequent pairs of neighbouring ids are replaced by new
+symbols, again and again, until no pair occurs ``LEAST`` times. A shard stores its rules (the
+two symbols of each new one), the expansion length of each rule, the remaining symbols, where
+each document starts, and a coarse index from id offsets to symbols: any document or range of
+ids is decoded without the rest.
 
 The container is Parquet, written by Spark, so that a retried task leaves one whole file and
-any store that Spark writes to will do. One row is a segment:
+any store that Spark writes to will do. One row is a shard:
 
-    shard int, segment int, first_start bigint (ids of the shard before it), keys array, starts binary (<u4, ids of
-    the segment before each document, then their sum), rules binary (<u4 pairs), lengths binary (<u4),
+    part int (number of the file), shard int (in the file), first_start bigint (ids of the file before it), keys array,
+    starts binary (<u4, ids of the shard before each document, then their sum), rules binary (<u4 pairs), lengths binary (<u4),
     symbols binary (<u2 or <u4 as wide says), marks binary (<u4: ids before every 1,024th symbol), wide int
 
 Edge cases: null and empty texts are the end id alone; null keys come last; rows of equal
-keys are ordered by their texts; a document longer than a segment's usual size is a segment
-alone; an empty table gives no segments.
+keys are ordered by their texts; a document longer than a shard's usual size is a shard
+alone; an empty table gives no shards; columns other than key and text are not read.
 """
 
 from __future__ import annotations
 
 import hashlib
-import itertools
 import os
 import re
 import zlib
@@ -38,101 +38,153 @@ from tallysieve.llm import textvec as tv
 from tallysieve.llm.bpe_codec import TokenMemo
 
 END = 0
-SEGMENT = 1 << 19
-RULES_A_ROUND, LEAST = 512, 64
+#: Ids of a shard, about; rules made in one round at most; how often a pair must occur to be frequent.
+SHARD = 1 << 19
+RULES_A_ROUND, LEAST = 2048, 64
 MARK = 1024
-_SLOTS = 1 << 20
 
 
-def _frequent(seq: np.ndarray, most: int, least: int) -> np.ndarray:
-    """The most frequent pairs of neighbours, as left << 32 | right. Hashed counters find the
-    candidates; only these are counted exactly."""
-    pair = seq[:-1].astype(np.uint64) << np.uint64(32) | seq[1:]
-    slot = (pair * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(44)).astype(np.int64)
-    count = np.bincount(slot, minlength=_SLOTS)
-    large = count[count >= least]
-    bound = int(np.partition(large, -2 * most)[-2 * most]) if len(large) > 2 * most else least
-    values, exact = np.unique(pair[count[slot] >= bound], return_counts=True)
-    keep = np.flatnonzero(exact >= least)
-    return values[keep[np.lexsort((values[keep], -exact[keep]))[:most]]]
+def _chosen(pairs: np.ndarray, counts: np.ndarray, most: int) -> np.ndarray:
+    """Which of the frequent pairs (left << 32 | right) are replaced in this round: the most frequent
+    first, each symbol on one side only, so that no two replacements overlap."""
+    left: set[int] = set()
+    right: set[int] = set()
+    out: list[int] = []
+    for i in np.lexsort((pairs, -counts))[:most].tolist():
+        a, b = int(pairs[i]) >> 32, int(pairs[i]) & 0xFFFFFFFF
+        if a not in right and b not in left and (a != b or a not in left and b not in right):
+            left.add(a)
+            right.add(b)
+            out.append(i)
+    return np.array(out, np.int64)
 
 
-def compress(ids: np.ndarray, rounds: int | None = None, rules_a_round: int = RULES_A_ROUND, least: int = LEAST) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(rules, lengths, symbols): symbols below 2^16 or so are ids; base + r stands for rule r.
+def _frequent(left: np.ndarray, right: np.ndarray, least: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(places, numbers, pairs, counts): the places of pairs that occur ``least`` times, and which pair each holds.
 
-    Rounds go on until no pair occurs ``least`` times, unless fewer are asked for.
-    In a round each id is given to one side only, the left or the right of pairs, so that
-    pairs replaced together cannot overlap; a pair of twice the same id is taken by turns.
+    Hashed counters find what is worth a look; a counter that holds one pair only counts it
+    exactly, and the pairs of the others are counted by themselves.
     """
-    base = int(ids.max()) + 1 if len(ids) else 1
-    seq, rules, lengths = ids.astype(np.uint32), [], []
-    size = np.ones(base, np.int64)
-    for _ in itertools.count() if rounds is None else range(rounds):
-        if len(seq) < 2 * least:
-            break
-        left: set[int] = set()
-        right: set[int] = set()
-        chosen: list[int] = []
-        for p in _frequent(seq, rules_a_round, least).tolist():
-            a, b = p >> 32, p & 0xFFFFFFFF
-            if a == b:
-                if a in left or a in right:
-                    continue
-                left.add(a)
-                right.add(a)
-                chosen.append(p)
-            elif a not in right and b not in left:
-                left.add(a)
-                right.add(b)
-                chosen.append(p)
-        if not chosen:
+    bits = max(10, min(20, len(left).bit_length()))
+    slot = (left * np.uint32(0x9E3779B1) + right * np.uint32(0x85EBCA77)) >> np.uint32(32 - bits)
+    hot = np.flatnonzero(np.bincount(slot, minlength=1 << bits) >= least)
+    number = np.full(1 << bits, -1, np.int32)
+    number[hot] = np.arange(len(hot))
+    number = number[slot]
+    at = np.flatnonzero(number >= 0)
+    own = number[at]
+    pair = left[at].astype(np.uint64) << np.uint64(32) | right[at]
+    one = np.zeros(len(hot), np.uint64)
+    one[own] = pair
+    mixed = np.zeros(len(hot), bool)
+    mixed[own[one[own] != pair]] = True
+    # pairs that share a counter get numbers of their own behind those of the counters
+    shared = np.flatnonzero(mixed[own])
+    values, inverse = np.unique(pair[shared], return_inverse=True)
+    own[shared] = len(hot) + inverse
+    pairs = np.concatenate([one, values])
+    counts = np.bincount(own, minlength=len(pairs))
+    keep = counts[own] >= least
+    return at[keep], own[keep], pairs, counts
+
+
+def compress(ids: np.ndarray, rules_a_round: int = RULES_A_ROUND, least: int = LEAST) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(rules, lengths, symbols): symbols below base (the largest id + 1) are ids; base + r stands for rule r.
+
+    Rounds go on until no pair occurs ``least`` times. In a round each id is given to one side only, the left
+    or the right of pairs, so that pairs replaced together cannot overlap; a pair of twice the
+    same id is taken by turns. The sequence is a linked list, and after the first round only
+    places are looked at that held a frequent pair or stand beside a new symbol: a pair never
+    becomes more frequent once both its symbols are there.
+    """
+    base, n = int(ids.max()) + 1 if len(ids) else 1, len(ids)
+    seq = np.append(ids.astype(np.uint32), np.uint32(0))
+    after, before = np.arange(1, n + 2, dtype=np.int32), np.arange(-1, n, dtype=np.int32)
+    rules: list[np.ndarray] = []
+    places, first_new = np.arange(max(n - 1, 0)), base
+    left, right = seq[: max(n - 1, 0)], seq[1 : max(n, 1)]
+    while len(places):
+        at, own, pairs, counts = _frequent(left, right, least)
+        at = places[at]
+        frequent = np.flatnonzero(counts >= least)
+        chosen = frequent[_chosen(pairs[frequent], counts[frequent], rules_a_round)]
+        if not len(chosen):
             break
-        pairs = np.sort(np.array(chosen, np.uint64))
-        first_new = base + len(rules)
-        # a symbol's number among the left (right) sides, 0 if none; their product looks the rule up
-        sides = int(max(seq.max(), first_new)) + 1
-        lo, hi = np.zeros(sides, np.int32), np.zeros(sides, np.int32)
-        a, b = (pairs >> np.uint64(32)).astype(np.int64), (pairs & np.uint64(0xFFFFFFFF)).astype(np.int64)
-        ua, ub = np.unique(a), np.unique(b)
-        lo[ua], hi[ub] = np.arange(1, len(ua) + 1), np.arange(1, len(ub) + 1)
-        rule = np.zeros((len(ua) + 1) * (len(ub) + 1), np.int32)
-        rule[lo[a] * (len(ub) + 1) + hi[b]] = np.arange(1, len(pairs) + 1)
-        hit = rule[lo[seq[:-1]] * (len(ub) + 1) + hi[seq[1:]]]
-        at = np.flatnonzero(hit)
-        same = seq[at] == seq[at + 1]
+        chosen = chosen[np.argsort(pairs[chosen])]
+        rule = np.full(len(pairs), -1, np.int64)
+        rule[chosen] = np.arange(len(chosen))
+        rule = rule[own]
+        pick = np.flatnonzero(rule >= 0)
+        to, rule = at[pick], rule[pick]
+        same = seq[to] == seq[after[to]]
         if same.any():  # runs of one id: every second place
-            begin = np.flatnonzero(np.concatenate([[True], at[1:] != at[:-1] + 1]))
-            turn = np.arange(len(at)) - np.repeat(begin, np.diff(np.append(begin, len(at))))
-            at = at[~same | (turn % 2 == 0)]
-        seq = seq.copy()
-        seq[at] = first_new + hit[at] - 1
-        stay = np.ones(len(seq), bool)
-        stay[at + 1] = False
-        seq = seq[stay]
-        rules.extend(zip(a.tolist(), b.tolist(), strict=True))
-        lengths.extend((size[a] + size[b]).tolist())
-        size = np.concatenate([size, size[a] + size[b]])
-    return np.array(rules, np.uint32).reshape(-1, 2), np.array(lengths, np.uint32), seq
+            begin = np.flatnonzero(np.concatenate([[True], after[to[:-1]] != to[1:]]))
+            turn = np.arange(len(to)) - np.repeat(begin, np.diff(np.append(begin, len(to))))
+            use = ~same | (turn % 2 == 0)
+            to, rule = to[use], rule[use]
+        gone = after[to]
+        seq[to] = first_new + rule
+        after[to] = after[gone]
+        before[after[to]] = to
+        after[gone] = -1
+        rules.append(pairs[chosen])
+        first_new += len(chosen)
+        look = np.zeros(n + 1, bool)
+        look[at] = look[to] = look[before[to]] = True  # before the first one is the unused last place
+        places = np.flatnonzero(look)
+        places = places[(after[places] >= 0) & (after[places] < n)]
+        left, right = seq[places], seq[after[places]]
+    pairs = np.concatenate(rules) if rules else np.zeros(0, np.uint64)
+    made = np.stack([pairs >> np.uint64(32), pairs & np.uint64(0xFFFFFFFF)], axis=1).astype(np.uint32)
+    size = np.ones(base + len(made), np.int64)
+    done = base
+    for block in rules:  # the rules of a round use symbols of those before
+        own = made[done - base : done - base + len(block)]
+        size[done : done + len(block)] = size[own[:, 0]] + size[own[:, 1]]
+        done += len(block)
+    return made, size[base:].astype(np.uint32), seq[:n][after[:n] >= 0]
+
+
+class Expansion:
+    """What the symbols of a shard stand for: the ids of all rules in one pool."""
+
+    def __init__(self, base: int, rules: np.ndarray, lengths: np.ndarray):
+        self.base, self.rules = base, rules.astype(np.int64)
+        self.length = np.concatenate([np.ones(base, np.int64), lengths.astype(np.int64)])
+        self.begin = np.concatenate([np.arange(base), base + np.cumsum(lengths, dtype=np.int64) - lengths])
+        # frequent pairs have short expansions; for others than this writer's rules the pool might not be small
+        self.pool = None if int(lengths.sum(dtype=np.int64)) > 1 << 24 else np.empty(base + int(lengths.sum(dtype=np.int64)), np.uint32)
+        if self.pool is not None:
+            pool, begin, length = self.pool, self.begin.tolist(), self.length.tolist()
+            pool[:base] = np.arange(base)
+            for r, (a, b) in enumerate(self.rules.tolist(), base):
+                at, middle = begin[r], begin[r] + length[a]
+                pool[at:middle] = pool[begin[a] : begin[a] + length[a]]
+                pool[middle : at + length[r]] = pool[begin[b] : begin[b] + length[b]]
+
+    def __call__(self, symbols: np.ndarray) -> np.ndarray:
+        out = symbols.astype(np.int64)
+        if self.pool is not None:
+            return tv.spread(self.pool, self.begin[out], self.length[out])[0]
+        while len(out) and (out >= self.base).any():  # all rules at once, again and again
+            big = out >= self.base
+            width = np.where(big, 2, 1)
+            where = np.cumsum(width) - width
+            new = np.empty(int(width.sum()), np.int64)
+            new[where[~big]] = out[~big]
+            pair = self.rules[out[big] - self.base]
+            new[where[big]], new[where[big] + 1] = pair[:, 0], pair[:, 1]
+            out = new
+        return out.astype(np.uint32)
 
 
 def expand(base: int, rules: np.ndarray, lengths: np.ndarray, symbols: np.ndarray) -> np.ndarray:
-    """The ids that the symbols stand for; the rules of a round expand at once."""
-    table = rules.astype(np.int64)
-    out = symbols.astype(np.int64)
-    while len(out) and (out >= base).any():
-        big = out >= base
-        width = np.where(big, 2, 1)
-        where = np.cumsum(width) - width
-        new = np.empty(int(width.sum()), np.int64)
-        new[where[~big]] = out[~big]
-        pair = table[out[big] - base]
-        new[where[big]], new[where[big] + 1] = pair[:, 0], pair[:, 1]
-        out = new
-    return out.astype(np.uint32)
+    """The ids that the symbols stand for."""
+    return Expansion(base, rules, lengths)(symbols)
 
 
 def pack(keys: list, ids: np.ndarray, starts: np.ndarray) -> dict:
-    """A segment's stored form; starts: ids before each document, then their sum."""
+    """A shard's stored form; starts: ids before each document, then their sum."""
     base = int(ids.max()) + 1 if len(ids) else 1
     rules, lengths, symbols = compress(ids)
     sizes = np.concatenate([np.ones(base, np.int64), lengths.astype(np.int64)])
@@ -144,8 +196,8 @@ def pack(keys: list, ids: np.ndarray, starts: np.ndarray) -> dict:
     }
 
 
-class Segment:
-    """Reads a stored segment."""
+class Shard:
+    """Reads a stored shard."""
 
     def __init__(self, row: dict):
         self.keys, self.base = row["keys"], row["base"]
@@ -154,23 +206,24 @@ class Segment:
         self.lengths = np.frombuffer(row["lengths"], "<u4")
         self.symbols = np.frombuffer(row["symbols"], f"<u{row['wide']}")
         self.marks = np.frombuffer(row["marks"], "<u4").astype(np.int64)
+        self.expansion = Expansion(self.base, self.rules, self.lengths)
 
     def all_ids(self) -> np.ndarray:
-        return expand(self.base, self.rules, self.lengths, self.symbols)
+        return self.expansion(self.symbols)
 
     def ids(self, begin: int, end: int) -> np.ndarray:
-        """Ids begin .. end of the segment: from the last mark at or before them, only the symbols that reach them."""
+        """Ids begin .. end of the shard: from the last mark at or before them, only the symbols that reach them."""
         if end <= begin:
             return np.zeros(0, np.uint32)
         i = (int(np.searchsorted(self.marks, begin, "right")) - 1) * MARK
         offset = int(self.marks[i // MARK])
         j = min(len(self.symbols), int(np.searchsorted(self.marks, end, "left")) * MARK)
         own = self.symbols[i:j].astype(np.int64)
-        size = np.concatenate([np.ones(self.base, np.int64), self.lengths.astype(np.int64)])[own]
+        size = self.expansion.length[own]
         stop = offset + np.cumsum(size)
         a, b = int(np.searchsorted(stop, begin, "right")), int(np.searchsorted(stop, end, "left")) + 1
         first = int(stop[a] - size[a])
-        return expand(self.base, self.rules, self.lengths, own[a:b])[begin - first : end - first]
+        return self.expansion(own[a:b])[begin - first : end - first]
 
     def document(self, i: int) -> np.ndarray:
         return self.ids(int(self.starts[i]), int(self.starts[i + 1]))
@@ -210,7 +263,7 @@ class DefaultEncoder:
         self.added = re.compile("|".join(map(re.escape, added))) if added else None
 
     def __call__(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-        held = [i for i, t in enumerate(texts) if self.added.search(t)] if self.added else []
+        held = self.exceptions(texts)
         if not held:
             return self.plain(texts)
         own = dict(zip(held, (np.array(e.ids, np.uint32) for e in self.tokenizer.encode_batch_fast([texts[i] for i in held], add_special_tokens=False)), strict=True))
@@ -219,6 +272,18 @@ class DefaultEncoder:
         return np.concatenate(parts), np.concatenate([[0], np.cumsum([len(p) for p in parts])])
 
 
+    def exceptions(self, texts: list[str]) -> list[int]:
+        """Which texts hold an added token."""
+        return [i for i, t in enumerate(texts) if self.added.search(t)] if self.added else []
+
+    def counts(self, texts: list[str], chunk: tv.Chunk | None = None) -> np.ndarray:
+        """Ids of each text; the chunk is that of the texts, if there is one already."""
+        out = self.plain.counts(chunk or tv.Chunk(texts))
+        for i in self.exceptions(texts):
+            out[i] = len(self.tokenizer.encode(texts[i], add_special_tokens=False).ids)
+        return out
+
+
 _defaults: dict[bytes, DefaultEncoder] = {}
 
 
@@ -231,16 +296,16 @@ def default_encoder(vocabulary: str) -> DefaultEncoder:
     return _defaults[name]
 
 
-_STORED = "segment int, first_start bigint, keys array<{k}>, starts binary, base int, rules binary, lengths binary, symbols binary, marks binary, wide int"
-_ARROW = [("segment", pa.int32()), ("first_start", pa.int64()), ("starts", pa.binary()), ("base", pa.int32()), ("rules", pa.binary()), ("lengths", pa.binary()), ("symbols", pa.binary()), ("marks", pa.binary()), ("wide", pa.int32())]
+_STORED = "shard int, first_start bigint, keys array<{k}>, starts binary, base int, rules binary, lengths binary, symbols binary, marks binary, wide int"
+_ARROW = [("shard", pa.int32()), ("first_start", pa.int64()), ("starts", pa.binary()), ("base", pa.int32()), ("rules", pa.binary()), ("lengths", pa.binary()), ("symbols", pa.binary()), ("marks", pa.binary()), ("wide", pa.int32())]
 
 
-def write_store(docs: DataFrame, vocabulary: str, path: str, text: str = "text", key: str = "doc_id", shards: int | None = None, segment: int = SEGMENT) -> None:
-    """Encode all texts and write them in ascending order of the key: a file for each shard."""
+def write_store(docs: DataFrame, vocabulary: str, path: str, text: str = "text", key: str = "doc_id", files: int | None = None, shard: int = SHARD) -> None:
+    """Encode all texts and write them in ascending order of the key."""
     spark = docs.sparkSession
-    shards = shards or max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    files = files or max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
     shared = spark.sparkContext.broadcast(vocabulary)
-    ordered = docs.select(docs[key].alias("k"), F.coalesce(docs[text], F.lit("")).alias("t")).repartitionByRange(shards, F.asc_nulls_last("k")).sortWithinPartitions(F.asc_nulls_last("k"), "t")
+    ordered = docs.select(docs[key].alias("k"), F.coalesce(docs[text], F.lit("")).alias("t")).repartitionByRange(files, F.asc_nulls_last("k")).sortWithinPartitions(F.asc_nulls_last("k"), "t")
     kind = docs.schema[key].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -252,10 +317,10 @@ def write_store(docs: DataFrame, vocabulary: str, path: str, text: str = "text",
         def flush() -> pa.RecordBatch:
             nonlocal number, before, keys, held, sizes
             ids, starts = np.concatenate(held), np.concatenate([[0], np.cumsum(sizes)])
-            row = pack(keys, ids, starts) | {"segment": number, "first_start": before}
+            row = pack(keys, ids, starts) | {"shard": number, "first_start": before}
             number, before, keys, held, sizes = number + 1, before + len(ids), [], [], []
             columns = {n: pa.array([row[n]], t) for n, t in _ARROW}
-            return pa.RecordBatch.from_pydict({"segment": columns.pop("segment"), "first_start": columns.pop("first_start"), "keys": pa.array([row["keys"]], pa.list_(key_type)), **columns})
+            return pa.RecordBatch.from_pydict({"shard": columns.pop("shard"), "first_start": columns.pop("first_start"), "keys": pa.array([row["keys"]], pa.list_(key_type)), **columns})
 
         for batch in batches:
             key_type = batch.schema.field(0).type
@@ -268,36 +333,36 @@ def write_store(docs: DataFrame, vocabulary: str, path: str, text: str = "text",
                 held.append(whole)
                 keys += own_keys[a:b]
                 sizes += (n + 1).tolist()
-                if sum(map(len, held)) >= segment:
+                if sum(map(len, held)) >= shard:
                     yield flush()
         if keys:
             yield flush()
 
-    stored = ordered.mapInArrow(run, _STORED.format(k=kind)).withColumn("shard", F.spark_partition_id())
+    stored = ordered.mapInArrow(run, _STORED.format(k=kind)).withColumn("part", F.spark_partition_id())
     stored.write.mode("errorifexists").parquet(path)
 
 
 def read_store(spark: SparkSession, path: str, key: str = "doc_id") -> DataFrame:
     """(key, start, n_tokens, ids): every document's ids from the files, and the ids of all documents before it."""
     stored = spark.read.parquet(path)
-    # one row for each shard: few numbers, summed in one task
-    totals = stored.groupBy("shard").agg(F.sum(F.expr("cast(conv(hex(reverse(substring(starts, -4, 4))), 16, 10) as bigint)")).alias("n"))
-    before = totals.select("shard", F.coalesce(F.sum("n").over(Window.orderBy("shard").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("shard_start"))
-    return stored.join(F.broadcast(before), "shard")
+    # one row for each file: few numbers, summed in one task
+    totals = stored.groupBy("part").agg(F.sum(F.expr("cast(conv(hex(reverse(substring(starts, -4, 4))), 16, 10) as bigint)")).alias("n"))
+    before = totals.select("part", F.coalesce(F.sum("n").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("part_start"))
+    return stored.join(F.broadcast(before), "part")
 
 
 def decoded(store: DataFrame, spark_key: str, make_rows: Callable[[np.ndarray, np.ndarray], dict[str, pa.Array]], schema: str) -> DataFrame:
-    """(key, start, ...) with columns made of each segment's ids and document offsets."""
-    names = ["shard_start", "first_start", "keys", "starts", "base", "rules", "lengths", "symbols", "marks", "wide"]
+    """(key, start, ...) with columns made of each shard's ids and document offsets."""
+    names = ["part_start", "first_start", "keys", "starts", "base", "rules", "lengths", "symbols", "marks", "wide"]
     kind = store.schema["keys"].dataType.elementType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for i in range(batch.num_rows):
                 row = {n: batch.column(j)[i].as_py() for j, n in enumerate(names)}
-                one = Segment(row)
+                one = Shard(row)
                 ids = one.all_ids()
-                start = pa.array(row["shard_start"] + row["first_start"] + one.starts[:-1], pa.int64())
+                start = pa.array(row["part_start"] + row["first_start"] + one.starts[:-1], pa.int64())
                 yield pa.RecordBatch.from_pydict({"k": batch.column(2)[i].values, "start": start, **make_rows(ids, one.starts)})
 
     return store.select(*names).mapInArrow(run, f"k {kind}, start bigint, {schema}").withColumnRenamed("k", spark_key)

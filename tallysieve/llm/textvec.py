@@ -92,7 +92,8 @@ def pretokens(cp: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarr
 _powers: dict[str, np.ndarray] = {}
 
 
-def _power_arrays(n: int) -> tuple[np.ndarray, np.ndarray]:
+def power_arrays(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """The powers of the base and of its inverse, n of them at least."""
     if len(_powers.get("up", ())) < n:
         size = max(n, CHUNK + (CHUNK >> 2))
         for name, base in (("up", BASE), ("down", _INV)):
@@ -104,7 +105,7 @@ def _power_arrays(n: int) -> tuple[np.ndarray, np.ndarray]:
 
 def span_hashes(joined: str, cp: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
     """64-bit hashes of the spans from one prefix array; equal strings have equal hashes."""
-    up, down = _power_arrays(len(cp) + 1)
+    up, down = power_arrays(len(cp) + 1)
     prefix = np.zeros(len(cp) + 1, np.uint64)
     value = (cp.astype(np.uint64) + np.uint64(0x51ED27)) * np.uint64(0xD6E8FEB86659FD93)
     value ^= value >> np.uint64(29)
@@ -117,6 +118,73 @@ def span_hashes(joined: str, cp: np.ndarray, starts: np.ndarray, ends: np.ndarra
     return out
 
 
+def distinct(values: np.ndarray) -> np.ndarray:
+    """Sorted distinct values, by sorting (numpy's own looks them up in a hash table, which is slower here)."""
+    ordered = np.sort(values)
+    keep = np.ones(len(ordered), bool)
+    np.not_equal(ordered[1:], ordered[:-1], out=keep[1:])
+    return ordered[keep]
+
+
+class SpanTable:
+    """Numbers by 64-bit hash, in open addressing, found and added for whole arrays at once."""
+
+    def __init__(self, slots: int = 1 << 16):
+        self.count = 0
+        self.keys = np.zeros(slots, np.uint64)  # 0 marks a free slot
+        self.values = np.zeros(slots, np.int32)
+
+    def _slots(self, keys: np.ndarray) -> np.ndarray:
+        shift = np.uint64(65 - len(self.keys).bit_length())
+        return (keys * np.uint64(0x9E6C63D0876A9A35) >> shift).astype(np.int64)
+
+    def find(self, hashes: np.ndarray) -> np.ndarray:
+        """The number of each hash, or -1."""
+        keys = np.maximum(hashes, np.uint64(1))
+        slot = self._slots(keys)
+        seen = self.keys[slot]
+        out = np.where(seen == keys, self.values[slot], np.int32(-1))
+        left = np.flatnonzero((seen != keys) & (seen != 0))
+        while len(left):
+            slot[left] = slot[left] + 1 & len(self.keys) - 1
+            seen = self.keys[slot[left]]
+            hit = seen == keys[left]
+            out[left[hit]] = self.values[slot[left[hit]]]
+            left = left[~hit & (seen != 0)]
+        return out
+
+    def add(self, hashes: np.ndarray, values: np.ndarray) -> None:
+        """Hashes must be distinct and new."""
+        self.count += len(hashes)
+        if 2 * self.count > len(self.keys):
+            used = np.flatnonzero(self.keys)
+            held, numbers = self.keys[used], self.values[used]
+            size = 1 << (2 * self.count).bit_length()
+            self.keys, self.values = np.zeros(size, np.uint64), np.zeros(size, np.int32)
+            self._seat(held, numbers)
+        self._seat(np.maximum(hashes, np.uint64(1)), values.astype(np.int32))
+
+    def _seat(self, keys: np.ndarray, values: np.ndarray) -> None:
+        slot = self._slots(keys)
+        while len(keys):
+            free = self.keys[slot] == 0
+            self.keys[slot[free]] = keys[free]  # of several for one slot the last one stays
+            won = free & (self.keys[slot] == keys)
+            self.values[slot[won]] = values[won]
+            keys, values, slot = keys[~won], values[~won], slot[~won] + 1 & len(self.keys) - 1
+
+
+class Chunk:
+    """The pre-tokens of some texts and their hashes, found once for all that use them."""
+
+    def __init__(self, texts: list[str]):
+        self.joined, self.cp, self.offsets = codepoints(texts)
+        self.starts, self.ends = pretokens(self.cp, self.offsets)
+        self.hashes = span_hashes(self.joined, self.cp, self.starts, self.ends)
+        #: Pre-tokens before each text (one more than texts).
+        self.first = np.searchsorted(self.starts, self.offsets)
+
+
 def spread(pool: np.ndarray, begin: np.ndarray, length: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Concatenate the slices pool[begin:begin+length]; also where each ends up (one more than slices)."""
     where = np.zeros(len(begin) + 1, np.int64)
