@@ -14,8 +14,20 @@ PII_KEY = "rotate-me-2024"
 
 
 def op1_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Counts under two public vocabularies and the built-in patterns."""
     ledger = token_counts.CountLedger(spark, shared_folder(spark, "token-counts"))
-    return token_counts.maintain(ledger, table(spark, sf_dir, "documents"))
+    return token_counts.maintain(ledger, table(spark, sf_dir, "documents"), _vocabularies())
+
+
+def token_counts_of_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same without vocabularies, which SQL can check."""
+    ledger = token_counts.CountLedger(spark, shared_folder(spark, "token-counts"))
+    return token_counts.maintain(ledger, table(spark, sf_dir, "documents"), {})
+
+
+def _vocabularies() -> dict[str, str | bytes]:
+    with open(public_vocabulary("byte_bpe_50k.json"), encoding="utf-8") as f, open(public_vocabulary("byte_bpe_multi_50k.tiktoken"), "rb") as g:
+        return {"byte_bpe_50k": f.read(), "byte_bpe_multi_50k": g.read()}
 
 
 def op2_pii_feistel(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -77,10 +89,11 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op8_quality_gam": op8_quality_gam,
     "op9_prefix_hash": op9_prefix_hash,
     "op10_bpe_codec": op10_bpe_codec,
+    "token_counts_of_patterns": token_counts_of_patterns,
 }
 
 ORACLES: dict[str, str] = {
-    "op1_token_counts": token_counts.ORACLE,
+    "token_counts_of_patterns": token_counts.ORACLE,
     "op6_ngram_join": ngram_join.ORACLE,
     "op7_decontam": decontam.ORACLE,
 }
