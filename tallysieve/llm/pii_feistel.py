@@ -5,8 +5,10 @@ validated, permuted, and put back between the pieces that ``split`` leaves. Equa
 get equal pseudonyms whatever their separators, in every document, under one key.
 
 Kinds: payment cards (13 to 19 digits with a valid check digit, which stays valid), IBANs (their check
-digits are made anew), telephone numbers, social security numbers (in the valid ranges),
-IPv4 addresses (valid octets), e-mail addresses (letters and digits of the local part) and
+digits are made anew), telephone numbers (the national number; a country code behind a plus
+sign stays, however it is set apart, so a number with and without it stays linked), social security numbers (in the valid ranges),
+IPv4 addresses (valid octets), e-mail addresses (letters and digits of the local part; letter
+case is kept but makes no other pseudonym) and
 calendar dates (valid days of 1900 to 2099 map to such days).
 
 What may be an IBAN is first looked up at every place where one could begin: of the cuts
@@ -18,7 +20,8 @@ where the longer number happens to pass the check digit too (one in ten).
 
 Edge cases: null stays null and empty stays empty; text without matches is unchanged; a
 match that fails validation is unchanged; repeated rows give repeated results; an empty
-table gives an empty result. Only the text column is replaced; all others stay.
+table gives an empty result. Only the text column is replaced; all others stay: a count whose
+name the table has already gets underscores behind its own.
 """
 
 from __future__ import annotations
@@ -59,6 +62,14 @@ IBAN_LENGTHS = {
 }
 
 
+#: The country calling codes of one and of two digits; all others have three.
+ONE_DIGIT_CODES = ("1", "7")
+TWO_DIGIT_CODES = (
+    "20", "27", "30", "31", "32", "33", "34", "36", "39", "40", "41", "43", "44", "45", "46", "47", "48", "49", "51", "52", "53", "54", "55", "56", "57", "58",
+    "60", "61", "62", "63", "64", "65", "66", "81", "82", "84", "86", "90", "91", "92", "93", "94", "95", "98",
+)
+
+
 def _keyed(key: Column, label: Column, value: Column, modulus: Column) -> Column:
     """A pseudorandom number below the modulus, from the key, a label and a value."""
     digest = F.sha2(F.concat_ws("|", key, label, value.cast("string")), 256)
@@ -137,11 +148,12 @@ def _card(match: Column, key: Column) -> Column:
 
 
 def _phone(match: Column, key: Column) -> Column:
-    """The country code stays (two digits of it where nothing sets it apart); the other digits are permuted."""
-    prefix = F.regexp_extract(match, r"^\+[0-9]{1,3}(?=[ .(-])", 0)
-    head = F.when((prefix == "") & match.startswith("+"), F.substring(match, 1, 3)).otherwise(prefix)
-    rest = F.substring(match, F.length(head) + 1, F.length(match))
-    return F.concat(head, _refill(rest, _permute_digits(_digits(rest), key, "phone")))
+    """The country code stays; the digits of the national number are permuted."""
+    digits = _digits(match)
+    code = F.when(F.substring(digits, 1, 1).isin(*ONE_DIGIT_CODES), 1).when(F.substring(digits, 1, 2).isin(*TWO_DIGIT_CODES), 2).otherwise(3)
+    code = F.when(match.startswith("+"), code).otherwise(0)
+    national = F.substring(digits, code + 1, F.length(digits))
+    return _refill(match, F.concat(F.substring(digits, F.lit(1), code), _permute_digits(national, key, "phone")))
 
 
 def _ssn(match: Column, key: Column) -> Column:
@@ -185,7 +197,10 @@ def _permute_chars(text: Column, key: Column, tweak: str) -> Column:
 
 
 def _email(match: Column, key: Column) -> Column:
-    return F.concat(_permute_chars(F.substring_index(match, "@", 1), key, "email"), F.lit("@"), F.substring_index(match, "@", -1))
+    local = F.substring_index(match, "@", 1)
+    new = _chars(_permute_chars(F.lower(local), key, "email"))
+    cased = F.zip_with(_chars(local), new, lambda old, c: F.when(old.rlike("[A-Z]"), F.upper(c)).otherwise(c))
+    return F.concat(F.array_join(cased, ""), F.lit("@"), F.substring_index(match, "@", -1))
 
 
 def _iban(match: Column, key: Column) -> Column:
@@ -285,21 +300,31 @@ def pseudonym(match: Column, key: Column) -> Column:
     return out
 
 
+def _free(df: DataFrame, name: str) -> str:
+    """The name, with underscores behind it until the frame has no such column."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def pseudonymise(df: DataFrame, key: str, text: str = "text") -> DataFrame:
     """Replace the text column by its pseudonymised form; adds n_pii and one count for each kind.
 
     Matches are permuted in a branch that only texts with some of them take.
     """
     source = F.col(text)
-    listed = df.withColumns({f"__{kind}": F.when(source.rlike(_HINT), checked_strings(source, kind)) for kind in CHECKED})
-    made = listed.withColumn("__pattern", row_pattern({kind: F.col(f"__{kind}") for kind in CHECKED}))
-    found = made.withColumn("__found", F.when(source.rlike(_HINT), F.regexp_extract_all(source, F.col("__pattern"), F.lit(0))).otherwise(F.when(source.isNotNull(), F.array().cast("array<string>"))))
+    own = {name: _free(df, f"__{name}") for name in (*CHECKED, "pattern", "found", "kinds")}
+    pattern, matches = F.col(own["pattern"]), F.col(own["found"])
+    listed = df.withColumns({own[kind]: F.when(source.rlike(_HINT), checked_strings(source, kind)) for kind in CHECKED})
+    made = listed.withColumn(own["pattern"], row_pattern({kind: F.col(own[kind]) for kind in CHECKED}))
+    found = made.withColumn(own["found"], F.when(source.rlike(_HINT), F.regexp_extract_all(source, pattern, F.lit(0))).otherwise(F.when(source.isNotNull(), F.array().cast("array<string>"))))
     secret = F.lit(key)
-    gaps = F.split(source, F.col("__pattern"), -1)
-    new = F.transform("__found", lambda m: pseudonym(m, secret))
+    gaps = F.split(source, pattern, -1)
+    new = F.transform(matches, lambda m: pseudonym(m, secret))
     joined = F.array_join(F.flatten(F.zip_with(gaps, F.concat(new, F.array(F.lit(""))), lambda g, m: F.array(g, m))), "")
-    out = found.withColumn("__kinds", F.transform("__found", kind_of))
+    out = found.withColumn(own["kinds"], F.transform(matches, kind_of))
     for kind in PATTERNS:
-        out = out.withColumn(f"n_{kind}", F.coalesce(F.size(F.filter("__kinds", lambda k: k == kind)), F.lit(0)).cast("bigint"))  # noqa: B023
-    out = out.withColumn("n_pii", F.greatest(F.size("__found"), F.lit(0)).cast("bigint"))
-    return out.withColumn(text, F.when(F.size("__found") > 0, joined).otherwise(source)).drop("__found", "__kinds", "__pattern", *(f"__{kind}" for kind in CHECKED))
+        out = out.withColumn(_free(df, f"n_{kind}"), F.coalesce(F.size(F.filter(own["kinds"], lambda k: k == kind)), F.lit(0)).cast("bigint"))  # noqa: B023
+    out = out.withColumn(_free(df, "n_pii"), F.greatest(F.size(matches), F.lit(0)).cast("bigint"))
+    return out.withColumn(text, F.when(F.size(matches) > 0, joined).otherwise(source)).drop(*own.values())
