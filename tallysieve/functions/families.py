@@ -15,7 +15,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from tallysieve.functions.seeds import PRIME, HashSpec, addmod, coefficients, draw, mulmod, permutation, polynomial_values, word_tables
+from tallysieve.functions.seeds import PRIME, HashSpec, addmod, coefficients, draw, mulmod, permutation, polynomial_values, polynomial_values_many, word_tables
 
 _M = PRIME
 
@@ -262,4 +262,48 @@ def hash_numpy(spec: HashSpec, keys: np.ndarray) -> np.ndarray:
     raise ValueError(f"{spec.family} has no numpy form")
 
 
-__all__ = ["HashSpec", "fraction", "hash_column", "hash_numpy", "ideal_assign", "polynomial_values", "tabulation_parts"]
+def hash_numpy_many(specs: list[HashSpec], keys: np.ndarray) -> np.ndarray:
+    """``hash_numpy`` of several functions of one family with the same options, a row for each."""
+    one = specs[0]
+    if any(s.family != one.family or s.options != one.options for s in specs):
+        raise ValueError("functions of one family with the same options can be evaluated together")
+    x = keys.astype(np.int64).view(np.uint64)
+    if one.family in ("simpletab", "permtab", "mixedtab") and one.option("c", 8) == 8 and len(keys):
+        seeds, bits = [s.seed for s in specs], 8
+        finish = one.option("permuted", "high") if one.family == "permtab" else None
+        d = one.option("d", 4) if one.family == "mixedtab" else 0
+        words = polynomial_values_many(one.family, seeds, (16 + d if d else 9) << bits).reshape(len(specs), -1, 1 << bits)
+        rows = np.arange(len(specs))[:, None]
+
+        def look_up(tables: np.ndarray) -> np.ndarray:
+            out = np.zeros((len(specs), len(x)), np.uint64)
+            for i in range(8):
+                ch = (x >> np.uint64(8 * i) & np.uint64(255)).astype(np.int64)
+                # a character that all keys share gives all the same word
+                out ^= tables[:, i, ch[:1]] if (ch == ch[0]).all() else np.take(tables[:, i], ch, axis=1)
+            return out
+
+        word = look_up(words[:, :8])
+        if d:
+            derived = look_up(words[:, 8:16] & np.uint64((1 << d * bits) - 1))
+            for j in range(d):
+                word ^= words[:, 16 + j][rows, (derived >> np.uint64(8 * j) & np.uint64(255)).astype(np.int64)]
+        elif finish == "mix":
+            word ^= words[:, 8][rows, (word & np.uint64(255)).astype(np.int64)]
+        elif finish:
+            shift = np.uint64(53 if finish == "high" else 0)
+            order = np.argsort(polynomial_values_many("permtab-permutation", seeds, 256), axis=1, kind="stable")
+            tables = (np.arange(256) ^ order).astype(np.uint64) << shift
+            word ^= tables[rows, (word >> shift & np.uint64(255)).astype(np.int64)]
+        return word.astype(np.int64)
+    if one.family == "mulmodprime":
+        held = np.array([coefficients(s, 2, PRIME) for s in specs], np.uint64)
+        point = addmod((x & np.uint64(PRIME)) % np.uint64(PRIME), x >> np.uint64(61))
+        return addmod(mulmod(held[:, :1], point[None, :]), held[:, 1:]).astype(np.int64)
+    if one.family == "mulshift" and one.option("variant", "w32") == "w32":
+        held = np.array([coefficients(s, 2, 1 << 64) for s in specs], np.uint64)
+        return ((x[None, :] * held[:, :1] + held[:, 1:]) >> np.uint64(32)).astype(np.int64)
+    return np.stack([hash_numpy(s, keys) for s in specs])
+
+
+__all__ = ["HashSpec", "fraction", "hash_column", "hash_numpy", "hash_numpy_many", "ideal_assign", "polynomial_values", "tabulation_parts"]

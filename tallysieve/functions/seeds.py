@@ -111,6 +111,40 @@ def polynomial_values(family: str, seed: int, count: int, degree: int = 100) ->
     return out
 
 
+LIMB = 21
+
+
+@lru_cache(maxsize=8)
+def _power_limbs(first: int, count: int, degree: int) -> list[np.ndarray]:
+    """The powers 0 .. degree of ``count`` points modulo 2^61 - 1, as three matrices of 21-bit limbs."""
+    points = np.arange(first, first + count, dtype=np.uint64)
+    powers = np.ones((count, degree + 1), np.uint64)
+    for i in range(1, degree + 1):
+        powers[:, i] = mulmod(powers[:, i - 1], points)
+    return _limbs(powers)
+
+
+def _limbs(x: np.ndarray) -> list[np.ndarray]:
+    return [(x >> np.uint64(LIMB * i) & np.uint64((1 << LIMB) - 1)).astype(np.float64) for i in range(3)]
+
+
+def polynomial_values_many(family: str, seeds: list[int], count: int, degree: int = 100, block: int = 8192) -> np.ndarray:
+    """``polynomial_values`` of several seeds, a row for each: products of matrices of limbs, whose
+    sums stay below 2^53 and so are exact; powers of two turn 61-bit words round."""
+    held = _limbs(np.array([[draw(family, s, "table", i, PRIME) for s in seeds] for i in range(degree + 1)], np.uint64).reshape(degree + 1, len(seeds)))
+    out = np.empty((len(seeds), count), np.uint64)
+    for begin in range(0, count, block):
+        powers = _power_limbs(1 + begin, min(block, count - begin), degree)
+        total = np.zeros((len(powers[0]), len(seeds)), np.uint64)
+        for s in range(5):
+            part = sum(powers[i] @ held[s - i] for i in range(3) if 0 <= s - i < 3).astype(np.uint64)
+            turn = LIMB * s % 61
+            total += part if not turn else (part << np.uint64(turn) & np.uint64(PRIME)) + (part >> np.uint64(61 - turn))
+        total = (total & np.uint64(PRIME)) + (total >> np.uint64(61))
+        out[:, begin : begin + block] = np.where(total >= np.uint64(PRIME), total - np.uint64(PRIME), total).T
+    return out
+
+
 @lru_cache(maxsize=256)
 def word_tables(family: str, seed: int, tables: int, bits: int) -> np.ndarray:
     """``tables`` tables of 2^bits random 61-bit words."""

@@ -1,7 +1,7 @@
 """The reliability laboratory: many seeds, one estimate each, and statistics of their errors.
 
 Trials are independent in the seed. A key set of at most ``MOST_KEYS`` travels to the tasks
-once, seeds are rows of a frame, and each task evaluates its seeds in numpy. A larger set stays
+once, seeds are rows of a frame, and each task evaluates its seeds in numpy, many functions at a time. A larger set stays
 in blocks, one for each task, which evaluates all functions on it: counts are added up; for
 bottom-k, counts by bins of the hash tell the bin of the k-th least value, and only the values
 in that bin are gathered in a second pass.
@@ -18,11 +18,13 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from tallysieve.functions.families import hash_column, hash_numpy
+from tallysieve.functions.families import hash_column, hash_numpy, hash_numpy_many
 from tallysieve.functions.seeds import HashSpec, repeat
 
 MOST_KEYS = 2_000_000
 BLOCK, BINS = 1 << 20, 1024
+#: Hash values that a task makes at once.
+CELLS = 1 << 18
 TABULATION = ("permtab", "mixedtab", "simpletab")
 
 
@@ -45,15 +47,20 @@ SINGLE = (Setting("permtab"), Setting("mixedtab"), Setting("mulshift"), Setting(
 REPEATED = (Setting("permtab"), Setting("mixedtab"), Setting("mulshift", 5), Setting("mulmodprime", 5), Setting("fastmix", 5))
 
 
-def one_estimate(spec: HashSpec, keys: np.ndarray, design: str, size: float) -> float:
-    """Distinct count by a threshold sample (size: p) or an unbiased bottom-k sample (size: k)."""
-    h = hash_numpy(spec, keys)
-    if design == "threshold":
-        return float((h < spec.threshold(size)).sum()) / size
-    k = int(size)
-    if len(h) < k:
-        return float(len(h))
-    return (k - 1) / ((float(np.partition(h, k - 1)[k - 1]) + 1) / spec.range)
+def estimates(specs: list[HashSpec], keys: np.ndarray, design: str, size: float) -> np.ndarray:
+    """Distinct counts by threshold samples (size: p) or unbiased bottom-k samples (size: k), one for each function."""
+    k, out = int(size), []
+    if design != "threshold" and len(keys) < k:
+        return np.full(len(specs), float(len(keys)))
+    step = max(1, CELLS // max(len(keys), 1))
+    for begin in range(0, len(specs), step):  # so many hashes at a time as stay in a core's cache
+        own = specs[begin : begin + step]
+        h = hash_numpy_many(own, keys)
+        if design == "threshold":
+            out.append((h < own[0].threshold(size)).sum(axis=1) / size)
+        else:
+            out.append((k - 1) / ((np.partition(h, k - 1, axis=1)[:, k - 1].astype(float) + 1) / own[0].range))
+    return np.concatenate(out) if out else np.zeros(0)
 
 
 def specs_of(setting: Setting, seed: int, most: int) -> list[HashSpec]:
@@ -64,10 +71,15 @@ def specs_of(setting: Setting, seed: int, most: int) -> list[HashSpec]:
     return repeat(HashSpec.of(setting.family, seed, **options), setting.r)
 
 
+def trial_row(setting: Setting, seeds: list[int], keys: np.ndarray, design: str, size: float) -> np.ndarray:
+    """Experiments, one for each seed: the median of r estimates, each with 1/r of the space."""
+    most = int(keys.max(initial=0))
+    specs = [spec for seed in seeds for spec in specs_of(setting, seed, most)]
+    return np.median(estimates(specs, keys, design, size / setting.r).reshape(len(seeds), setting.r), axis=1)
+
+
 def trial(setting: Setting, seed: int, keys: np.ndarray, design: str, size: float) -> float:
-    """One experiment: the median of r estimates, each with 1/r of the space."""
-    specs = specs_of(setting, seed, int(keys.max(initial=0)))
-    return float(np.median([one_estimate(s, keys, design, size / setting.r) for s in specs]))
+    return float(trial_row(setting, [seed], keys, design, size)[0])
 
 
 def trials(spark: SparkSession, keys: DataFrame, design: str, size: float, count: int, settings: tuple[Setting, ...] = SINGLE, first_seed: int = 1) -> DataFrame:
@@ -82,10 +94,13 @@ def trials(spark: SparkSession, keys: DataFrame, design: str, size: float, count
     def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         own = shared.value
         for frame in frames:
-            rows = [(s.label, s.r, int(seed), len(own), trial(s, int(seed), own, design, size)) for seed in frame["seed"] for s in settings]
-            out = pd.DataFrame(rows, columns=["family", "r", "seed", "n", "estimate"])
-            out["rel_err"] = (out["n"] - out["estimate"]) / out["n"]
-            yield out
+            seeds = frame["seed"].tolist()
+            for begin in range(0, len(seeds), 64):
+                part = seeds[begin : begin + 64]
+                for s in settings:
+                    out = pd.DataFrame({"family": s.label, "r": s.r, "seed": part, "n": len(own), "estimate": trial_row(s, part, own, design, size)})
+                    out["rel_err"] = (out["n"] - out["estimate"]) / out["n"]
+                    yield out
 
     parts = max(1, min(count, 4 * spark.sparkContext.defaultParallelism))
     seeds = spark.range(first_seed, first_seed + count, 1, parts).withColumnRenamed("id", "seed")
@@ -192,33 +207,50 @@ def error_histogram(made: DataFrame, reach: float, bins: int = 40) -> DataFrame:
     return made.groupBy("family", F.expr(f"width_bucket(rel_err, {-reach!r}D, {reach!r}D, {bins})").alias("bin")).agg(F.count("*").alias("n"))
 
 
+def space_and_work(n: float, size: float, settings: tuple[Setting, ...], design: str) -> list[tuple[str, int, float, float, int]]:
+    """(family, r, stored values, hash evaluations, bytes of tables) of one experiment on n keys."""
+    words = {"simpletab": 8, "permtab": 9, "mixedtab": 20}
+    return [(s.label, s.r, float(size * n if design == "threshold" else min(size, n)), float(n * s.r), s.r * 2048 * words.get(s.family, 0)) for s in settings]
+
+
+#: The cost of one evaluation is that of many key look-ups; timed on fewer keys.
+SLOW = (Setting("permtab"), Setting("digest"), Setting("poly"))
+
+
+def timed_frame(keys: DataFrame, design: str, size: float, specs: list[HashSpec], n: int) -> DataFrame:
+    """One experiment as a plan; the same for one function and for several, all in one scan.
+
+    Threshold samples are counted in one aggregate. For bottom-k, rows that lie below four times the
+    k-th value's place under no function are dropped before anything is exchanged.
+    """
+    r = len(specs)
+    h = [hash_column(x, F.col("key")) for x in specs]
+    if design == "threshold":
+        return keys.agg(*[F.count_if(v < F.lit(x.threshold(size / r))).alias(f"c{i}") for i, (v, x) in enumerate(zip(h, specs, strict=True))])
+    k = int(size / r)
+    below = [v < F.lit(x.threshold(min(1.0, 4 * k / max(1, n)))) for v, x in zip(h, specs, strict=True)]
+    some = below[0]
+    for other in below[1:]:
+        some = some | other
+    values = F.filter(F.array(*[F.struct(F.lit(i).alias("i"), F.when(b, v).alias("h")) for i, (v, b) in enumerate(zip(h, below, strict=True))]), lambda x: x.h.isNotNull())
+    near = keys.where(some).select(F.explode(values).alias("x")).select("x.i", "x.h")
+    return near.groupBy("i").agg(F.slice(F.array_sort(F.collect_list("h")), 1, k).alias("hs")).agg(F.max(F.element_at("hs", -1)).alias("last"))
+
+
 def time_per_trial(keys: DataFrame, design: str, size: float, settings: tuple[Setting, ...], runs: int, first_seed: int = 1) -> list[dict]:
-    """Wall-clock seconds of one experiment in Spark, net of the scan: native columns, repetitions in one scan."""
-    out = []
+    """Wall-clock seconds of one experiment in Spark, averaged over the runs, net of the scan: native columns."""
 
     def clock(frame: DataFrame) -> float:
         began = time.perf_counter()
         frame.collect()
         return time.perf_counter() - began
 
-    n = keys.count()
-    floor = min(clock(keys.agg(F.bit_xor("key"))) for _ in range(2))
+    n, most = keys.agg(F.count("*"), F.coalesce(F.max("key"), F.lit(0))).first()
+    floor = min(clock(keys.agg(F.bit_xor("key"))) for _ in range(5))
+    out = []
     for s in settings:
-        taken = []
-        for run in range(runs + 1):
-            options = dict(s.options) | ({"variant": "w64"} if s.family == "mulshift" and not s.options else {})
-            specs = repeat(HashSpec.of(s.family, first_seed + run, **options), s.r)
-            if design == "threshold":
-                frame = keys.agg(*[F.count_if(hash_column(x, F.col("key")) < F.lit(x.threshold(size / s.r))).alias(f"c{i}") for i, x in enumerate(specs)])
-            else:
-                k = int(size / s.r)
-                hashes = F.array(*[hash_column(x, F.col("key")) for x in specs])
-                if s.r == 1:
-                    frame = keys.select(hash_column(specs[0], F.col("key")).alias("h")).orderBy("h").limit(k).agg(F.max("h"))
-                else:  # a cut well above the k-th value keeps the exchange small
-                    cut = F.array(*[F.lit(x.threshold(min(1.0, 4 * k / max(1, n)))) for x in specs])
-                    frame = keys.select(F.posexplode(hashes).alias("i", "h")).where(F.col("h") < F.get(cut, F.col("i"))).groupBy("i").agg(F.slice(F.array_sort(F.collect_list("h")), 1, k).alias("hs")).agg(F.max(F.element_at("hs", -1)))
-            taken.append(clock(frame))
-        best = float(np.mean(taken[1:]))  # the first run compiles
-        out.append({"family": s.label, "design": design, "seconds": best, "net": max(0.0, best - floor), "floor": floor})
+        taken = [clock(timed_frame(keys, design, size, specs_of(s, first_seed + run, most), n)) for run in range(runs + 1)]
+        mean = float(np.mean(taken[1:]))  # the first run compiles
+        net = max(0.0, mean - floor)
+        out.append({"family": s.label, "design": design, "keys": n, "seconds": mean, "net": net, "floor": floor, "ns_per_key": 1e9 * net / max(n, 1), "runs": runs})
     return out

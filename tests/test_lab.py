@@ -78,3 +78,25 @@ def test_experiments_run_the_survey_s_trials_unless_told_otherwise(spark, sf_dir
     workloads.experiment("customers", "threshold", lambda n: 0.5, lab.SINGLE, 7)(spark, sf_dir)
     assert asked == [2000, 3000, 5000, 500, 5000, 5000, 7]
     assert (workloads.TRIALS(100_000), workloads.NAMED_TRIALS["w01_bottom_k_few_trials"](150_000)) == (1000, 500)
+
+
+def test_timed_plans_are_the_same_for_one_function_and_for_five(spark):
+    import re
+
+    keys = spark.range(20_000).withColumnRenamed("id", "key")
+    specs = lab.specs_of(lab.Setting("mulmodprime", 5), 1, 20_000)
+    shape = lambda f: re.findall(r"[A-Z]\w+(?= |\()", f._jdf.queryExecution().sparkPlan().treeString())
+    one, five = (lab.timed_frame(keys, "bottom_k", 500, s, 20_000) for s in (specs[:1], specs))
+    from tallysieve.functions.families import hash_numpy
+
+    want = [sorted(hash_numpy(s, np.arange(20_000)).tolist())[k - 1] for s, k in zip(specs, [100] * 5)]
+    assert five.first().last == max(want) and one.first().last == sorted(hash_numpy(specs[0], np.arange(20_000)).tolist())[499]
+    names = lambda f: [x for x in shape(f) if x in ("Generate", "Filter", "Project", "ObjectHashAggregate", "Exchange", "Sort", "Window")]
+    assert names(one) == names(five)
+    assert lab.specs_of(lab.Setting("mulshift"), 1, 1 << 20)[0].range == 1 << 32
+
+
+def test_error_statistics_show_successes_apart(spark):
+    rows = [("a", e) for e in (0.01, -0.01, 0.5)]
+    made = lab.error_stats(spark.createDataFrame(rows, "family string, rel_err double")).first()
+    assert abs(made.failure_rate - 1 / 3) < 1e-12 and abs(made.sd_of_successes - 0.01) < 1e-12 and made.sd > 0.2 and made.max_abs == 0.5
