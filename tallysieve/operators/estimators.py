@@ -2,14 +2,18 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from tallysieve.functions.families import fraction, hash_column
 from tallysieve.functions.keys import key64
 from tallysieve.functions.seeds import HashSpec
-from tallysieve.operators.samples import bottom_k, hashed, threshold_sample
+from tallysieve.operators.samples import hashed, threshold_sample
 from tallysieve.operators.sketches import halving_sketch
+from tallysieve.plans.prefilter import bottom_k_prefiltered, until_enough
 
 
 def estimate_count(sample: DataFrame, p: float, where: Column | None = None) -> DataFrame:
@@ -42,10 +46,10 @@ def bottom_k_estimate(spec: HashSpec, k: int, form: str, stored: Column, kth: Co
     return F.when(stored < (k + 1 if form == "next" else k), stored.cast("double")).otherwise(made)
 
 
-def distinct_bottom_k(df: DataFrame, key: str, k: int, spec: HashSpec, form: str = "unbiased", below: float | None = None) -> DataFrame:
-    """(stored, is_exact, estimate) from the k (form next: k + 1) least distinct hashes."""
+def distinct_bottom_k(df: DataFrame, key: str, k: int, spec: HashSpec, form: str = "unbiased", distinct: float | None = None) -> DataFrame:
+    """(stored, is_exact, estimate) from the k (form next: k + 1) least distinct hashes; ``distinct`` is a rough count, if there is one."""
     need = k + 1 if form == "next" else k
-    least = bottom_k(df, key, need, spec, below)
+    least = bottom_k_prefiltered(df, key, need, spec, distinct=distinct)
     out = least.agg(F.count("*").alias("stored"), F.max("h").alias("last"))
     return out.select("stored", (F.col("stored") < need).alias("is_exact"), bottom_k_estimate(spec, k, form, F.col("stored"), F.col("last"), F.col("last")).alias("estimate"))
 
@@ -59,12 +63,21 @@ def distinct_halving(df: DataFrame, key: str, k: int, spec: HashSpec, groups: li
     return halving_sketch(df, key, k, spec, groups).withColumn("estimate", F.pow(F.lit(2.0), "b") * F.col("stored"))
 
 
-def subset_bottom_k(df: DataFrame, key: str, k: int, spec: HashSpec, member: Column) -> DataFrame:
-    """Size of a selection from a bottom-k sample that was taken without it: p is the (k+1)-th fraction.
+def _least_flags(df: DataFrame, key: str, k: int, spec: HashSpec, member: Column, distinct: float | None) -> DataFrame:
+    """(h, inside) of the k least distinct hashes; a key with any row that is a member is inside."""
+
+    def make(cut: float | None) -> DataFrame:
+        rows = hashed(df, key, spec)
+        if cut is not None:
+            rows = rows.where(F.col("h") < F.lit(spec.threshold(cut)))
+        return rows.groupBy("h").agg(F.max(member.cast("int")).alias("inside")).orderBy("h").limit(k)
+
+    return until_enough(make, df, key, k, lambda rows: rows.num_rows >= k, distinct=distinct)
 
-    ``member`` tells of a key's rows whether the key is in; a key with any such row is."""
-    flags = hashed(df, key, spec).groupBy("h").agg(F.max(member.cast("int")).alias("inside"))
-    least = flags.orderBy("h").limit(k + 1)
+
+def subset_bottom_k(df: DataFrame, key: str, k: int, spec: HashSpec, member: Column, distinct: float | None = None) -> DataFrame:
+    """Size of a selection from a bottom-k sample that was taken without it: p is the (k+1)-th fraction."""
+    least = _least_flags(df, key, k + 1, spec, member, distinct)
     last = least.agg(F.count("*").alias("n"), F.max("h").alias("last"))
     held = least.crossJoin(F.broadcast(last))  # one row
     kept = held.where((F.col("n") <= k) | (F.col("h") < F.col("last")))
@@ -73,19 +86,18 @@ def subset_bottom_k(df: DataFrame, key: str, k: int, spec: HashSpec, member: Col
     return out.withColumns({"estimate": F.col("members") / F.col("p"), "all_estimate": F.col("stored") / F.col("p"), "ratio": F.try_divide(F.col("members").cast("double"), F.col("stored").cast("double"))})
 
 
-def frequency_bottom_k(df: DataFrame, key: str, k: int, spec: HashSpec, member: Column) -> DataFrame:
+def frequency_bottom_k(df: DataFrame, key: str, k: int, spec: HashSpec, member: Column, distinct: float | None = None) -> DataFrame:
     """Share of the keys that are members, over the k least hashes."""
-    flags = hashed(df, key, spec).groupBy("h").agg(F.max(member.cast("int")).alias("inside"))
-    out = flags.orderBy("h").limit(k).agg(F.count("*").alias("stored"), F.coalesce(F.sum("inside"), F.lit(0)).alias("members"))
+    out = _least_flags(df, key, k, spec, member, distinct).agg(F.count("*").alias("stored"), F.coalesce(F.sum("inside"), F.lit(0)).alias("members"))
     return out.withColumn("estimate", F.try_divide(F.col("members").cast("double"), F.col("stored").cast("double")))
 
 
 def frequency_halving(df: DataFrame, key: str, k: int, spec: HashSpec, member: Column) -> DataFrame:
-    """The same over the values of a halving sketch."""
+    """The same over the values of a halving sketch; its level is found first, so that only keys below it are exchanged."""
     top = halving_sketch(df, key, k, spec).select("b")
-    flags = hashed(df, key, spec).groupBy("h").agg(F.max(member.cast("int")).alias("inside"))
-    bound = F.lit(float(spec.range)) / F.pow(F.lit(2.0), "b")
-    out = flags.crossJoin(F.broadcast(top)).where(F.col("h") < bound).agg(F.first("b").alias("b"), F.count("*").alias("stored"), F.coalesce(F.sum("inside"), F.lit(0)).alias("members"))
+    rows = hashed(df, key, spec).crossJoin(F.broadcast(top))  # one row
+    below = rows.where(F.col("h") < F.lit(float(spec.range)) / F.pow(F.lit(2.0), "b"))
+    out = below.groupBy("h").agg(F.max(member.cast("int")).alias("inside"), F.first("b").alias("b")).agg(F.first("b").alias("b"), F.count("*").alias("stored"), F.coalesce(F.sum("inside"), F.lit(0)).alias("members"))
     return out.withColumn("estimate", F.try_divide(F.col("members").cast("double"), F.col("stored").cast("double")))
 
 
@@ -112,27 +124,44 @@ def jaccard_bottom_k(a: Column, b: Column, k: int) -> Column:
 def similar_pairs(sketches: DataFrame, name: str, k: int, least: float, hs: str = "hs") -> DataFrame:
     """(a, b, jaccard) of the pairs of sets whose sketches reach ``least``.
 
-    A pair that does must share a value among the first k - ceil(least k) + 1 of each list, so
-    only these are joined; what two sets share beyond is found from the lists themselves.
+    Such a pair shares ceil(least k) values, so in any order of the values one of the first
+    k - ceil(least k) + 1 of each list; only these are joined, those that few sets hold first. What two
+    sets share beyond is found from the lists themselves.
     """
     first = max(1, k - -(-int(round(least * k * 1_000_000)) // 1_000_000) + 1)
-    post = sketches.select(F.col(name).alias("id"), F.explode(F.slice(hs, 1, first)).alias("h"))
-    pairs = post.alias("x").join(post.alias("y"), F.expr("x.h = y.h AND x.id < y.id")).select(F.col("x.id").alias("a"), F.col("y.id").alias("b")).distinct()
+    post = sketches.select(F.col(name).alias("id"), F.explode(hs).alias("h"))
+    held = post.join(post.groupBy("h").agg(F.count("*").alias("m")).where("m > 1"), "h")
+    # values of one set alone come first in its order, and no pair shares them
+    alone = sketches.select(F.col(name).alias("id"), F.size(hs).alias("n")).join(held.groupBy("id").agg(F.count("*").alias("shared")), "id").select("id", (first - (F.col("n") - F.col("shared"))).alias("most"))
+    by = Window.partitionBy("id").orderBy("m", "h")
+    rare = held.withColumn("rank", F.row_number().over(by)).join(alone, "id").where(F.col("rank") <= F.col("most")).select("id", "h")
+    pairs = rare.alias("x").join(rare.alias("y"), F.expr("x.h = y.h AND x.id < y.id")).select(F.col("x.id").alias("a"), F.col("y.id").alias("b")).distinct()
     left = sketches.select(F.col(name).alias("a"), F.col(hs).alias("ha"))
     right = sketches.select(F.col(name).alias("b"), F.col(hs).alias("hb"))
     return pairs.join(left, "a").join(right, "b").select("a", "b", jaccard_bottom_k(F.col("ha"), F.col("hb"), k).alias("jaccard")).where(F.col("jaccard") >= least)
 
 
-def median_distinct(df: DataFrame, key: str, k: int, specs: list[HashSpec], form: str = "unbiased") -> DataFrame:
-    """Median of r independent estimates of k values each, in one scan: every key gives r (i, h) rows."""
-    from pyspark.sql.window import Window
+def median_distinct(df: DataFrame, key: str, k: int, specs: list[HashSpec], form: str = "unbiased", distinct: float | None = None) -> DataFrame:
+    """Median of r independent estimates of k values each, in one scan.
 
-    x = key64(df, key)
-    values = F.array(*[hash_column(s, F.col("x")) for s in specs])
+    A row that lies below the cut of no function is dropped before anything is exchanged, the
+    others give a row for each function below whose cut they lie.
+    """
     need = k + 1 if form == "next" else k
-    rows = df.select(x.alias("x")).where("x IS NOT NULL").distinct().select(F.posexplode(values).alias("i", "h")).distinct()
-    ranked = rows.withColumn("rank", F.row_number().over(Window.partitionBy("i").orderBy("h"))).where(F.col("rank") <= need)
-    each = ranked.groupBy("i").agg(F.count("*").alias("stored"), F.max("h").alias("last"))
+    rows = df.select(key64(df, key).alias("x")).where("x IS NOT NULL")
+    hashes = [hash_column(s, F.col("x")) for s in specs]
+
+    def make(cut: float | None) -> DataFrame:
+        if cut is None:
+            values = rows.distinct().select(F.posexplode(F.array(*hashes)).alias("i", "h"))
+        else:
+            below = [h < F.lit(s.threshold(cut)) for h, s in zip(hashes, specs, strict=True)]
+            near = F.filter(F.array(*[F.struct(F.lit(i).alias("i"), F.when(b, h).alias("h")) for i, (h, b) in enumerate(zip(hashes, below, strict=True))]), lambda v: v.h.isNotNull())
+            values = rows.where(reduce(Column.__or__, below)).select(F.explode(near).alias("v")).select("v.i", "v.h")
+        ranked = values.distinct().withColumn("rank", F.row_number().over(Window.partitionBy("i").orderBy("h"))).where(F.col("rank") <= need)
+        return ranked.groupBy("i").agg(F.count("*").alias("stored"), F.max("h").alias("last"))
+
+    each = until_enough(make, df, key, k, lambda found: found.num_rows == len(specs) and min(found["stored"].to_pylist()) >= need, distinct=distinct)
     est = each.withColumn("estimate", bottom_k_estimate(specs[0], k, form, F.col("stored"), F.col("last"), F.col("last")))
     return est.agg(F.count("*").alias("r"), F.sum("stored").alias("stored"), F.median("estimate").alias("estimate"))
 

@@ -1,11 +1,13 @@
 """Mergeable sketches: bottom-k value lists and the halving sketch.
 
 A sketch is a row that owners of sets exchange instead of the sets:
-struct(family, seed, k, n_stored, is_exact, hs), the halving sketch with its level b.
+struct(family, seed, options, k, n_stored, is_exact, hs), the halving sketch with its level b.
+Where two such structures meet, their functions are compared.
 """
 
 from __future__ import annotations
 
+import json
 from collections.abc import Iterator
 
 import numpy as np
@@ -18,13 +20,71 @@ from tallysieve.functions.seeds import HashSpec
 from tallysieve.operators.samples import bottom_k_by, hashed, level
 
 
+FIELDS = "struct<family string, seed bigint, options string, k int, n_stored int, is_exact boolean, hs array<bigint>>"
+
+
 def as_sketch(hs: Column, k: int, spec: HashSpec) -> Column:
-    """A sorted list of at most k values as the fixed sketch structure."""
-    return F.struct(F.lit(spec.family).alias("family"), F.lit(spec.seed).cast("bigint").alias("seed"), F.lit(k).alias("k"), F.size(hs).alias("n_stored"), (F.size(hs) < k).alias("is_exact"), hs.alias("hs"))
+    """A sorted list of at most k values as the structure that owners exchange: it names its function."""
+    options = json.dumps(dict(spec.options), sort_keys=True)
+    return F.struct(
+        F.lit(spec.family).alias("family"), F.lit(spec.seed).cast("bigint").alias("seed"), F.lit(options).alias("options"), F.lit(k).alias("k"),
+        F.size(hs).alias("n_stored"), (F.size(hs) < k).alias("is_exact"), hs.alias("hs"),
+    )
+
+
+def _function_of(sketch: Column) -> Column:
+    return F.struct(sketch.family, sketch.seed, sketch.options, sketch.k)
+
+
+_REFUSED = "sketches of different hash functions cannot be combined"
+
+
+def checked(a: Column, b: Column, value: Column) -> Column:
+    """The value, or an error where the two sketches are not of one function and size."""
+    return F.when(_function_of(a).eqNullSafe(_function_of(b)), value).otherwise(value_error(value))
+
+
+def value_error(like: Column) -> Column:
+    """An error of the type of a column: its other branch is never taken."""
+    return F.when(F.raise_error(F.lit(_REFUSED)).isNull(), like)
+
+
+def merge_pair(a: Column, b: Column) -> Column:
+    """Of two sketches; associative, commutative and idempotent. Sketches of different functions are refused."""
+    hs = F.slice(F.array_sort(F.array_distinct(F.concat(a.hs, b.hs))), 1, a.k)
+    made = F.transform(F.array(hs), lambda x: F.struct(a.family.alias("family"), a.seed.alias("seed"), a.options.alias("options"), a.k.alias("k"), F.size(x).alias("n_stored"), (F.size(x) < a.k).alias("is_exact"), x.alias("hs")))[0]
+    return checked(a, b, made)
+
+
+def jaccard_pair(a: Column, b: Column) -> Column:
+    """Jaccard similarity from two sketches of one function."""
+    union = F.slice(F.array_sort(F.array_union(a.hs, b.hs)), 1, a.k)
+    common = F.size(F.array_intersect(union, F.array_intersect(a.hs, b.hs)))
+    return checked(a, b, F.try_divide(common.cast("double"), F.size(union).cast("double")))
+
+
+def sketch_table(df: DataFrame, groups: list[str], key: str, k: int, spec: HashSpec) -> DataFrame:
+    """(groups, sketch): for each group the structure of its k least values."""
+    return sketch_by(df, groups, key, k, spec).select(*groups, as_sketch(F.col("hs"), k, spec).alias("sketch"))
+
+
+def merge_sketch_table(sketches: DataFrame, groups: list[str], sketch: str = "sketch") -> DataFrame:
+    """Merge the sketches of each group; those of different functions are refused. Values are ranked before
+    they are gathered, so that a group of very many sketches gathers k values, not all of theirs."""
+    own = F.col(sketch)
+    function = _function_of(own)
+    kinds = sketches.groupBy(*groups).agg(F.min(function).alias("f"), F.max(function).alias("__g"))
+    kinds = kinds.select(*groups, F.when(F.col("f") == F.col("__g"), F.col("f")).otherwise(value_error(F.col("f"))).alias("__f"))
+    values = sketches.select(*groups, own.k.alias("__k"), F.explode(own.hs).alias("h")).distinct()
+    by = Window.partitionBy(*groups).orderBy("h")
+    least = values.withColumn("rank", F.row_number().over(by)).where(F.col("rank") <= F.col("__k")).groupBy(*groups).agg(F.array_sort(F.collect_list("h")).alias("hs"))
+    hs = F.coalesce("hs", F.array().cast("array<bigint>"))
+    made = F.struct("__f.family", "__f.seed", "__f.options", "__f.k", F.size(hs).alias("n_stored"), (F.size(hs) < F.col("__f.k")).alias("is_exact"), hs.alias("hs"))
+    return kinds.join(least, groups, "left").select(*groups, made.alias(sketch))
 
 
 def merge_bottom_k(a: Column, b: Column, k: int) -> Column:
-    """Of two value lists; associative, commutative and idempotent."""
+    """Of two bare value lists, whose functions the caller has compared (``seeds.require_same``)."""
     return F.slice(F.array_sort(F.array_distinct(F.concat(a, b))), 1, k)
 
 
@@ -96,19 +156,17 @@ def halving_levels(df: DataFrame, key: str, spec: HashSpec, groups: list[str] |
 def halving_sketch(df: DataFrame, key: str, k: int, spec: HashSpec, groups: list[str] | None = None) -> DataFrame:
     """(groups, b, stored): the least b with at most k distinct keys below range / 2^b.
 
-    From counts by level: keys at level l are below range / 2^b exactly if l >= b.
+    From counts by level, at most 62 for a group, which are gathered in one row: keys at level l
+    are below range / 2^b exactly if l >= b.
     """
     groups = groups or []
+    gathered = F.collect_list(F.struct("level", "n")).alias("levels")
     levels = halving_levels(df, key, spec, groups)
-    last = spec.range.bit_length() + 1
-    ladder = levels.select(*groups).distinct() if groups else df.sparkSession.range(1).select()
-    steps = ladder.select(*groups, F.explode(F.sequence(F.lit(0), F.lit(last))).alias("level"))
-    counts = steps.join(levels, [*groups, "level"], "left") if groups else steps.join(F.broadcast(levels), "level", "left")
-    by = Window.partitionBy(*groups or [F.lit(0)]).orderBy(F.desc("level")).rowsBetween(Window.unboundedPreceding, 0)
-    totals = counts.withColumn("stored", F.sum(F.coalesce("n", F.lit(0))).over(by))
-    chosen = totals.where(F.col("stored") <= k)
-    best = F.min(F.struct(F.col("level").alias("b"), F.col("stored"))).alias("best")
-    return (chosen.groupBy(*groups).agg(best) if groups else chosen.agg(best)).select(*groups, "best.b", F.col("best.stored").cast("bigint").alias("stored"))
+    levels = levels.groupBy(*groups).agg(gathered) if groups else levels.agg(gathered)
+    above = lambda b: F.aggregate(F.filter("levels", lambda x: x.level >= b), F.lit(0).cast("bigint"), lambda s, x: s + x.n)
+    steps = F.transform(F.sequence(F.lit(0), F.lit(spec.range.bit_length() + 1)), lambda b: F.struct(b.alias("b"), above(b).alias("stored")))
+    best = levels.select(*groups, F.element_at(F.filter(steps, lambda s: s.stored <= k), 1).alias("best"))
+    return best.select(*groups, "best.b", "best.stored")
 
 
 def halving_fold(df: DataFrame, key: str, k: int, spec: HashSpec) -> DataFrame:

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -14,20 +17,30 @@ def pilot_cardinality(df: DataFrame, key: str) -> float:
     return float(df.agg(F.approx_count_distinct(key, 0.05).alias("n")).first().n)
 
 
-def bottom_k_prefiltered(df: DataFrame, key: str, k: int, spec: HashSpec, slack: float = 1.5, distinct: float | None = None) -> DataFrame:
-    """The bottom-k sample with a filter h < slack * k / d before the exchange.
+#: Samples of more values than this are not looked at by the driver, so nothing is cut before they are exchanged.
+MOST_LOOKED_AT = 1 << 17
+
 
-    About slack * k of d keys are shuffled instead of all. Whether k of them came through is
-    checked; if not, the cut is doubled, so the result is always that of ``bottom_k``.
-    """
+def until_enough(make: Callable[[float | None], DataFrame], df: DataFrame, key: str, k: int, enough: Callable[[pa.Table], bool], slack: float = 1.5, distinct: float | None = None) -> DataFrame:
+    """The rows that ``make`` gives for a cut of the hash's fraction: about slack * k / d of them come through
+    instead of all. ``make`` keeps a bounded number of rows (about k); the driver looks whether they are
+    enough and doubles the cut until they are, so the result is that of ``make(None)``."""
+    if k > MOST_LOOKED_AT:
+        return make(None)
     d = distinct if distinct is not None else pilot_cardinality(df, key)
     cut = slack * (k + 3 * k**0.5) / max(d, 1.0)
     while cut < 1:
-        sample = bottom_k(df, key, k, spec, below=cut)
-        if sample.count() >= k:
-            return sample
+        made = make(cut)
+        rows = made.toArrow()
+        if enough(rows):
+            return df.sparkSession.createDataFrame(rows, made.schema)
         cut *= 2
-    return bottom_k(df, key, k, spec)
+    return make(None)
+
+
+def bottom_k_prefiltered(df: DataFrame, key: str, k: int, spec: HashSpec, slack: float = 1.5, distinct: float | None = None) -> DataFrame:
+    """The bottom-k sample with a filter before the exchange; always that of ``bottom_k``."""
+    return until_enough(lambda cut: bottom_k(df, key, k, spec, below=cut), df, key, k, lambda rows: rows.num_rows >= k, slack, distinct)
 
 
 def bottom_k_ranged(df: DataFrame, key: str, k: int, spec: HashSpec, bins: int = 1 << 12) -> DataFrame:
