@@ -43,6 +43,12 @@ def hash_sql(spec: HashSpec, x: str) -> str:
     if spec.family == "mulshift" and spec.option("variant", "w32") == "w32":
         a, b = coefficients(spec, 2, 1 << 64)
         return f"((({a}::HUGEINT * {x} + {b}) % 18446744073709551616::HUGEINT) // 4294967296)::BIGINT"
+    if spec.family == "mulshift":
+        # the 128-bit product by halves of a and b, for keys below 2^62
+        a, b = coefficients(spec, 2, 1 << 128)
+        low = f"(({a & (1 << 64) - 1}::HUGEINT * {x} + {b & (1 << 64) - 1}::HUGEINT) // {1 << 64}::HUGEINT)"
+        high = f"(({a >> 64}::HUGEINT * {x}) % {1 << 64}::HUGEINT)"
+        return f"((({low} + {high} + {b >> 64}::HUGEINT) % {1 << 64}::HUGEINT) // 8)::BIGINT"
     if spec.family == "digest" and spec.option("algo", "md5") == "md5":
         return f"('0x' || substr(md5('{spec.seed}|' || {x}), 1, 15))::BIGINT"
     if spec.family == "digest":

@@ -31,14 +31,26 @@ def rate_stream(spark: SparkSession, rows_a_second: int) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession, purpose: str) -> str:
-    """A new folder in the one the cluster names for checkpoints; a temporary one only where none is named."""
+    """A new folder in the one the cluster names for checkpoints. Where none is named, a temporary
+    one if all runs in this process; on a cluster that is an error."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
         held = spark.sparkContext._jsc.sc().getCheckpointDir()
-        root = held.get() if held.isDefined() else tempfile.mkdtemp(prefix="tallysieve-")
+        if held.isDefined():
+            root = held.get()
+        elif spark.sparkContext.master.split("[")[0] == "local":
+            root = tempfile.mkdtemp(prefix="tallysieve-")
+        else:
+            raise RuntimeError("name a folder that the driver and all executors share in spark.checkpoint.dir")
     return f"{root.rstrip('/')}/{purpose}-{uuid.uuid4().hex}"
 
 
+def forget(spark: SparkSession, path: str) -> None:
+    """Delete a folder that is no longer of use."""
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsc.hadoopConfiguration()).delete(at, True)
+
+
 #: Key sets by name: a frame with one column, key.
 def key_set(spark: SparkSession, sf_dir: str, name: str, times: int = 1) -> DataFrame:
     """consecutive orders, events, customers, parts; repeats; pairs; floats; words; random (digests of orders); enlarged."""

@@ -12,7 +12,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from tallysieve.functions.seeds import HashSpec
 from tallysieve.operators.samples import hashed, threshold_sample
-from tallysieve.operators.sketches import merge_sketches, sketch_by
+from tallysieve.operators.sketches import merge_sketch_table, sketch_table
 
 
 def run_available(stream: DataFrame, checkpoint: str, each_batch) -> None:
@@ -30,11 +30,12 @@ class SketchTable:
         sketches.write.mode("overwrite").parquet(f"{self.folder}/batch={batch}")
 
     def merged(self) -> DataFrame:
-        return merge_sketches(self.spark.read.parquet(self.folder), self.groups, self.k)
+        """(groups, hs); sketches of different functions in the folder are refused."""
+        return merge_sketch_table(self.spark.read.parquet(self.folder), self.groups).select(*self.groups, "sketch.hs")
 
 
 def bottom_k_by_batches(stream: DataFrame, groups: list[str], key: str, k: int, spec: HashSpec, table: SketchTable, checkpoint: str) -> None:
-    run_available(stream, checkpoint, lambda batch, number: table.put(sketch_by(batch, groups, key, k, spec), number))
+    run_available(stream, checkpoint, lambda batch, number: table.put(sketch_table(batch, groups, key, k, spec), number))
 
 
 def bottom_k_with_state(stream: DataFrame, group: str, key: str, k: int, spec: HashSpec) -> DataFrame:
@@ -51,19 +52,24 @@ def bottom_k_with_state(stream: DataFrame, group: str, key: str, k: int, spec: H
     return rows.groupBy(group).applyInPandasWithState(fold, f"{group} string, hs array<bigint>", "hs array<bigint>", "update", GroupStateTimeout.NoTimeout)
 
 
+def timed(stream: DataFrame, time: str, late: str) -> DataFrame:
+    """The stream with a watermark; a time without a zone is one of the session's zone."""
+    return stream.withColumn(time, F.col(time).cast("timestamp")).withWatermark(time, late)
+
+
 def windowed_distinct(stream: DataFrame, time: str, key: str, p: float, spec: HashSpec, width: str, late: str, slide: str | None = None) -> DataFrame:
-    """Distinct keys of each window, estimated from the threshold sample; rows later than the watermark are dropped."""
-    sample = threshold_sample(stream.withWatermark(time, late), key, p, spec)
+    """Distinct keys of each window, estimated from the threshold sample, whose keys are counted exactly; rows later than the watermark are dropped."""
+    sample = threshold_sample(timed(stream, time, late), key, p, spec)
     span = F.window(time, width, slide) if slide else F.window(time, width)
-    return sample.groupBy(span.alias("window")).agg(F.approx_count_distinct("h", 0.01).alias("stored")).withColumn("estimate", F.col("stored") / F.lit(p))
+    return sample.groupBy(span.alias("window")).agg(F.size(F.collect_set("h")).cast("bigint").alias("stored")).withColumn("estimate", F.col("stored") / F.lit(p))
 
 
 def sampled_sessions(stream: DataFrame, time: str, key: str, p: float, spec: HashSpec, gap: str, late: str) -> DataFrame:
     """Sessions of the sampled keys only."""
-    sample = threshold_sample(stream.withWatermark(time, late), key, p, spec)
+    sample = threshold_sample(timed(stream, time, late), key, p, spec)
     return sample.groupBy(F.session_window(time, gap).alias("session"), key).agg(F.count("*").alias("rows"))
 
 
 def first_seen(stream: DataFrame, time: str, key: str, p: float, spec: HashSpec, late: str) -> DataFrame:
     """One row for each sampled key within the watermark."""
-    return threshold_sample(stream.withWatermark(time, late), key, p, spec).dropDuplicatesWithinWatermark(["h"])
+    return threshold_sample(timed(stream, time, late), key, p, spec).dropDuplicatesWithinWatermark(["h"])
