@@ -3,22 +3,25 @@ and, where SQL can say the same, the DuckDB text that checks it with the same fu
 
 from __future__ import annotations
 
+import math
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from tallysieve import lab
 from tallysieve.functions.duck import hash_sql, text_key_sql
 from tallysieve.functions.families import hash_column, ideal_assign
-from tallysieve.functions.keys import text_key
+from tallysieve.functions.keys import key64, text_key
 from tallysieve.functions.seeds import HashSpec, repeat, table_bytes
 from tallysieve.operators import bounds as bd
 from tallysieve.operators import estimators as es
 from tallysieve.operators import samples as sm
 from tallysieve.operators import sketches as sk
 from tallysieve.plans import prefilter
-from tallysieve.sources.tables import file_stream, key_set, shared_folder, table
+from tallysieve.sources.tables import file_stream, forget, key_list, key_set, shared_folder, table
 from tallysieve.streaming import sketch_streams as st
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -74,7 +77,9 @@ def _family_query(spec: HashSpec) -> Query:
 
 for _name, _spec in FAMILIES.items():
     query(f"hash_{_name}", f"SELECT o_orderkey AS key, {hash_sql(_spec, 'o_orderkey')} AS h FROM orders")(_family_query(_spec))
-for _name, _spec in {"fastmix": HashSpec.of("fastmix", 7), "fastmix_32": HashSpec.of("fastmix", 7, bits=32), "mulshift_w64": HashSpec.of("mulshift", 7, variant="w64"), "poly_100": HashSpec.of("poly", 7)}.items():
+for _name, _spec in {"mulshift_w64": HashSpec.of("mulshift", 7, variant="w64"), "poly_100": HashSpec.of("poly", 7)}.items():
+    query(f"hash_{_name}", f"SELECT o_orderkey AS key, {hash_sql(_spec, 'o_orderkey')} AS h FROM orders")(_family_query(_spec))
+for _name, _spec in {"fastmix": HashSpec.of("fastmix", 7), "fastmix_32": HashSpec.of("fastmix", 7, bits=32)}.items():
     query(f"hash_{_name}")(_family_query(_spec))
 
 
@@ -93,6 +98,27 @@ def text_keys(spark: SparkSession, sf_dir: str) -> DataFrame:
     return table(spark, sf_dir, "part").select("p_type", text_key(F.col("p_type")).alias("key")).distinct()
 
 
+@query("key64_types", f"""SELECT o_orderkey, epoch_us(o_orderdate) AS by_time, {text_key_sql('o_orderdate::DATE::VARCHAR')} AS by_day, {text_key_sql('o_totalprice::DECIMAL(18,2)::VARCHAR')} AS by_price,
+    {text_key_sql('o_orderstatus')} AS by_text, {text_key_sql("(o_custkey::VARCHAR || chr(31) || o_orderstatus)")} AS by_pair, o_custkey::BIGINT AS by_number FROM orders""")
+def key64_types(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Keys of times, dates, decimals, texts, integers and pairs."""
+    rows = table(spark, sf_dir, "orders").withColumns({"day": F.col("o_orderdate").cast("date"), "price": F.col("o_totalprice").cast("decimal(18,2)")})
+    made = {"by_time": ["o_orderdate"], "by_day": ["day"], "by_price": ["price"], "by_text": ["o_orderstatus"], "by_pair": ["o_custkey", "o_orderstatus"], "by_number": ["o_custkey"]}
+    return rows.select("o_orderkey", *[key64(rows, *names).alias(name) for name, names in made.items()])
+
+
+@query("key_lists", "SELECT kind, count(*) AS n, sum(o_orderkey)::BIGINT AS total FROM orders, (VALUES ('csv'), ('json')) AS k(kind) GROUP BY kind")
+def key_lists(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Keys written as CSV and as JSON, and read back."""
+    keys = table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("key"))
+    out = []
+    for kind in ("csv", "json"):
+        path = shared_folder(spark, f"keys-{kind}")
+        getattr(keys.write, kind)(path)
+        out.append(key_list(spark, path, kind).agg(F.count("*").alias("n"), F.sum("key").alias("total")).select(F.lit(kind).alias("kind"), "n", "total"))
+    return out[0].unionByName(out[1])
+
+
 # --- samples and estimators -------------------------------------------------------------
 
 P = 0.1
@@ -145,6 +171,59 @@ def visitors_by_type(spark: SparkSession, sf_dir: str) -> DataFrame:
     return es.distinct_threshold(table(spark, sf_dir, "events"), "user_id", 0.5, PERM, ["event_type"]).withColumn("estimate", F.round("estimate", 6))
 
 
+@query("visitors_by_day", f"SELECT strftime(ts, '%Y-%m-%d') AS day, count(DISTINCT h) FILTER (WHERE h < {PERM.threshold(0.5)}) AS stored, count(DISTINCT h) FILTER (WHERE h < {PERM.threshold(0.5)}) / 0.5 AS estimate, count(DISTINCT user_id) AS true_count FROM {hashed_sql('events', 'user_id')} GROUP BY 1")
+def visitors_by_day(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = sm.hashed(table(spark, sf_dir, "events"), "user_id", PERM)
+    stored = F.count_distinct(F.when(F.col("h") < F.lit(PERM.threshold(0.5)), F.col("h"))).alias("stored")
+    out = rows.groupBy(F.date_format("ts", "yyyy-MM-dd").alias("day")).agg(stored, F.count_distinct("user_id").alias("true_count"))
+    return out.select("day", "stored", (F.col("stored") / 0.5).alias("estimate"), "true_count")
+
+
+@query("visitors_sliding", f"""SELECT strftime(start, '%Y-%m-%d') AS start, count(DISTINCT h) AS stored, count(DISTINCT h) / 0.5 AS estimate
+    FROM (SELECT h, unnest([date_trunc('day', ts), date_trunc('day', ts) - INTERVAL 1 DAY]) AS start FROM {hashed_sql('events', 'user_id')} WHERE h < {PERM.threshold(0.5)}) GROUP BY 1""")
+def visitors_sliding(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Unique visitors of two days, for each first day."""
+    sample = sm.threshold_sample(table(spark, sf_dir, "events"), "user_id", 0.5, PERM)
+    out = sample.groupBy(F.window("ts", "2 days", "1 day").alias("w")).agg(F.count_distinct("h").alias("stored"))
+    return out.select(F.date_format("w.start", "yyyy-MM-dd").alias("start"), "stored", (F.col("stored") / 0.5).alias("estimate"))
+
+
+WORDS = r"""w AS (SELECT coalesce(lang, '') AS lang, unnest(list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[\x09-\x0D\x20]+'), lambda x: x <> '')) AS w FROM documents)"""
+
+
+@query("words_by_language", f"""WITH {WORDS}, k AS (SELECT DISTINCT lang, {text_key_sql('w')} AS key FROM w), d AS (SELECT * FROM {hashed_sql('k', 'key')}), r AS (SELECT *, row_number() OVER (PARTITION BY lang ORDER BY h) AS rn FROM d),
+    b AS (SELECT lang, CASE WHEN count(*) < 256 THEN count(*)::DOUBLE ELSE 255::DOUBLE / ((max(h) + 1)::DOUBLE / {PERM.range}::DOUBLE) END AS e FROM r WHERE rn <= 256 GROUP BY 1)
+    SELECT lang, count(*) AS true_count, count(*) FILTER (WHERE h < {PERM.threshold(0.05)}) AS stored, round(count(*) FILTER (WHERE h < {PERM.threshold(0.05)}) / 0.05, 4) AS by_threshold, round(first(e), 4) AS by_bottom_k FROM d JOIN b USING (lang) GROUP BY lang""")
+def words_by_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Distinct words of each language: exact, by a threshold and by bottom-k sketches."""
+    words = table(spark, sf_dir, "documents").select(F.coalesce("lang", F.lit("")).alias("lang"), F.explode(F.split(F.lower(F.coalesce("text", F.lit(""))), r"[\x09-\x0D\x20]+")).alias("w")).where("w != ''")
+    keys = words.select("lang", text_key(F.col("w")).alias("key")).distinct()
+    counted = sm.hashed(keys, "key", PERM).groupBy("lang").agg(F.count("*").alias("true_count"), F.count_if(F.col("h") < F.lit(PERM.threshold(0.05))).alias("stored"))
+    made = sk.sketch_by(keys, ["lang"], "key", 256, PERM).select("lang", F.round(es.distinct_from_sketch(F.col("hs"), 256, PERM), 4).alias("by_bottom_k"))
+    return counted.join(made, "lang").select("lang", "true_count", "stored", F.round(F.col("stored") / 0.05, 4).alias("by_threshold"), "by_bottom_k")
+
+
+@query("selection_rollup", f"SELECT l_returnflag, l_linestatus, count(*) AS stored, round(count(*) / {P}, 6) AS estimate FROM {hashed_sql('lineitem', 'l_orderkey')} WHERE h < {T} GROUP BY ROLLUP (l_returnflag, l_linestatus)")
+def selection_rollup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    sample = sm.threshold_sample(table(spark, sf_dir, "lineitem"), "l_orderkey", P, PERM)
+    return sample.rollup("l_returnflag", "l_linestatus").agg(F.count("*").alias("stored")).withColumn("estimate", F.round(F.col("stored") / P, 6))
+
+
+@query("selection_cube", f"SELECT l_returnflag, l_linestatus, count(DISTINCT h) AS stored, round(count(DISTINCT h) / {P}, 6) AS estimate FROM {hashed_sql('lineitem', 'l_orderkey')} WHERE h < {T} GROUP BY CUBE (l_returnflag, l_linestatus)")
+def selection_cube(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Distinct orders of every selection by flag and status."""
+    sample = sm.threshold_sample(table(spark, sf_dir, "lineitem"), "l_orderkey", P, PERM)
+    return sample.cube("l_returnflag", "l_linestatus").agg(F.count_distinct("h").alias("stored")).withColumn("estimate", F.round(F.col("stored") / P, 6))
+
+
+@query("clustered_levels", f"SELECT l_orderkey, l_linenumber, h FROM {LINES} WHERE h < {PERM.range >> 3}")
+def clustered_levels(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Lines written in folders by their sampling level; the sample of one in eight reads the folders from level 3."""
+    path = shared_folder(spark, "levels")
+    prefilter.clustered_by_level(table(spark, sf_dir, "lineitem").select("l_orderkey", "l_linenumber"), "l_orderkey", PERM).write.partitionBy("level").parquet(path)
+    return spark.read.parquet(path).where("level >= 3").select("l_orderkey", "l_linenumber", "h")
+
+
 K = 512
 
 
@@ -214,6 +293,20 @@ def sketches_merged(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sk.merge_sketches(_event_sketches(spark, sf_dir).withColumn("all", F.lit(1)), ["all"], 64).select(as_text("hs"))
 
 
+@query("sketch_structs", f"SELECT event_type, 'permtab' AS family, {PERM.seed}::BIGINT AS seed, '{{}}' AS options, 64 AS k, len(hs)::INT AS n_stored, len(hs) < 64 AS is_exact, array_to_string(hs, ',') AS hs FROM (SELECT event_type, list(h ORDER BY h) AS hs FROM (SELECT *, row_number() OVER (PARTITION BY event_type ORDER BY h) AS rn FROM (SELECT DISTINCT event_type, h FROM {hashed_sql('events', 'user_id')})) WHERE rn <= 64 GROUP BY 1)")
+def sketch_structs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The structures that owners exchange: each names its function."""
+    made = sk.sketch_table(table(spark, sf_dir, "events"), ["event_type"], "user_id", 64, PERM)
+    return made.select("event_type", "sketch.*").withColumn("hs", as_text("hs"))
+
+
+@query("sketches_of_days_merged", ORACLES["sketches_merged"])
+def sketches_of_days_merged(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The sketch of all visitors from the structures of the days, whose functions are compared."""
+    days = sk.sketch_table(table(spark, sf_dir, "events").withColumn("day", F.to_date("ts")), ["day"], "user_id", 64, PERM)
+    return sk.merge_sketch_table(days.withColumn("all", F.lit(1)), ["all"]).select("sketch.hs").select(as_text("hs"))
+
+
 HALVING = f"""WITH d AS (SELECT DISTINCT h FROM {LINES}), l AS (SELECT CASE WHEN h = 0 THEN 61 ELSE 61 - length(bin(h)) END AS level FROM d),
     s AS (SELECT b, (SELECT count(*) FROM l WHERE level >= b) AS stored FROM (SELECT unnest(range(0, 63)) AS b))"""
 
@@ -291,6 +384,17 @@ def intersection_threshold(spark: SparkSession, sf_dir: str) -> DataFrame:
     return es.setop_threshold(f, o, "o_custkey", PS, PERM).select("stored", "intersection").crossJoin(truth)  # one row each
 
 
+RETURNED = f"(SELECT DISTINCT l_returnflag, h FROM {hashed_sql('lineitem', 'l_partkey')} WHERE h < {PERM.threshold(PS)})"
+
+
+@query("intersection_parts", f"""SELECT count_if(in_a AND in_b)::BIGINT AS stored, count_if(in_a AND in_b) / {PS} AS intersection, count_if(in_a AND in_b) / count(*) AS jaccard, count_if(in_a AND in_b) / count_if(in_a) AS contained_a
+    FROM (SELECT a.h IS NOT NULL AS in_a, b.h IS NOT NULL AS in_b FROM (SELECT h FROM {RETURNED} WHERE l_returnflag = 'R') a FULL JOIN (SELECT h FROM {RETURNED} WHERE l_returnflag = 'A') b ON a.h = b.h)""")
+def intersection_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Parts of lines with flag R and with flag A."""
+    parts = lambda flag: table(spark, sf_dir, "lineitem").where(F.col("l_returnflag") == flag).select("l_partkey")
+    return es.setop_threshold(parts("R"), parts("A"), "l_partkey", PS, PERM).select("stored", "intersection", "jaccard", "contained_a")
+
+
 JK = 256
 SEGMENT_PARTS = "(SELECT DISTINCT c_mktsegment, l_partkey FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey)"
 
@@ -330,24 +434,34 @@ SHINGLES = """SELECT {key}, unnest(list_distinct(list_transform(range(1, len(w)
     (SELECT {key}, list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[\\x09-\\x0D\\x20]+'), lambda x: x <> '') AS w FROM {rows})"""
 
 
-@query("jaccard_documents", f"""WITH sh AS ({SHINGLES.format(key='doc_id', rows='documents')}), k AS (SELECT DISTINCT doc_id, {text_key_sql('g')} AS h FROM sh),
-    r AS (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY h) AS rn FROM k), s AS (SELECT doc_id, list(h ORDER BY h) AS hs FROM r WHERE rn <= {DK} GROUP BY 1),
-    c AS (SELECT DISTINCT x.doc_id AS a, y.doc_id AS b FROM r x JOIN r y ON x.h = y.h AND x.doc_id < y.doc_id WHERE x.rn <= {DK} AND y.rn <= {DK}),
-    p AS (SELECT a, b, x.hs AS ha, y.hs AS hb, list_sort(list_distinct(x.hs || y.hs))[:{DK}] AS u FROM c JOIN s x ON x.doc_id = a JOIN s y ON y.doc_id = b)
-    SELECT * FROM (SELECT a, b, round(len(list_intersect(u, list_intersect(ha, hb))) / len(u), 9) AS jaccard FROM p) WHERE jaccard >= 0.5""")
-def jaccard_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Pairs of documents whose sketches (here of the digest keys themselves) are at least half alike.
+DOCUMENT_SKETCHES = f"""sh AS ({SHINGLES.format(key='doc_id', rows='documents')}), k AS (SELECT DISTINCT doc_id, {text_key_sql('g')} AS h FROM sh),
+    s AS (SELECT doc_id, list(h ORDER BY h) AS hs FROM (SELECT *, row_number() OVER (PARTITION BY doc_id ORDER BY h) AS rn FROM k) WHERE rn <= {DK} GROUP BY 1),
+    cl AS (SELECT hs, min(doc_id) AS rep, count(*) AS copies FROM s GROUP BY hs)"""
+
 
-    Texts of the same shingles share one sketch, so pairs are joined between distinct sketches and
-    then handed to the documents that hold them."""
-    made = _shingle_rows(table(spark, sf_dir, "documents"), "doc_id").select("doc_id", sk.row_sketch(F.col("keys"), DK).alias("hs")).where(F.size("hs") > 0)
-    classes = made.groupBy("hs").agg(F.min("doc_id").alias("rep"))
-    within = made.join(classes, "hs").select("doc_id", "rep")
+@query("jaccard_documents", f"""WITH {DOCUMENT_SKETCHES}, r AS (SELECT rep, unnest(hs) AS h FROM cl),
+    c AS (SELECT DISTINCT x.rep AS a, y.rep AS b FROM r x JOIN r y ON x.h = y.h AND x.rep < y.rep),
+    p AS (SELECT a, b, x.copies AS copies_a, y.copies AS copies_b, x.hs AS ha, y.hs AS hb, list_sort(list_distinct(x.hs || y.hs))[:{DK}] AS u FROM c JOIN cl x ON x.rep = a JOIN cl y ON y.rep = b)
+    SELECT * FROM (SELECT a, b, copies_a, copies_b, round(len(list_intersect(u, list_intersect(ha, hb))) / len(u), 9) AS jaccard FROM p) WHERE jaccard >= 0.5""")
+def jaccard_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pairs of documents whose sketches (here of the digest keys themselves) are at least half alike, as pairs
+    of the first documents of each class of equal sketches; ``jaccard_document_classes`` has the members."""
+    classes = _document_sketches(spark, sf_dir).groupBy("hs").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies"))
     pairs = es.similar_pairs(classes, "rep", DK, 0.5)
-    same = within.alias("x").join(within.alias("y"), F.expr("x.rep = y.rep AND x.doc_id < y.doc_id")).select(F.col("x.doc_id").alias("a"), F.col("y.doc_id").alias("b"), F.lit(1.0).alias("jaccard"))
-    left, right = within.select(F.col("rep").alias("a"), F.col("doc_id").alias("da")), within.select(F.col("rep").alias("b"), F.col("doc_id").alias("db"))
-    across = pairs.join(left, "a").join(right, "b").select(F.least("da", "db").alias("a"), F.greatest("da", "db").alias("b"), "jaccard")
-    return across.unionByName(same).withColumn("jaccard", F.round("jaccard", 9))
+    size = classes.select("rep", "copies")
+    out = pairs.join(size.toDF("a", "copies_a"), "a").join(size.toDF("b", "copies_b"), "b")
+    return out.select("a", "b", "copies_a", "copies_b", F.round("jaccard", 9).alias("jaccard"))
+
+
+@query("jaccard_document_classes", f"WITH {DOCUMENT_SKETCHES} SELECT doc_id, rep, copies FROM s JOIN cl USING (hs)")
+def jaccard_document_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """One row for each document with shingles: the first document with an equal sketch, and how many there are."""
+    made = _document_sketches(spark, sf_dir)
+    return made.join(made.groupBy("hs").agg(F.min("doc_id").alias("rep"), F.count("*").alias("copies")), "hs").select("doc_id", "rep", "copies")
+
+
+def _document_sketches(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _shingle_rows(table(spark, sf_dir, "documents"), "doc_id").select("doc_id", sk.row_sketch(F.col("keys"), DK).alias("hs")).where(F.size("hs") > 0)
 
 
 @query("containment_benchmark", f"""WITH i AS ({SHINGLES.format(key='item_id', rows='benchmark')}), d AS ({SHINGLES.format(key='doc_id', rows='documents')}),
@@ -376,6 +490,20 @@ def trajectory_events(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sm.trajectory_sample(table(spark, sf_dir, "events"), "user_id", ["ts", "event_id"], 0.2, PERM).select("user_id", "event_id", "step")
 
 
+DAY_US = 86_400_000_000
+
+
+@query("path_steps", f"""SELECT user_id, event_id, lag(event_type) OVER p AS after_type, lead(event_id) OVER p AS next_event, ntile(4) OVER p AS quarter,
+    count(*) OVER (PARTITION BY user_id ORDER BY epoch_us(ts) RANGE BETWEEN {DAY_US} PRECEDING AND CURRENT ROW) AS within_day
+    FROM {hashed_sql('events', 'user_id')} WHERE h < {PERM.threshold(0.2)} WINDOW p AS (PARTITION BY user_id ORDER BY ts, event_id)""")
+def path_steps(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Steps of sampled paths: what came before and comes next, the path's quarter, and the events of the day before."""
+    rows = sm.threshold_sample(table(spark, sf_dir, "events"), "user_id", 0.2, PERM)
+    path = Window.partitionBy("user_id").orderBy("ts", "event_id")
+    day = Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(-DAY_US, 0)
+    return rows.select("user_id", "event_id", F.lag("event_type").over(path).alias("after_type"), F.lead("event_id").over(path).alias("next_event"), F.ntile(4).over(path).cast("bigint").alias("quarter"), F.count("*").over(day).alias("within_day"))
+
+
 @query("conversation_sample", f"SELECT conv_id, turn, row_number() OVER (PARTITION BY conv_id ORDER BY turn) AS step FROM {hashed_sql('conversations', 'conv_id')} WHERE h < {PERM.threshold(0.3)}")
 def conversation_sample(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sm.trajectory_sample(table(spark, sf_dir, "conversations"), "conv_id", ["turn"], 0.3, PERM).select("conv_id", "turn", "step")
@@ -453,6 +581,47 @@ def bounds_table(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, ", ".join(f"{n} double" for n in names))
 
 
+TAILS = [(1000.0, 0.1, 5.0, 0.3), (4000.0, 0.05, 25.0, 0.5), (300.0, 0.5, 100.0, 0.02)]
+
+
+@query("tails_table", f"""WITH t(k, eps, r, f) AS (VALUES {', '.join(f'({k}::DOUBLE, {e}::DOUBLE, {r}::DOUBLE, {f}::DOUBLE)' for k, e, r, f in TAILS)})
+    SELECT k, eps, r, f, round(exp(-r / 12), 9) AS median_tail, round(exp(-k * eps * eps / (2 * (1 + eps))), 9) AS high, round(exp(-k * eps * eps / (3 * (1 - eps))), 9) AS low,
+    round(least(1, exp(-k * eps * eps / (2 * (1 + eps))) + exp(-k * eps * eps / (3 * (1 - eps)))), 9) AS both_sides, round(least(1, 2 * exp(-f * k * (eps / 3) * (eps / 3) / 3)), 9) AS frequency_tail FROM t""")
+def tails_table(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = [(k, e, r, f, bd.tail_median(r), *(bd.tail_bottom_k(k, e, side) for side in ("high", "low", "both")), bd.tail_frequency(f, k, e)) for k, e, r, f in TAILS]
+    return spark.createDataFrame([(*x[:4], *(round(v, 9) for v in x[4:])) for x in rows], ", ".join(f"{n} double" for n in "k eps r f median_tail high low both_sides frequency_tail".split()))
+
+
+REGIMES = ("concentrated", "random", "chebyshev", "constant")
+
+
+@query("plan_table", f"""WITH t(eps, delta) AS (VALUES {', '.join(f'({e}::DOUBLE, {d}::DOUBLE)' for e, d in EPS_DELTA)}), n AS (SELECT count(*) AS n FROM lineitem), s AS (
+    SELECT eps, delta, n, unnest([3 * ln(2 / delta) / (eps * eps), 3 * ln(2 / delta) / (eps * eps), 1 / (delta * eps * eps), 4 / (eps * eps)]) AS k, unnest(['concentrated', 'random', 'chebyshev', 'constant']) AS regime FROM t, n)
+    SELECT eps, delta, regime, n, round(k, 6) AS k, round(least(1, k / n), 12) AS p, round(12 * ln(1 / delta), 6) AS reps FROM s""")
+def plan_table(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sampling chance, stored values and repetitions that an error and a failure chance ask for, by what is known of the function."""
+    n = table(spark, sf_dir, "lineitem").count()
+    rows = []
+    for e, d in EPS_DELTA:
+        size = {"concentrated": bd.space_concentrated(e, d), "random": bd.space_random(e, d), "chebyshev": bd.space_chebyshev(e, d), "constant": 4 / e**2}
+        for regime in REGIMES:
+            p = bd.plan_threshold(e, d, n, regime)
+            assert abs(p - sm.threshold_for_size(n, size[regime])) < 1e-12
+            rows.append((e, d, regime, n, round(size[regime], 6), round(p, 12), round(bd.reps_for(d), 6)))
+    return spark.createDataFrame(rows, "eps double, delta double, regime string, n bigint, k double, p double, reps double")
+
+
+_WORDS = {"permtab": 9, "mixedtab": 20}
+
+
+@query("space_and_work", "SELECT family, r, 0.16::DOUBLE * n AS stored, (n * r)::DOUBLE AS evaluations, r * 2048 * words AS table_bytes FROM (SELECT count(*) AS n FROM orders), (VALUES "
+    + ", ".join(f"('{s.label}', {s.r}, {_WORDS.get(s.family, 0)})" for s in (*lab.SINGLE, *lab.REPEATED[2:])) + ") AS t(family, r, words)")
+def space_and_work(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Stored values, hash evaluations and bytes of tables: equal space, r times the work."""
+    rows = lab.space_and_work(table(spark, sf_dir, "orders").count(), 0.16, (*lab.SINGLE, *lab.REPEATED[2:]), "threshold")
+    return spark.createDataFrame(rows, "family string, r int, stored double, evaluations double, table_bytes int")
+
+
 @query("table_memory", "SELECT * FROM (VALUES (8::BIGINT, 18432::BIGINT), (4::BIGINT, 2621440::BIGINT)) AS t(c, bytes)")
 def table_memory(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame([(c, table_bytes(c, 64 // c)) for c in (8, 4)], "c bigint, bytes bigint")
@@ -460,15 +629,15 @@ def table_memory(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 # --- experiments -------------------------------------------------------------------------
 
-STAT_SEEDS = range(1, 5)
-STAT_SPECS = [HashSpec.of(f, s) for f in ("permtab", "mulmodprime") for s in STAT_SEEDS]
+STAT_SEEDS = range(1, 7)
+STAT_FAMILIES = ("permtab", "mixedtab", "mulshift", "mulmodprime")
+STAT_SPECS = [HashSpec.of(f, s, **({"variant": "w32"} if f == "mulshift" else {})) for f in STAT_FAMILIES for s in STAT_SEEDS]
 _ONE_TRIAL = "SELECT '{f}' AS family, {s}::BIGINT AS seed, count(*) AS n, count_if({h} < {t}) / 0.5 AS estimate FROM part"
 TRIALS_SQL = " UNION ALL ".join(_ONE_TRIAL.format(f=s.family, s=s.seed, h=hash_sql(s, "p_partkey"), t=s.threshold(0.5)) for s in STAT_SPECS)
 
 
 def _small_trials(spark: SparkSession, sf_dir: str) -> DataFrame:
-    settings = tuple(lab.Setting(f) for f in ("permtab", "mulmodprime"))
-    return lab.trials(spark, key_set(spark, sf_dir, "parts"), "threshold", 0.5, len(STAT_SEEDS), settings)
+    return lab.trials(spark, key_set(spark, sf_dir, "parts"), "threshold", 0.5, len(STAT_SEEDS), tuple(map(lab.Setting, STAT_FAMILIES)))
 
 
 @query("trials_native", f"SELECT *, (n - estimate) / n AS rel_err FROM ({TRIALS_SQL})")
@@ -477,11 +646,11 @@ def trials_native(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 @query("trial_stats_small", f"""WITH t AS (SELECT *, (n - estimate) / n AS e FROM ({TRIALS_SQL})), c AS (SELECT *, avg(e) OVER (PARTITION BY family) AS m FROM t)
-    SELECT family, count(*) AS trials, round(first(m), 9) AS mean_err, round(stddev_pop(e), 9) AS sd, round(max(abs(e)), 9) AS max_abs, round(median(abs(e)), 9) AS median_abs, round(1e12 * avg(pow(e - m, 6)), 3) AS sixth_moment_e12, round(avg((abs(e) >= 0.05)::INT), 9) AS failure_rate FROM c GROUP BY family""")
+    SELECT family, count(*) AS trials, round(first(m), 9) AS mean_err, round(stddev_pop(e), 9) AS sd, round(max(abs(e)), 9) AS max_abs, round(median(abs(e)), 9) AS median_abs, round(1e12 * avg(pow(e - m, 6)), 3) AS sixth_moment_e12, round(avg((abs(e) >= 0.05)::INT), 9) AS failure_rate, round(min(e), 9) AS min_err, round(max(e), 9) AS max_err, round(stddev_pop(CASE WHEN abs(e) < 0.05 THEN e END), 9) AS sd_of_successes FROM c GROUP BY family""")
 def trial_stats_small(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The laboratory's numpy trials, whose statistics DuckDB repeats from the same tables."""
     s = lab.error_stats(_small_trials(spark, sf_dir))
-    return s.select("family", "trials", *[F.round(c, 9).alias(c) for c in ("mean_err", "sd", "max_abs", "median_abs", "failure_rate")], F.round(1e12 * F.col("sixth_moment"), 3).alias("sixth_moment_e12"))
+    return s.select("family", "trials", *[F.round(c, 9).alias(c) for c in ("mean_err", "sd", "max_abs", "median_abs", "failure_rate", "min_err", "max_err", "sd_of_successes")], F.round(1e12 * F.col("sixth_moment"), 3).alias("sixth_moment_e12"))
 
 
 @query("error_histogram", f"""WITH t AS (SELECT *, (n - estimate) / n AS e FROM ({TRIALS_SQL}))
@@ -490,6 +659,36 @@ def error_histogram(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lab.error_histogram(_small_trials(spark, sf_dir), 0.0973, 20)
 
 
+_BOTTOM_TRIAL = "SELECT '{f}' AS family, {s}::BIGINT AS seed, 299 / ((max(h) + 1)::DOUBLE / {r}::DOUBLE) AS estimate FROM (SELECT {h} AS h FROM part ORDER BY h LIMIT 300)"
+
+
+@query("trials_bottom_k", "SELECT family, seed, round(estimate, 6) AS estimate FROM (" + " UNION ALL ".join(_BOTTOM_TRIAL.format(f=s.family, s=s.seed, r=s.range, h=hash_sql(s, "p_partkey")) for s in STAT_SPECS) + ") WHERE (SELECT count(*) FROM part) >= 300")
+def trials_bottom_k(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The laboratory's bottom-k estimates of single functions."""
+    made = lab.trials(spark, key_set(spark, sf_dir, "parts"), "bottom_k", 300, len(STAT_SEEDS), tuple(map(lab.Setting, STAT_FAMILIES)))
+    return made.where("n >= 300").select("family", "seed", F.round("estimate", 6).alias("estimate"))
+
+
+_R3 = {s: repeat(HashSpec.of("mulmodprime", s), 3) for s in STAT_SEEDS}
+
+
+@query("trials_of_medians", " UNION ALL ".join(f"SELECT {s}::BIGINT AS seed, round(median(e), 6) AS estimate FROM (" + " UNION ALL ".join(f"SELECT count_if({hash_sql(x, 'p_partkey')} < {x.threshold(0.6 / 3)}) / (0.6::DOUBLE / 3) AS e FROM part" for x in specs) + ")" for s, specs in _R3.items()))
+def trials_of_medians(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The laboratory's medians of three repetitions."""
+    made = lab.trials(spark, key_set(spark, sf_dir, "parts"), "threshold", 0.6, len(STAT_SEEDS), (lab.Setting("mulmodprime", 3),))
+    return made.select("seed", F.round("estimate", 6).alias("estimate"))
+
+
+BANDS = [("low", -1.0, -0.02), ("within", -0.02, 0.02), ("high", 0.02, 1.0)]
+
+
+@query("errors_by_band", f"SELECT family, band, count(*) AS n FROM (SELECT *, (n - estimate) / n AS e FROM ({TRIALS_SQL})) JOIN (VALUES {', '.join(f"('{b}', {x}::DOUBLE, {y}::DOUBLE)" for b, x, y in BANDS)}) AS t(band, x, y) ON e >= x AND e < y GROUP BY 1, 2")
+def errors_by_band(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A range join of errors to bands; three bands."""
+    bands = F.broadcast(spark.createDataFrame(BANDS, "band string, x double, y double"))
+    return _small_trials(spark, sf_dir).join(bands, (F.col("rel_err") >= F.col("x")) & (F.col("rel_err") < F.col("y"))).groupBy("family", "band").agg(F.count("*").alias("n"))
+
+
 #: Trials by the number of keys: those of the survey's single-sketch row of events, also where it names none.
 TRIALS = lambda n: 5_000 if n <= 50_000 else 1_000
 #: Queries for which the survey names other numbers of trials (w08 as its bottom-k twin, w03).
@@ -545,37 +744,75 @@ def outliers_beyond_tabulation(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lab.tabulation_band(lab.trials(spark, key_set(spark, sf_dir, "customers"), "threshold", 0.548, TRIALS(table(spark, sf_dir, "customer").count()), S))
 
 
-def _timed(design: str, random_keys: bool, settings: tuple[lab.Setting, ...], size: Callable[[int], float], times: int = 4) -> Query:
-    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-        keys = key_set(spark, sf_dir, "enlarged", times)
-        if random_keys:
-            keys = keys.select(text_key(F.col("key").cast("string")).alias("key"))
-        path = shared_folder(spark, "timing-keys")
-        keys.write.parquet(path)  # materialised, so that making the keys is not timed
-        held = spark.read.parquet(path)
-        rows = lab.time_per_trial(held, design, size(held.count()), settings, 2)
-        return spark.createDataFrame([(r["family"], r["design"], r["seconds"], r["net"], r["floor"]) for r in rows], "family string, design string, seconds double, net double, floor double")
+@query("failure_against_bounds")
+def failure_against_bounds(spark: SparkSession, sf_dir: str, count: int = 2000) -> DataFrame:
+    """How often threshold estimates miss by eps, beside the bound of a fully random function, and how often the interval for 95 % holds the truth."""
+    keys = key_set(spark, sf_dir, "customers")
+    out = None
+    for p in (0.1, 0.3, 0.548):
+        made = lab.trials(spark, keys, "threshold", p, count, (lab.Setting("permtab"), lab.Setting("ideal")))
+        n = made.agg(F.max("n")).first()[0] or 0
+        reach = math.sqrt(3 * math.log(2 / 0.05) / max(n * p, 1e-9))
+        inside = (F.col("estimate") / (1 + reach) <= F.col("n")) & ((F.col("estimate") / (1 - reach) >= F.col("n")) if reach < 1 else F.lit(True))
+        for eps in (0.05, 0.1, 0.2):
+            row = made.groupBy("family").agg(F.lit(p).alias("p"), F.lit(eps).alias("eps"), F.count("*").alias("trials"), F.avg((F.abs("rel_err") >= eps).cast("double")).alias("failure_rate"), F.lit(min(1.0, bd.tail_random(n, p, eps))).alias("bound"), F.avg(inside.cast("double")).alias("covered"))
+            out = row if out is None else out.unionByName(row)
+    return out
 
-    return run
+
+#: Keys of a timed experiment at least, and its runs.
+TIMED_KEYS, TIMED_RUNS = 5_000_000, 10
+_TIMED = "family string, design string, keys bigint, runs int, seconds double, net double, floor double, ns_per_key double"
+
+
+def _times(spark: SparkSession, sf_dir: str, design: str, random_keys: bool, settings: tuple[lab.Setting, ...], size: Callable[[int], float], least: int | None = None, runs: int | None = None) -> DataFrame:
+    n = max(1, table(spark, sf_dir, "orders").count())
+    keys = key_set(spark, sf_dir, "enlarged", -(-(least or TIMED_KEYS) // n))
+    if random_keys:
+        keys = keys.select(text_key(F.col("key").cast("string")).alias("key"))
+    path = shared_folder(spark, "timing-keys")
+    keys.repartition(2 * spark.sparkContext.defaultParallelism).write.parquet(path)  # materialised, so that making the keys is not timed
+    held = spark.read.parquet(path)
+    rows = lab.time_per_trial(held, design, size(held.count()), settings, runs or TIMED_RUNS)
+    forget(spark, path)
+    return spark.createDataFrame([tuple(r[c.split()[0]] for c in _TIMED.split(", ")) for r in rows], _TIMED)
+
+
+def _timed(design: str, random_keys: bool, settings: tuple[lab.Setting, ...], size: Callable[[int], float], least: int | None = None, runs: int | None = None) -> Query:
+    return lambda spark, sf_dir: _times(spark, sf_dir, design, random_keys, settings, size, least, runs)
 
 
 QUERIES["w04_time_bottom_k"] = _timed("bottom_k", False, lab.SINGLE, lambda n: 3500)
 QUERIES["w05_time_bottom_k_median"] = _timed("bottom_k", True, lab.REPEATED, lambda n: 3500)
 QUERIES["w09_time_threshold"] = _timed("threshold", False, lab.SINGLE, lambda n: 8e-4)
 QUERIES["w10_time_threshold_median"] = _timed("threshold", True, lab.REPEATED, lambda n: 0.16)
+#: The digest and the polynomial of degree 100 beside tabulation, on fewer keys: their times are a matter of nanoseconds a key.
+QUERIES["w04_time_slow_families"] = _timed("threshold", False, lab.SLOW, lambda n: 0.16, 200_000, 2)
+
+
+@query("w00_error_and_time")
+def error_and_time(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each family's errors over seeds beside its time: the two sides of the choice."""
+    n = key_set(spark, sf_dir, "customers").count()
+    errors = lab.error_stats(lab.trials(spark, key_set(spark, sf_dir, "customers"), "threshold", 0.548, TRIALS(n), S)).select("family", "trials", "sd", "median_abs", "max_abs", "failure_rate", "sd_of_successes")
+    return errors.join(F.broadcast(_times(spark, sf_dir, "threshold", False, S, lambda n: 0.16, runs=3).select("family", "keys", "net", "ns_per_key")), "family")
+
+
+#: Rows of a queue at most; more rows make more queues, whose lists are merged.
+QUEUE_ROWS = 1_000_000
 
 
 @query("queue_updates_by_order")
 def queue_updates_by_order(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Updates of a bounded queue for keys in order, by falling hash (the worst case) and in random order, in one partition each."""
+    """Updates of bounded queues for keys in order, by falling hash (the worst case) and in random order; a queue for each range of the order."""
     keys = table(spark, sf_dir, "orders").select("o_orderkey")
     n, k = keys.count(), 128
-    h = hash_column(PERM, F.col("o_orderkey"))
-    orders = {"ascending": F.col("o_orderkey"), "falling_hash": h.desc(), "random": F.xxhash64(F.lit(3), "o_orderkey")}
+    queues = max(1, -(-n // QUEUE_ROWS))
+    orders = {"ascending": F.col("o_orderkey"), "falling_hash": hash_column(PERM, F.col("o_orderkey")).desc(), "random": F.xxhash64(F.lit(3), "o_orderkey")}
     out = None
     for name, by in orders.items():
-        one = sk.bottom_k_stream(keys.repartitionByRange(1, "o_orderkey").sortWithinPartitions(by), "o_orderkey", k, PERM)
-        row = one.select(F.lit(name).alias("input_order"), "updates", F.lit(n).cast("bigint").alias("n"), F.lit(bd.expected_updates(n, k)).alias("expected_random"))
+        one = sk.bottom_k_stream(keys.repartitionByRange(queues, by).sortWithinPartitions(by), "o_orderkey", k, PERM)
+        row = one.select(F.lit(name).alias("input_order"), "updates", F.lit(n).cast("bigint").alias("n"), F.lit(queues).alias("queues"), F.lit(queues * bd.expected_updates(n / queues, k)).alias("expected_random"))
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -599,3 +836,49 @@ def stream_sketch_batches(spark: SparkSession, sf_dir: str) -> DataFrame:
     stream = file_stream(spark, source, events.select("event_type", "user_id"))
     st.bottom_k_by_batches(stream, ["event_type"], "user_id", 64, PERM, held, shared_folder(spark, "checkpoint"))
     return held.merged().withColumn("hs", as_text("hs"))
+
+
+def _event_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The events as a stream of files in their order."""
+    events = table(spark, sf_dir, "events")
+    source = shared_folder(spark, "events")
+    events.select("event_id", "ts", "user_id", "event_type").repartitionByRange(3, "event_id").write.parquet(source)
+    return file_stream(spark, source, events.select("event_id", "ts", "user_id", "event_type"), 1)
+
+
+def _run_to_table(stream: DataFrame, mode: str) -> DataFrame:
+    """Run a stream over what is there into a table of this session; for results of few rows."""
+    spark, name = stream.sparkSession, f"stream_{uuid.uuid4().hex}"
+    stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", shared_folder(spark, "checkpoint")).trigger(availableNow=True).start().awaitTermination()
+    return spark.table(name)
+
+
+@query("stream_windows", f"SELECT strftime(time_bucket(INTERVAL 7 DAY, ts, TIMESTAMP '1970-01-01'), '%Y-%m-%d') AS start, count(DISTINCT h) AS stored, count(DISTINCT h) / 0.5 AS estimate FROM {hashed_sql('events', 'user_id')} WHERE h < {PERM.threshold(0.5)} GROUP BY 1")
+def stream_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Unique visitors of each week, from a stream."""
+    made = st.windowed_distinct(_event_stream(spark, sf_dir), "ts", "user_id", 0.5, PERM, "7 days", "1 day")
+    return _run_to_table(made, "complete").select(F.date_format("window.start", "yyyy-MM-dd").alias("start"), "stored", "estimate")
+
+
+@query("stream_state_sketches", ORACLES["distinct_by_event_type"])
+def stream_state_sketches(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sketches kept as a stream's state: the last of each event type."""
+    made = _run_to_table(st.bottom_k_with_state(_event_stream(spark, sf_dir), "event_type", "user_id", 64, PERM), "update")
+    last = made.groupBy("event_type").agg(F.min(F.struct((-F.size("hs")).alias("n"), "hs")).alias("s"))
+    return last.select("event_type", F.col("s.hs").alias("hs")).withColumn("hs", as_text("hs"))
+
+
+@query("stream_first_seen", f"SELECT count(DISTINCT user_id) AS seen, count(DISTINCT user_id) AS users FROM {hashed_sql('events', 'user_id')} WHERE h < {PERM.threshold(0.5)}")
+def stream_first_seen(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sampled visitors, each passed on once within the watermark."""
+    made = _run_to_table(st.first_seen(_event_stream(spark, sf_dir), "ts", "user_id", 0.5, PERM, "60 days").select("user_id"), "append")
+    return made.agg(F.count("*").alias("seen"), F.count_distinct("user_id").alias("users"))
+
+
+@query("stream_sessions", f"""WITH e AS (SELECT user_id, ts, ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) >= INTERVAL 12 HOUR AS fresh FROM {hashed_sql('events', 'user_id')} WHERE h < {PERM.threshold(0.5)}),
+    s AS (SELECT *, sum(coalesce(fresh, TRUE)::INT) OVER (PARTITION BY user_id ORDER BY ts) AS number FROM e)
+    SELECT user_id, min(ts) AS begun, count(*) AS rows FROM s GROUP BY user_id, number HAVING max(ts) + INTERVAL 12 HOUR <= (SELECT max(ts) - INTERVAL 1 DAY FROM events)""")
+def stream_sessions(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sessions of sampled visitors that the watermark has closed."""
+    made = st.sampled_sessions(_event_stream(spark, sf_dir), "ts", "user_id", 0.5, PERM, "12 hours", "1 day")
+    return _run_to_table(made, "append").select("user_id", F.col("session.start").alias("begun"), "rows")
