@@ -14,15 +14,23 @@ percent / 100):
 3. Columns that hold the same rows are one block. Blocks of few rows are multiplied whole,
    their overlaps accumulated, and pairs below the bound of step 2 discarded. Rows joined by
    large blocks are a group: all are compared with the group's central row, and those that
-   do not link to it with the whole group, by products of tiles.
+   do not link to it with the rows of the group that they can link to, by products of tiles
+   that accumulate the overlaps. Two rows can link only if their sizes and their distances
+   from the central row (Jaccard distance obeys the triangle inequality) differ by no more
+   than the threshold allows; rows are dealt to cells by both, and only cells beside each
+   other meet.
 4. Overlaps of the surviving pairs whose sizes differ by no more than the threshold allows
-   are accumulated over all columns, exactly.
+   are counted over all columns, exactly.
 
 Components come from repeated neighbour minima over the links, in the cluster.
 
 A key names one text: rows that repeat a key repeat its text.
 
-Edge cases: null and empty texts have no shingles and link with nothing; fewer words than a
+What stays dear: very many rows of about one size that share most of their rarest columns
+with each other and yet link to none meet each other in their cells.
+
+Edge cases: null and empty texts have no shingles and link with nothing; rows without a key
+link with nothing and have no component; fewer words than a
 shingle form one shingle; equal rows are copies and share a component; an empty table gives
 an empty result; other columns are not read.
 """
@@ -30,6 +38,7 @@ an empty result; other columns are not read.
 from __future__ import annotations
 
 import hashlib
+import math
 from functools import reduce
 
 import numpy as np
@@ -39,7 +48,7 @@ from pyspark.sql import functions as F
 
 from tallysieve.llm import textvec as tv
 from tallysieve.llm.arrow_rows import map_rows, texts_of
-from tallysieve.llm.tables import kept
+from tallysieve.llm.tables import Scratch, few
 
 #: A block of at most so many rows is multiplied whole: at most 2,016 pairs for 64 postings.
 WHOLE_BLOCK = 64
@@ -48,6 +57,8 @@ WIDTH, PERCENT = 5, 80
 #: Overlap that a pair must reach within the necessary columns.
 SHARED = 6
 TILE = 256
+#: A group's rows meet its central row in so many places at most, one for each ``TILE`` of them.
+SALTS = 32
 #: Columns noted as shared within one batch of rows, and as common over all; they only set the order.
 SEEN_IN_BATCH, COMMON, COMMON_MOST = 2, 8, 1 << 18
 
@@ -84,7 +95,7 @@ def shingle_sets(texts: list[str], width: int) -> list[np.ndarray]:
     out = []
     for a, b in zip(bounds[:-1].tolist(), bounds[1:].tolist(), strict=True):
         if b - a >= width:
-            out.append(np.unique(rolling[a : b - width + 1]))
+            out.append(tv.distinct(rolling[a : b - width + 1]))
         elif b > a:
             value = np.uint64(b - a)
             for w in mixed[a:b]:
@@ -176,69 +187,90 @@ def _sets_of(docs: DataFrame, wanted: DataFrame, width: int, text: str, key: str
     return map_rows(chosen, ["rep", "body"], make, f"rep {docs.schema[key].dataType.simpleString()}, columns array<bigint>")
 
 
-def _overlaps(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Of pairs (a, b): their distance and whether they link; overlaps are exact over all columns."""
+def _linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Those of the pairs (a, b) that link; overlaps are exact over all columns."""
     left = sets.select(F.col("rep").alias("a"), F.col("columns").alias("ca"))
     right = sets.select(F.col("rep").alias("b"), F.col("columns").alias("cb"))
     both = F.size(F.array_intersect("ca", "cb")).cast("bigint")
     counted = pairs.select("a", "b").join(right, "b").join(left, "a").select("a", "b", both.alias("inter"), (F.size("ca") + F.size("cb")).cast("bigint").alias("total"))
-    union = F.col("total") - F.col("inter")
-    return counted.select("a", "b", (1 - F.col("inter") / union).alias("dist"), (100 * F.col("inter") >= percent * union).alias("linked"))
+    return counted.where(100 * F.col("inter") >= percent * (F.col("total") - F.col("inter"))).select("a", "b")
 
 
 def _size_bound(na: Column, nb: Column, percent: int) -> Column:
     return (100 * F.least(na, nb) >= percent * F.greatest(na, nb))
 
 
-def components(links: DataFrame, most_rounds: int = 60) -> DataFrame:
+def _nearer(edges: DataFrame) -> DataFrame:
+    """One round: edges (u > v) to least nodes, with the same components."""
+    both = edges.select("u", "v").union(edges.select("v", "u"))
+    least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
+    large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).union(least.where("m < u").select("u", "m")).where("u != v").distinct()
+    down = large.groupBy("u").agg(F.min("v").alias("m"))
+    small = large.join(down, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").union(down.select("u", F.col("m").alias("v"))).distinct()
+    return small.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v"))
+
+
+def components(links: DataFrame, scratch: Scratch, most_rounds: int = 60) -> DataFrame:
     """(node, comp) for the nodes of links (a, b): comp is the least node reachable.
 
     Alternates two steps that keep components: every node hands its larger neighbours to its
     least one, then its smaller ones. Each step keeps only edges to least nodes, so long paths
-    shorten by about half, and no task needs a node's whole neighbourhood at once.
+    shorten by about half, and no task needs a node's whole neighbourhood at once. Every
+    round is written, which ends the lineage.
     """
-    edges = kept(links.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u != v").distinct(), "edges")
+    edges = scratch.written(few(links.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u != v").distinct()), "edges")
     for _ in range(most_rounds):
-        both = edges.select("u", "v").union(edges.select("v", "u"))
-        least = both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m"))
-        large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).union(least.where("m < u").select("u", "m")).where("u != v").distinct()
-        down = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(down, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u != v").union(down.select("u", F.col("m").alias("v"))).distinct()
-        after = kept(small.select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")), "edges")
-        # done when every node has one edge, and that leads to a node without one of its own
-        rough = after.groupBy("u").agg(F.count("*").alias("n")).where("n > 1").limit(1).count() or after.join(after.select(F.col("u").alias("v")), "v", "left_semi").limit(1).count()
+        after = scratch.written(few(_nearer(edges)), "edges")
+        scratch.drop(edges)
         edges = after
-        if not rough:
-            break
-    else:
-        raise RuntimeError("components did not settle")
-    return edges.select(F.col("u").alias("node"), F.col("v").alias("comp")).union(edges.select("v", "v").distinct())
+        # done when every node has one edge, and that leads to a node without one of its own
+        if not (edges.groupBy("u").agg(F.count("*").alias("n")).where("n > 1").limit(1).count() or edges.join(edges.select(F.col("u").alias("v")), "v", "left_semi").limit(1).count()):
+            return edges.select(F.col("u").alias("node"), F.col("v").alias("comp")).union(edges.select("v", "v").distinct())
+    raise RuntimeError("components did not settle")
 
 
-def _large_blocks(large: DataFrame, sets: DataFrame, percent: int) -> list[DataFrame]:
+def _large_blocks(large: DataFrame, sets: DataFrame, percent: int, scratch: Scratch) -> list[DataFrame]:
     """Links among rows that share a large block, as edges with the same components.
 
     Rows joined by large blocks are a group. Its center, the row in most of its blocks, is
-    compared with all; the rows that do not link to it are compared with the whole group,
-    as products of tiles of about ``TILE`` rows each. Rows that link to the center need no
-    comparison with each other: they are one component already.
+    compared with all. Rows that link to the center need no comparison with each other: they
+    are one component already. The others are compared with the group's rows in the cells
+    beside their own, as products of tiles of about ``TILE`` rows each.
     """
     if large.limit(1).count() == 0:
         return []
     first = large.groupBy("block").agg(F.min("rep").alias("a"))
-    group = kept(components(large.join(first, "block").select("a", F.col("rep").alias("b"))), "groups")
-    held = large.groupBy("rep").agg(F.sum("w").alias("w"), F.first("n").alias("n")).join(group.withColumnRenamed("node", "rep"), "rep")
-    held = kept(held.select(F.col("comp").alias("group"), "rep", "w", "n"), "grouped")
-    center = held.groupBy("group").agg(F.max(F.struct("w", (-F.col("rep")).alias("r"))).alias("t"), F.count("*").alias("m")).select("group", "m", (-F.col("t.r")).alias("center"))
-    star = held.join(center, "group").where(F.col("rep") != F.col("center"))
-    measured = kept(_overlaps(star.select(F.least("center", "rep").alias("a"), F.greatest("center", "rep").alias("b")).distinct(), sets, percent).where("linked").select("a", "b"), "star")
-    near = star.join(measured.select(F.col("a").alias("x"), F.col("b").alias("y")), (F.least("center", "rep") == F.col("x")) & (F.greatest("center", "rep") == F.col("y")), "left_semi").select("rep")
-    far = kept(star.select("group", "rep").join(near, "rep", "left_anti"), "far")
-    size = center.join(far.groupBy("group").agg(F.count("*").alias("r")), "group").select("group", F.ceil(F.col("m") / TILE).cast("int").alias("tiles"), F.ceil(F.col("r") / TILE).cast("int").alias("far_tiles"))
-    own = lambda n: F.pmod(F.xxhash64("rep"), n).cast("int")
+    group = components(large.join(first, "block").select("a", F.col("rep").alias("b")), scratch)
+    held = scratch.written(few(large.groupBy("rep").agg(F.sum("w").alias("w"), F.first("n").alias("n")).join(group.select(F.col("node").alias("rep"), F.col("comp").alias("group")), "rep")), "groups")
+    center = held.groupBy("group").agg(F.max(F.struct("w", F.xxhash64("rep").alias("by"), "rep")).alias("t"), F.count("*").alias("m"))
+    center = center.select("group", F.col("t.rep").alias("center"), F.least(F.lit(SALTS), F.ceil(F.col("m") / TILE)).cast("int").alias("salts"))
+    # a group may be a large share of all rows: each of its salts meets a copy of the center
+    salt = lambda n: F.pmod(F.xxhash64("rep"), n).cast("int")
+    copies = center.select("group", "center", "salts", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+    star = held.withColumn("salt", salt(F.lit(SALTS))).join(copies, ["group", "salt"]).select("group", "rep", "n", "center", salt(F.col("salts")).alias("salt"))
+    middle = center.join(sets.withColumnRenamed("rep", "center"), "center").select("group", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"), F.col("columns").alias("middle"))
+    both = star.where(F.col("rep") != F.col("center")).join(sets, "rep").join(middle, ["group", "salt"])
+    counted = both.select("group", "rep", "n", "center", F.size(F.array_intersect("columns", "middle")).cast("bigint").alias("inter"), (F.size("columns") + F.size("middle")).cast("bigint").alias("total"))
+    union = F.col("total") - F.col("inter")
+    measured = scratch.written(few(counted.select("group", "rep", "n", "center", (1 - F.col("inter") / union).alias("dist"), (100 * F.col("inter") >= percent * union).alias("linked"))), "star")
+    links = [measured.where("linked").select(F.least("center", "rep").alias("a"), F.greatest("center", "rep").alias("b"))]
+    if measured.where("NOT linked").limit(1).count() == 0:
+        return links
+    # cells of sizes and distances between which no link can leap
+    p, wide = percent / 100, 1 + 1e-9
+    size_band = F.floor(F.log("n") / F.lit(max(math.log(1 / p), 1e-6) * wide)).cast("int").alias("x")
+    far_band = F.floor(F.col("dist") / F.lit(max(1 - p, 1e-6) * wide)).cast("int").alias("y")
+    own = held.join(center.select("group", F.col("center").alias("rep")), ["group", "rep"], "left_semi")
+    placed = measured.select("group", "rep", "n", "dist", "linked").union(own.select("group", "rep", "n", F.lit(0.0), F.lit(True)))
+    placed = scratch.written(few(placed.select("group", "rep", "linked", size_band, far_band)), "cells")
+    cells = placed.groupBy("group", "x", "y").agg(F.ceil(F.count("*") / TILE).cast("int").alias("tiles"), F.ceil(F.count_if(~F.col("linked")) / TILE).cast("int").alias("far_tiles"))
+    beside = F.array(*[F.struct((F.col("x") + i).alias("p"), (F.col("y") + j).alias("q")) for i in (-1, 0, 1) for j in (-1, 0, 1)])
+    met = cells.where("far_tiles > 0").select("group", F.col("x").alias("u"), F.col("y").alias("v"), "far_tiles", F.explode(beside).alias("c")).select("group", "u", "v", "far_tiles", F.col("c.p").alias("x"), F.col("c.q").alias("y"))
+    met = met.join(cells.select("group", "x", "y", "tiles"), ["group", "x", "y"])
     each = lambda n: F.explode(F.sequence(F.lit(0), n - 1))
-    rows = far.join(size, "group").select("group", "rep", own(F.col("far_tiles")).alias("i"), each(F.col("tiles")).alias("j"), F.lit(0).alias("side"))
-    columns = held.join(size, "group").select("group", "rep", own(F.col("tiles")).alias("j"), each(F.col("far_tiles")).alias("i"), F.lit(1).alias("side"))
+    place = ["group", "u", "v", "x", "y"]
+    rows = placed.where("NOT linked").select("group", "rep", F.col("x").alias("u"), F.col("y").alias("v")).join(met, ["group", "u", "v"]).select(*place, "rep", salt(F.col("far_tiles")).alias("i"), each(F.col("tiles")).alias("j"), F.lit(0).alias("side"))
+    columns = placed.select("group", "rep", "x", "y").join(met, ["group", "x", "y"]).select(*place, "rep", salt(F.col("tiles")).alias("j"), each(F.col("far_tiles")).alias("i"), F.lit(1).alias("side"))
     tiles = rows.unionByName(columns).join(sets, "rep")
 
     def product(table: pa.Table) -> pa.Table:
@@ -252,7 +284,7 @@ def _large_blocks(large: DataFrame, sets: DataFrame, percent: int) -> list[DataF
         return pa.table({"a": pa.array(a, table["rep"].type), "b": pa.array(b, table["rep"].type)})
 
     kind = sets.schema["rep"].dataType.simpleString()
-    return [measured, kept(tiles.groupBy("group", "i", "j").applyInArrow(product, f"a {kind}, b {kind}"), "tile-links")]
+    return [*links, tiles.groupBy(*place, "i", "j").applyInArrow(product, f"a {kind}, b {kind}")]
 
 
 def tile_links(sides: list[list[np.ndarray]], percent: int, step: int = 4096) -> list[tuple[int, int]]:
@@ -295,18 +327,21 @@ def tile_links(sides: list[list[np.ndarray]], percent: int, step: int = 4096) ->
     return out
 
 
-def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT, text: str = "text", key: str = "doc_id") -> DataFrame:
-    """(key, n_shingles, component_id) of every row."""
+def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT, text: str = "text", key: str = "doc_id", scratch: Scratch | None = None) -> DataFrame:
+    """(key, n_shingles, component_id) of every row. A caller's scratch may be closed when the result has been read."""
+    scratch = scratch or Scratch(docs.sparkSession)
     kind = docs.schema[key].dataType.simpleString()
-    rows = kept(_rows(docs, width, percent, text, key), "rows")
-    classes = rows.where("sig IS NOT NULL").groupBy("sig").agg(F.min("k").alias("rep"), F.first("n").alias("n"), F.count("*").alias("copies"), F.first("columns").alias("columns"))
-    classes = kept(classes, "classes")
+    rows = scratch.held(_rows(docs, width, percent, text, key))
+    classes = rows.where("sig IS NOT NULL AND k IS NOT NULL").groupBy("sig").agg(F.min("k").alias("rep"), F.first("n").alias("n"), F.first("columns").alias("columns"))
+    classes = scratch.held(classes)
     postings = classes.select("rep", "n", F.explode("columns").alias("h"))
     # columns that hold the same rows are one block of weight w: found by sums over the rows' hashes
     mark = F.xxhash64("rep")
     column = postings.groupBy("h").agg(F.count("*").alias("m"), F.bit_xor(mark).alias("x"), F.sum(F.shiftright(F.xxhash64(F.lit(7), "rep"), 24)).alias("s")).where("m > 1")
     blocks = column.groupBy("m", "x", "s").agg(F.min("h").alias("h"), F.count("*").alias("w")).select("h", "m", "w")
-    members = kept(postings.join(blocks, "h").select(F.col("h").alias("block"), "m", "w", "rep", "n"), "members")
+    members = scratch.written(few(postings.join(blocks, "h").select(F.col("h").alias("block"), "m", "w", "rep", "n")), "members")
+    sizes = scratch.written(few(rows.select("k", "n", "sig")), "sizes")
+    scratch.drop(rows, classes)
 
     small, large = members.where(F.col("m") <= WHOLE_BLOCK), members.where(F.col("m") > WHOLE_BLOCK)
     other = small.select("block", F.col("rep").alias("b"), F.col("n").alias("nb"))
@@ -315,20 +350,22 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
     least = F.ceil((na + nb) * F.lit(percent) / F.lit(100.0 + percent))  # overlap that a link needs
     rest = F.greatest(*[n - F.least(n, n - F.ceil(n * F.lit(percent) / 100) + SHARED) for n in (na, nb)])
     enough = F.greatest(F.least(F.lit(SHARED), F.ceil(F.greatest(na, nb) * F.lit(percent) / 100)), least - rest)
-    pairs = kept(met.groupBy("a", "b").agg(F.sum("w").alias("shared"), enough.alias("enough")).where("shared >= enough").select("a", "b"), "pairs")
+    pairs = scratch.written(few(met.groupBy("a", "b").agg(F.sum("w").alias("shared"), enough.alias("enough")).where("shared >= enough").select("a", "b")), "pairs")
     wanted = pairs.select(F.col("a").alias("rep")).union(pairs.select("b")).union(large.select("rep")).distinct()
-    sets = kept(_sets_of(docs, wanted, width, text, key), "sets")
-    links = [kept(_overlaps(pairs, sets, percent).where("linked").select("a", "b"), "links")]
-
-    links += _large_blocks(large, sets, percent)
-    comps = components(reduce(DataFrame.union, links))
-    moved = classes.select("sig", "rep", "copies").join(comps.withColumnRenamed("node", "rep"), "rep", "left").where("copies > 1 OR comp IS NOT NULL").select("sig", F.coalesce("comp", "rep").alias("component_id"))
-    out = rows.select("k", "n", "sig").join(moved, "sig", "left")
-    return out.select(F.col("k").alias(key), F.col("n").cast("bigint").alias("n_shingles"), F.coalesce("component_id", "k").cast(kind).alias("component_id"))
+    sets = scratch.held(_sets_of(docs, wanted, width, text, key))
+    links = [_linked(pairs, sets, percent), *_large_blocks(large, sets, percent, scratch)]
+    comps = components(reduce(DataFrame.union, links), scratch)
+    same = sizes.where("sig IS NOT NULL AND k IS NOT NULL").groupBy("sig").agg(F.min("k").alias("rep"), F.count("*").alias("copies"))
+    moved = same.join(comps.withColumnRenamed("node", "rep"), "rep", "left").where("copies > 1 OR comp IS NOT NULL").select("sig", F.coalesce("comp", "rep").alias("component_id"))
+    moved = scratch.written(few(moved), "components")
+    scratch.drop(*scratch.frames, *[df for df, _ in scratch.folders.values() if df is not sizes and df is not moved])
+    out = sizes.join(moved, "sig", "left")
+    return out.select(F.col("k").alias(key), F.col("n").cast("bigint").alias("n_shingles"), F.when(F.col("k").isNotNull(), F.coalesce("component_id", "k")).cast(kind).alias("component_id"))
 
 
 def one_of_each(docs: DataFrame, found: DataFrame, key: str = "doc_id") -> DataFrame:
-    """The documents that are the first of their component."""
+    """The documents that are the first of their component. Those without a key all stay; of rows
+    that repeat a key all stay or go together."""
     return docs.join(found.where(F.col(key) != F.col("component_id")).select(key).distinct(), key, "left_anti").select(docs.columns)
 
 
