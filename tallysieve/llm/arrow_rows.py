@@ -33,6 +33,27 @@ def map_rows(df: DataFrame, columns: list[str], make: Callable[[], Callable[...,
     return df.select(*[df[c] for c in columns]).mapInArrow(run, schema)
 
 
+def keep_rows(df: DataFrame, text: str, make: Callable[[], Callable[[list], list[bool]]]) -> DataFrame:
+    """The rows, with all their columns, for whose text a function says so: decided where the rows
+    are, without an exchange, whether or not they have an id.
+
+    ``make`` runs once in each task and returns the function from a list of texts to booleans.
+    """
+    at = df.columns.index(text)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        work = make()
+        try:
+            for batch in batches:
+                for part in slices(batch):
+                    yield part.filter(pa.array(work(part.column(at).to_pylist()), pa.bool_()))
+        finally:
+            del work
+            release_memory()
+
+    return df.mapInArrow(run, df.schema)
+
+
 def slices(batch: pa.RecordBatch, size: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
     """The rows of a batch in equal counts of about ``size`` bytes; none for an empty batch."""
     step = max(1, batch.num_rows * size // max(batch.nbytes, 1))
