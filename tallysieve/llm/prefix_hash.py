@@ -21,12 +21,12 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from tallysieve.llm import textvec as tv
-from tallysieve.llm.arrow_rows import map_rows, texts_of
+from tallysieve.llm.arrow_rows import map_rows, release_memory, slices, texts_of
 
 PRIME = (1 << 31) - 1
 BASES = (1_073_807_359, 736_338_717)
@@ -202,52 +202,65 @@ def compared(texts: list[str], follows: list[bool]) -> dict[str, list]:
 def neighbour_frame(df: DataFrame, make_rows: Callable[[list[str], list[bool]], dict[str, list]], schema: str, text: str = "text", key: str = "doc_id") -> DataFrame:
     """Apply a function to the texts in descending order of the key, with marks of those that the next row follows.
 
-    The rows are dealt out by ranges of the key, whose bounds are quantiles; each range also
+    The rows are dealt out by ranges of the key, each to the partition of its number; each range also
     gets the first row of the range that follows (after the last: of the first), so that one
-    exchange of the texts suffices and no order over all rows is made in one task.
+    exchange of the texts suffices and no order over all rows is made in one task. The bounds of the
+    ranges are quantiles of a sample of the keys; they decide how even the ranges are, never the result.
     """
     spark = df.sparkSession
+    kind = df.schema[key].dataType.simpleString()
     parts = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
-    rows = df.select(df[key].cast("bigint").alias("k"), F.coalesce(df[text], F.lit("")).alias("t"))
-    keys = rows.select("k")
-    bounds = sorted(set(map(int, keys.approxQuantile("k", [i / parts for i in range(1, parts)], 0.2 / parts)))) if parts > 1 else []
-    dealt = rows.withColumn("part", _range_of(F.col("k"), bounds))
-    first = keys.withColumn("part", _range_of(F.col("k"), bounds)).groupBy("part").agg(F.max("k").alias("top"))
-    # one row of two numbers for each range, so few that every task can hold them; the texts are not moved for it
+    rows = df.select(df[key].alias("k"), F.coalesce(df[text], F.lit("")).alias("t"))
+    bounds = _bounds(rows.select("k"), parts)
+    number = _range_of(F.col("k"), bounds, kind)
+    dealt = rows.withColumn("part", number)
+    first = dealt.groupBy("part").agg(F.max("k").alias("top"))
+    # one row of two values for each range, so few that every task can hold them; the texts are not moved for it
     heads = (
         dealt.join(F.broadcast(first.withColumnRenamed("part", "of")), (F.col("part") == F.col("of")) & F.col("k").eqNullSafe(F.col("top")))
         .groupBy("part")
         .agg(F.max("t").alias("t"))
     )
-    # one row for each range: parts are few, so their order is made in one task
+    # one row for each range: their order is made in one task
     order = first.select("part", F.lead("part").over(Window.orderBy(F.desc("part"))).alias("next"), F.max("part").over(Window.partitionBy(F.lit(0))).alias("last"))
-    halo = order.select(F.col("part").alias("to"), F.coalesce("next", "last").alias("part")).join(heads, "part").select(F.lit(None).cast("bigint").alias("k"), "t", F.col("to").alias("part"), F.lit(1).alias("halo"))
+    halo = order.select(F.col("part").alias("to"), F.coalesce("next", "last").alias("part")).join(heads, "part").select(F.lit(None).cast(kind).alias("k"), "t", F.col("to").alias("part"), F.lit(1).alias("halo"))
     both = dealt.withColumn("halo", F.lit(0)).unionByName(halo)
-    sorted_rows = both.repartition(parts, "part").sortWithinPartitions(F.desc("part"), "halo", F.desc_nulls_last("k"), F.desc("t"))
+    sorted_rows = both.repartitionById(len(bounds) + 2, F.col("part")).sortWithinPartitions(F.desc("part"), "halo", F.desc_nulls_last("k"), F.desc("t"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[tuple] = []
         for batch in batches:
-            held += zip(*(c.to_pylist() for c in batch.columns), strict=True)
-            follows = [not halo and p == q for (_, _, p, halo), (_, _, q, _) in zip(held, held[1:], strict=False)]
-            if any(follows):
-                ids = [row[0] for row, ok in zip(held, follows, strict=False) if ok]
-                yield pa.RecordBatch.from_pydict({"k": pa.array(ids, pa.int64()), **make_rows([row[1] for row in held], follows)})
-            held = held[-1:]
-
-    return sorted_rows.mapInArrow(run, f"k bigint, {schema}").withColumnRenamed("k", key)
-
-
-def _range_of(key, bounds: list[int]):
-    """Number of the range of a key: how many bounds are at or below it (binary search as nested conditions); null: -1."""
-
-    def search(low: int, high: int):
-        if low == high:
-            return F.lit(low)
-        middle = (low + high) // 2
-        return F.when(key >= bounds[middle], search(middle + 1, high)).otherwise(search(low, middle))
-
-    return F.when(key.isNull(), F.lit(-1)).otherwise(search(0, len(bounds)))
+            own_type = batch.schema.field(0).type
+            for part in slices(batch):
+                held += zip(*(c.to_pylist() for c in part.columns), strict=True)
+                follows = [not halo and p == q for (_, _, p, halo), (_, _, q, _) in zip(held, held[1:], strict=False)]
+                if any(follows):
+                    ids = [row[0] for row, ok in zip(held, follows, strict=False) if ok]
+                    yield pa.RecordBatch.from_pydict({"k": pa.array(ids, own_type), **make_rows([row[1] for row in held], follows)})
+                held = held[-1:]
+        release_memory()
+
+    return sorted_rows.mapInArrow(run, f"k {kind}, {schema}").withColumnRenamed("k", key)
+
+
+def _bounds(keys: DataFrame, parts: int) -> list:
+    """Ascending keys between the ranges, parts - 1 at most."""
+    if parts < 2:
+        return []
+    n = keys.count()
+    share = min(1.0, min(50 * parts, 1_000_000) / max(n, 1))
+    seen = sorted(r.k for r in (keys.sample(share, 1) if share < 1 else keys).where("k IS NOT NULL").collect())
+    return sorted({seen[len(seen) * i // parts] for i in range(1, parts)}) if seen else []
+
+
+def _range_of(key: Column, bounds: list, kind: str) -> Column:
+    """Number of the range of a key: 0 for null, else one more than the bounds at or below it, by binary search in one array."""
+    if not bounds:
+        return F.when(key.isNull(), 0).otherwise(1)
+    held = F.array(*[F.lit(b).cast(kind) for b in bounds])
+    steps = F.array(*[F.lit(1 << i) for i in range(len(bounds).bit_length() - 1, -1, -1)])
+    below = F.aggregate(steps, F.lit(0), lambda at, step: F.when(F.get(held, at + step - 1) <= key, at + step).otherwise(at))
+    return F.when(key.isNull(), F.lit(0)).otherwise(below + 1)
 
 
 FINGERPRINT_COLUMNS = "n_chars bigint, edited_sha256 string, fingerprint string, edited_fingerprint string, near_edited double, near_next double, common_start bigint"
