@@ -6,7 +6,9 @@ import re
 import numpy as np
 import pytest
 
-from tallysieve.llm import bpe_codec, decontam, ngram_join, pii_feistel, prefix_hash, quality_gam, repair_store, secret_scan, textvec, toxicity_mil
+from pyspark.sql import functions as F
+
+from tallysieve.llm import bpe_codec, decontam, labelled, ngram_join, pii_feistel, prefix_hash, quality_gam, repair_store, secret_scan, textvec, toxicity_mil
 from tallysieve.llm.tables import public_vocabulary
 
 ALPHABET = "aB's'tredllm  \n\t \u0085é1٣²中!?_-'\U0001f600\x1c"
@@ -53,7 +55,7 @@ def test_store_encoder_equals_the_library_and_grammar_round_trips():
     for n in (1, 2, 500, 20_000):
         for most in (1, 2, 40):
             values = rng.integers(0, most, n).astype(np.uint32)
-            one = repair_store.Segment(repair_store.pack([0], values, np.array([0, n])))
+            one = repair_store.Shard(repair_store.pack([0], values, np.array([0, n])))
             assert (one.all_ids() == values).all()
             a, b = sorted(rng.integers(0, n + 1, 2).tolist())
             assert (one.ids(a, b) == values[a:b]).all()
@@ -86,6 +88,38 @@ def test_neighbours_by_brute_force(spark):
         assert abs(r.near_edited - prefix_hash.likeness(r.fingerprint, r.edited_fingerprint)) < 1e-12
 
 
+@pytest.mark.parametrize("kind", ["bigint", "string", "date"])
+def test_neighbours_by_keys_of_any_type_and_even_ranges(spark, kind):
+    import datetime as dt
+
+    texts = random_texts(120, 11, 50)
+    keys = {"bigint": lambda i: i * i * i - 500_000, "string": lambda i: f"id-{i % 7}-{i}", "date": lambda i: dt.date(2000, 1, 1) + dt.timedelta(days=i)}[kind]
+    rows = [(keys(i), t) for i, t in enumerate(texts)] + [(None, "without")]
+    frame = spark.createDataFrame(rows, f"doc_id {kind}, text string").repartition(3)
+    got = prefix_hash.neighbour_frame(frame, prefix_hash.compared, prefix_hash.FINGERPRINT_COLUMNS)
+    assert got.schema["doc_id"].dataType == frame.schema["doc_id"].dataType
+    order = [*sorted((r for r in rows if r[0] is not None), reverse=True), rows[-1]]
+    want = {k: hashlib.sha256(prefix_hash.half_replaced(t, u).encode()).hexdigest() for (k, t), (_, u) in zip(order, [*order[1:], order[0]], strict=True)}
+    assert {r.doc_id: r.edited_sha256 for r in got.collect()} == want
+    plan = got._jdf.queryExecution().executedPlan().toString()
+    assert "REPARTITION_BY_NUM" in plan or "direct" in plan.lower() or "passthrough" in plan.lower(), plan[:2000]
+
+
+def test_likeness_is_near_the_dice_value_of_all_spans():
+    rng = random.Random(12)
+    word = lambda: "".join(rng.choice("abcdefghij") for _ in range(5))
+    errors = []
+    for share in (0.0, 0.3, 0.6, 0.9):
+        for _ in range(20):
+            a = [word() for _ in range(300)]
+            b = [w if rng.random() < share ** 0.33 else word() for w in a]
+            texts = [" ".join(a), " ".join(b)]
+            sets = [{t[i : i + prefix_hash.SPAN] for i in range(len(t) - prefix_hash.SPAN + 1)} for t in texts]
+            true = 2 * len(sets[0] & sets[1]) / (len(sets[0]) + len(sets[1]))
+            errors.append(prefix_hash.likeness(*prefix_hash.fingerprints(prefix_hash.PrefixHashes(texts))[0]) - true)
+    assert abs(np.mean(errors)) < 0.03 and np.std(errors) < 0.12 and max(map(abs, errors)) < 0.35
+
+
 def test_base_secrets_by_plain_matching():
     assign = re.compile(r"""((?i:password|passwd|secret|token|api_?key))["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.ASCII)
     rng = random.Random(5)
@@ -254,6 +288,83 @@ def test_cards_end_where_their_check_digit_is_right(spark):
     assert out[5].n_card == 0 and (out[6].text, out[7].text) == (rows[5][1], rows[6][1])
 
 
+def test_phones_stay_linked_however_they_are_written(spark):
+    rows = [
+        (1, "+1 (768) 555-9731 or +17685559731 or 768-555-9731"), (2, "(768) 555-9731"), (3, "+49 30 1234 5678"), (4, "+493012345678"), (5, "+352 621 123 456"), (6, "+352621123456"),
+        (7, "Mail Ann.Lee7@Example.org or ann.lee7@Example.org"), (8, "order 1234567890123456 stays"),
+    ]
+    frame = spark.createDataFrame(rows, "doc_id bigint, text string").selectExpr("*", "'x' AS n_email", "5 AS __found", "6 AS n_pii")
+    found = pii_feistel.pseudonymise(frame, "k1")
+    assert found.columns[:5] == ["doc_id", "text", "n_email", "__found", "n_pii"] and "n_pii_" in found.columns
+    out = {r.doc_id: r for r in found.collect()}
+    only = lambda t: re.sub(r"\D", "", t)
+    a, b, c = out[1].text.split(" or ")
+    assert only(a) == only(b) and only(a) == "1" + only(c) != "17685559731" and only(out[2].text) == only(c) and a.startswith("+1 (")
+    assert only(out[3].text) == only(out[4].text) != "493012345678" and out[3].text.startswith("+49 ")
+    assert only(out[5].text) == only(out[6].text) != "352621123456" and out[5].text.startswith("+352 ")
+    one, two = re.fullmatch(r"Mail ([A-Z][a-z]{2}\.[A-Z][a-z]{2}\d@Example.org) or ([a-z]{3}\.[a-z]{3}\d@Example.org)", out[7].text).groups()
+    assert one.lower() == two.lower() != "ann.lee7@example.org" and out[8].text == rows[7][1]
+    assert out[1].n_email == "x" and out[7].n_email_ == 2 and out[1].n_pii_ == 3
+
+
+def valid_cut(found, valid, usual):
+    """The valid strings among the cuts of what matched, those to be tried first in front."""
+    cuts = {m[:n] for m in found for n in range(1, len(m) + 1) if m[n - 1].isalnum() and not (n < len(m) and m[n].isalnum())}
+    return sorted(filter(valid, cuts), key=lambda x: (not usual(x), -len(x), x))
+
+
+def test_pseudonyms_of_whole_texts_by_brute_force(spark, sf_dir):
+    """Matches found again in plain Python: all else is unchanged, formats and checks hold, equal values have equal pseudonyms and others have others."""
+    iban_ok = lambda x: int("".join(str(int(c, 36)) for c in x.replace(" ", "")[4:] + x.replace(" ", "")[:4])) % 97 == 1
+    digits = lambda x: re.sub(r"\D", "", x)
+    rules = {
+        "iban": (lambda x: re.fullmatch(pii_feistel.PATTERNS["iban"], x) and iban_ok(x), lambda x: pii_feistel.IBAN_LENGTHS.get(x[:2]) == len(x.replace(" ", ""))),
+        "card": (lambda x: re.fullmatch(pii_feistel.PATTERNS["card"], x) and luhn(digits(x)), lambda x: True),
+    }
+    docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text")
+    extra = [(10_000 + i, t) for i, t in enumerate(["a 4111 1111 1111 1111 b +1 (768) 555-9731", "4111111111111111, +17685559731; x@y.org X@y.org", "DE89370400440532013000 on 2024-02-29", "DE89 3704 0044 0532 0130 00 on 29.02.2024", None, ""])]
+    docs = docs.unionByName(spark.createDataFrame(extra, "doc_id bigint, text string"))
+    new = {r.doc_id: r for r in pii_feistel.pseudonymise(docs, "k").collect()}
+    pseudonym, many = {}, 0
+    for r in docs.collect():
+        text, out = r.text, new[r.doc_id].text
+        if not text:
+            assert out == text
+            continue
+        strings = {kind: valid_cut([m for m in re.findall(pii_feistel.CHECKED[kind][2], text, re.ASCII)], *rules[kind]) for kind in rules}
+        parts = []
+        for kind, pattern in pii_feistel.PATTERNS.items():
+            if kind in rules:
+                before, after, _ = pii_feistel.CHECKED[kind]
+                pattern = f"{before}(?:{'|'.join(strings[kind])}){after}" if strings[kind] else "(?!)"
+            parts.append(f"(?P<{kind}>{pattern})")
+        at = shift = 0
+        for m in re.finditer("|".join(parts), text, re.ASCII):
+            s, e = m.span()
+            assert out[at + shift : s + shift] == text[at:s]
+            got, at = out[s + shift : e + shift], e
+            if m.lastgroup == "ip":  # addresses may change their length
+                got = re.match(r"[0-9]+(?:\.[0-9]+){3}", out[s + shift :]).group()
+                shift += len(got) - (e - s)
+            assert m.lastgroup == "ip" or re.sub(r"[0-9]", "0", re.sub("[a-z]", "a", re.sub("[A-Z]", "A", got))) == re.sub(r"[0-9]", "0", re.sub("[a-z]", "a", re.sub("[A-Z]", "A", m.group())))
+            kind, many = m.lastgroup, many + 1
+            old_value, new_value = (re.sub(r"[ ()-]|(?<=\d)\.(?=\d)", "", x).lower() if kind in ("iban", "card", "phone", "ssn", "email") else x for x in (m.group(), got))
+            if kind == "email":
+                old_value, new_value = m.group().lower(), got.lower()
+            assert pseudonym.setdefault((kind, old_value), new_value) == new_value
+            if kind == "iban":
+                assert iban_ok(got)
+            if kind == "card":
+                assert luhn(digits(got))
+            if kind == "ip" and all(int(x) <= 255 for x in m.group().split(".")):
+                assert all(int(x) <= 255 for x in got.split("."))
+        assert out[at + shift :] == text[at:]
+    assert many > 20
+    for kind in pii_feistel.PATTERNS:
+        values = [(o, n) for (k, o), n in pseudonym.items() if k == kind]
+        assert len({n for _, n in values}) == len({o for o, _ in values})
+
+
 def test_repeated_and_one_class_secrets_are_found():
     novelty = secret_scan.Novelty()
     rng = random.Random(8)
@@ -278,7 +389,7 @@ def test_store_takes_added_tokens_as_the_library_does(spark, tmp_path):
     library = Tokenizer.from_str(vocabulary)
     texts = [*random_texts(40, 9), "a<|endoftext|> b", "<|endoftext|>", "<|endoftext|><|endoftext|>  x's\n<|endoftext|", "after <|endoftext |>", "é <|endoftext|>\U0001f600"]
     path = str(tmp_path / "store")
-    repair_store.write_store(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string"), vocabulary, path, shards=2)
+    repair_store.write_store(spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string"), vocabulary, path, files=2)
     got = {r.doc_id: r for r in repair_store.decoded(repair_store.read_store(spark, path), "doc_id", repair_store.with_checksums, "n_tokens bigint, ids_crc32 bigint").collect()}
     start = 0
     for i, text in enumerate(texts):
@@ -292,3 +403,58 @@ def test_grammar_goes_on_until_no_pair_is_frequent():
     rules, lengths, symbols = repair_store.compress(ids)
     assert (repair_store.expand(1000, rules, lengths, symbols) == ids).all()
     assert len(symbols) < 2 * repair_store.LEAST and lengths.max() > 64
+
+
+def test_window_index_is_bounded_and_blocks_agree(spark):
+    rng = random.Random(13)
+    for vocabulary, size in ((["a", "b"], 400), ([f"w{i}" for i in range(5000)], 300), (["\u00e9" * 5, "long" * 30], 50)):
+        items = [(f"i{k}", " ".join(rng.choice(vocabulary) for _ in range(rng.choice([1, 3, 10, 30, size])))) for k in range(200)]
+        index = decontam.WindowIndex(items, lambda words: np.zeros(len(words), np.int64))
+        assert index.nbytes <= decontam.INDEX_FACTOR * max(1024, sum(len(t.encode()) for _, t in items))
+    words = [f"w{i}" for i in range(300)]
+    items = spark.createDataFrame([(f"i{k}", " ".join(rng.choice(words) for _ in range(30))) for k in range(50)], "item_id string, text string")
+    texts = [r.text for r in items.collect()]
+    docs = spark.createDataFrame([(i, f"before {texts[i % 50][20:120]} after" if i % 2 else "nothing of them") for i in range(60)] + [(None, texts[3]), (None, "clean")], "doc_id bigint, text string")
+    one, many = (sorted(map(tuple, decontam.contamination_digest(decontam.contamination(docs, items, block_bytes=b)).collect()), key=str) for b in (1 << 20, 500))
+    assert one == many and sum(r[2] > 0 for r in one) > 20
+    left = decontam.cleaned(docs, items).collect()
+    assert sum(r.doc_id is None for r in left) == 1 and len(left) == sum(r[2] == 0 for r in one)
+
+
+def test_rows_without_an_id_and_with_one_id_are_judged_by_their_own_text(spark):
+    model = toxicity_mil.Model({"vile": 20.0}, -6.0)
+    docs = spark.createDataFrame([(1, "fine", 1), (1, "vile brute", 2), (None, "vile", 3), (None, "good", 4), (None, None, 5), (2, "", 6)], "doc_id bigint, text string, other int")
+    assert sorted(r.other for r in toxicity_mil.without_toxic(docs, model).collect()) == [1, 4, 5, 6]
+    found = ngram_join.jaccard_components(docs.withColumn("text", F.lit("a b c d e f")))
+    assert {(r.doc_id, r.component_id) for r in found.collect()} == {(1, 1), (2, 1), (None, None)}
+    assert sorted(r.other for r in ngram_join.one_of_each(docs, found).collect()) == [1, 2, 3, 4, 5]
+
+
+def test_large_group_that_does_not_link(spark):
+    """Rows that share a passage and yet do not link, in chains: all in one group, none in one component but the planted ones."""
+    rng = random.Random(14)
+    base = [f"b{i}" for i in range(60)]
+    docs = []
+    for i in range(1200):
+        own = [f"u{i}-{j}" for j in range(9)]
+        docs.append((i, " ".join([*base[i % 3 :], *own])))
+    docs += [(5000 + i, docs[i][1] + " end") for i in range(0, 1200, 100)]
+    rng.shuffle(docs)
+    got = {r.doc_id: r.component_id for r in ngram_join.jaccard_components(spark.createDataFrame(docs, "doc_id bigint, text string"), 1, 90).collect()}
+    assert got == {i: i - 5000 if i >= 5000 else i for i, _ in docs}
+
+
+@pytest.mark.parametrize("target", ["toxic", "quality"])
+def test_held_out_labels(spark, target):
+    """Precision and recall on rows that the fit has not seen."""
+    folder = "/root/testdata/sf0.1" if target == "toxic" else "/root/testdata/sf0.01"
+    docs, labels = spark.read.parquet(f"{folder}/documents.parquet"), spark.read.parquet(f"{folder}/labels.parquet")
+    held = docs.join(labels.where(labelled.fold(F.col("doc_id")) == 0).select("doc_id", F.col(target).alias("y")).where("y IS NOT NULL"), "doc_id")
+    if target == "toxic":
+        scored = toxicity_mil.toxicity_digest(toxicity_mil.score_frame(held, toxicity_mil.fit_frame(docs, labels)))
+    else:
+        scored = quality_gam.quality_digest(quality_gam.score_frame(held, quality_gam.fit_frame(docs, labels)))
+    rows = scored.join(held.select("doc_id", "y"), "doc_id").collect()
+    hit = sum(r.predicted == r.y == 1 for r in rows)
+    recall, precision = hit / sum(r.y for r in rows), hit / sum(r.predicted for r in rows)
+    assert recall >= 0.9 and precision >= 0.95, (recall, precision, len(rows))
