@@ -20,7 +20,7 @@ from tallysieve.llm.tables import kept, public_vocabulary, table
 
 def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     model = toxicity_mil.fit_frame(docs, table(spark, sf_dir, "labels"))
-    return toxicity_mil.without_toxic(docs, toxicity_mil.score_frame(docs, model))
+    return toxicity_mil.without_toxic(docs, model)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -28,7 +28,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return decontam.cleaned(docs, decontam.contamination(docs, table(spark, sf_dir, "benchmark")))
+    return decontam.cleaned(docs, table(spark, sf_dir, "benchmark"))
 
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
