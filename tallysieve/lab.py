@@ -232,8 +232,10 @@ def timed_frame(keys: DataFrame, design: str, size: float, specs: list[HashSpec]
     some = below[0]
     for other in below[1:]:
         some = some | other
-    values = F.filter(F.array(*[F.struct(F.lit(i).alias("i"), F.when(b, v).alias("h")) for i, (v, b) in enumerate(zip(h, below, strict=True))]), lambda x: x.h.isNotNull())
-    near = keys.where(some).select(F.explode(values).alias("x")).select("x.i", "x.h")
+    cuts = F.array(*[F.lit(x.threshold(min(1.0, 4 * k / max(1, n)))) for x in specs])
+    values = F.filter(F.transform("hs", lambda v, i: F.struct(i.alias("i"), v.alias("h"))), lambda x: x.h < F.get(cuts, x.i))
+    # the few that are left are exchanged before their hashes are made again, as a column: one generated method for all would be too large
+    near = keys.where(some).distinct().select(F.array(*h).alias("hs")).select(F.explode(values).alias("x")).select("x.i", "x.h")
     return near.groupBy("i").agg(F.slice(F.array_sort(F.collect_list("h")), 1, k).alias("hs")).agg(F.max(F.element_at("hs", -1)).alias("last"))
 
 

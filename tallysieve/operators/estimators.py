@@ -156,8 +156,10 @@ def median_distinct(df: DataFrame, key: str, k: int, specs: list[HashSpec], form
             values = rows.distinct().select(F.posexplode(F.array(*hashes)).alias("i", "h"))
         else:
             below = [h < F.lit(s.threshold(cut)) for h, s in zip(hashes, specs, strict=True)]
-            near = F.filter(F.array(*[F.struct(F.lit(i).alias("i"), F.when(b, h).alias("h")) for i, (h, b) in enumerate(zip(hashes, below, strict=True))]), lambda v: v.h.isNotNull())
-            values = rows.where(reduce(Column.__or__, below)).select(F.explode(near).alias("v")).select("v.i", "v.h")
+            cuts = F.array(*[F.lit(s.threshold(cut)) for s in specs])
+            near = F.filter(F.transform("hs", lambda h, i: F.struct(i.alias("i"), h.alias("h"))), lambda v: v.h < F.get(cuts, v.i))
+            # the few keys that are left meet before their hashes are made again, as a column: one generated method for all would be too large
+            values = rows.where(reduce(Column.__or__, below)).distinct().select(F.array(*hashes).alias("hs")).select(F.explode(near).alias("v")).select("v.i", "v.h")
         ranked = values.distinct().withColumn("rank", F.row_number().over(Window.partitionBy("i").orderBy("h"))).where(F.col("rank") <= need)
         return ranked.groupBy("i").agg(F.count("*").alias("stored"), F.max("h").alias("last"))
 
