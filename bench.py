@@ -34,17 +34,22 @@ def main() -> None:
         began = time.perf_counter()
         workloads.QUERIES[name](spark, SF_DIR).write.format("noop").mode("overwrite").save()
         seconds[name] = round(time.perf_counter() - began, 3)
-    # time of one experiment by family over consecutive keys, and the worst error over seeds beside it
-    times = int(os.environ.get("BENCH_TIMES", "4"))
-    keys = key_set(spark, SF_DIR, "enlarged", times)
-    n = keys.count()
-    families = {}
-    for design, size in (("threshold", 8e-4), ("bottom_k", 3500)):
-        for row in lab.time_per_trial(keys, design, size, (*lab.SINGLE, lab.Setting("mulmodprime", 5)), 1):
-            families[f"{design}/{row['family']}"] = {"seconds": round(row["seconds"], 3), "net": round(row["net"], 3), "keys_per_second": round(n / max(row["seconds"], 1e-9))}
+    # time of one experiment by family, net of the scan, as a ratio to one tabulation sketch; and the worst error over seeds beside it
+    least, runs = int(os.environ.get("BENCH_KEYS", "5000000")), int(os.environ.get("BENCH_RUNS", "10"))
+    families, n = {}, 0
+    plans = (
+        ("bottom_k", False, lab.SINGLE, lambda n: 3500), ("bottom_k_random", True, (lab.Setting("permtab"), lab.Setting("mulshift", 5), lab.Setting("mulmodprime", 5)), lambda n: 3500),
+        ("threshold", False, lab.SINGLE, lambda n: 8e-4), ("threshold_random", True, (lab.Setting("permtab"), lab.Setting("mulshift", 5), lab.Setting("mulmodprime", 5)), lambda n: 0.16),
+    )
+    for label, random_keys, settings, size in plans:
+        rows = workloads._times(spark, SF_DIR, label.removesuffix("_random"), random_keys, settings, size, least, runs).collect()
+        base = max(rows[0].net, 1e-9)
+        for r in rows:
+            n = r["keys"]
+            families[f"{label}/{r.family}"] = {"seconds": round(r.seconds, 3), "net": round(r.net, 3), "ns_per_key": round(r.ns_per_key, 2), "to_permtab": round(r.net / base, 2)}
     held = key_set(spark, SF_DIR, "customers")
-    worst = {r.family: round(r.max_abs, 4) for r in lab.error_stats(lab.trials(spark, held, "threshold", 0.548, 100, lab.SINGLE)).collect()}
-    print(json.dumps({"metric": "headline queries", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": os.path.basename(SF_DIR.rstrip("/")), "keys": n, "families": families, "worst_error_100_seeds": worst}))
+    worst = {r.family: round(r.max_abs, 4) for r in lab.error_stats(lab.trials(spark, held, "threshold", 0.548, 1000, lab.SINGLE)).collect()}
+    print(json.dumps({"metric": "headline queries", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": os.path.basename(SF_DIR.rstrip("/")), "keys": n, "runs": runs, "families": families, "worst_error_1000_seeds": worst}))
 
 
 if __name__ == "__main__":

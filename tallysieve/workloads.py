@@ -769,7 +769,8 @@ def _times(spark: SparkSession, sf_dir: str, design: str, random_keys: bool, set
     n = max(1, table(spark, sf_dir, "orders").count())
     keys = key_set(spark, sf_dir, "enlarged", -(-(least or TIMED_KEYS) // n))
     if random_keys:
-        keys = keys.select(text_key(F.col("key").cast("string")).alias("key"))
+        # random keys of 32 bits, which the narrow multiply-shift takes too
+        keys = keys.select(F.shiftright(text_key(F.col("key").cast("string")), 28).alias("key"))
     path = shared_folder(spark, "timing-keys")
     keys.repartition(2 * spark.sparkContext.defaultParallelism).write.parquet(path)  # materialised, so that making the keys is not timed
     held = spark.read.parquet(path)
@@ -787,7 +788,7 @@ QUERIES["w05_time_bottom_k_median"] = _timed("bottom_k", True, lab.REPEATED, lam
 QUERIES["w09_time_threshold"] = _timed("threshold", False, lab.SINGLE, lambda n: 8e-4)
 QUERIES["w10_time_threshold_median"] = _timed("threshold", True, lab.REPEATED, lambda n: 0.16)
 #: The digest and the polynomial of degree 100 beside tabulation, on fewer keys: their times are a matter of nanoseconds a key.
-QUERIES["w04_time_slow_families"] = _timed("threshold", False, lab.SLOW, lambda n: 0.16, 200_000, 2)
+QUERIES["w04_time_slow_families"] = _timed("threshold", False, lab.SLOW, lambda n: 0.16, 150_000, 1)
 
 
 @query("w00_error_and_time")
