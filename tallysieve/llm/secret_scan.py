@@ -7,7 +7,8 @@ behind an equals sign, are no part of the surroundings, so that a key is not exp
 itself. Strings that neither the surroundings nor the dictionary explain are reported, unless
 a fixed pattern already covers them.
 
-Offsets are code points, end exclusive; the span of an assignment is its value (group 2).
+Offsets are code points, end exclusive. The span of an assignment, which is what gets masked,
+is its value (group 2); its match begins with the name before. Digests list whole matches.
 Edge cases: null and empty texts have no spans; overlaps between kinds all stay; repeated
 rows give repeated results; an empty table gives an empty result.
 """
@@ -60,6 +61,8 @@ class Span(NamedTuple):
     start: int
     end: int
     marginal: int | None
+    #: Where the whole match begins; it ends with the span.
+    match: int
 
 
 def value_of(word: str) -> str:
@@ -105,16 +108,16 @@ class Novelty:
             before = without(text, value, max(0, s - AROUND), s, 0, s)
             added = self.marginal(before, word, without(text, value, e, min(len(text), e + AROUND), e, len(text)))
             if added >= self.ratio * len(word):
-                found.append(Span(NOVEL, s, e, added))
+                found.append(Span(NOVEL, s, e, added, s))
         return found
 
 
 def base_spans(text: str) -> list[Span]:
     """Matches of the fixed patterns, each kind leftmost and non-overlapping on its own."""
-    found = [Span(ASSIGN, *m.span(2), None) for m in _ASSIGN.finditer(text) if m.end(2) - m.start(2) >= 8]
+    found = [Span(ASSIGN, *m.span(2), None, m.start()) for m in _ASSIGN.finditer(text) if m.end(2) - m.start(2) >= 8]
     if "AKIA" in text:
-        found += [Span(ACCESS, *m.span(), None) for m in _ACCESS.finditer(text) if m.end() - m.start() >= 16]
-    return found + [Span(HEX, *m.span(), None) for m in _HEX.finditer(text)]
+        found += [Span(ACCESS, *m.span(), None, m.start()) for m in _ACCESS.finditer(text) if m.end() - m.start() >= 16]
+    return found + [Span(HEX, *m.span(), None, m.start()) for m in _HEX.finditer(text)]
 
 
 def scan(text: str, novelty: Novelty) -> list[Span]:
@@ -132,11 +135,11 @@ def redact(text: str, spans: list[Span]) -> str:
     return "".join([*out, text[at:]])
 
 
-_SPANS = pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int64()), ("end", pa.int64()), ("marginal", pa.int32())]))
+_SPANS = pa.list_(pa.struct([("kind", pa.string()), ("start", pa.int64()), ("end", pa.int64()), ("marginal", pa.int32()), ("match", pa.int64())]))
 
 
 def scan_frame(df: DataFrame, text: str = "text", key: str = "doc_id", ratio: float = 0.6) -> DataFrame:
-    """(key, spans) of every row; spans: array of kind, start, end and, for novel ones, marginal bytes."""
+    """(key, spans) of every row; spans: array of kind, start, end, marginal bytes (of novel ones) and begin of the match."""
 
     def make():
         novelty = Novelty(ratio=ratio)
@@ -147,7 +150,7 @@ def scan_frame(df: DataFrame, text: str = "text", key: str = "doc_id", ratio: fl
 
         return work
 
-    schema = f"k {df.schema[key].dataType.simpleString()}, spans array<struct<kind:string,start:bigint,end:bigint,marginal:int>>"
+    schema = f"k {df.schema[key].dataType.simpleString()}, spans array<struct<kind:string,start:bigint,end:bigint,marginal:int,match:bigint>>"
     return map_rows(df, [key, text], make, schema).withColumnRenamed("k", key)
 
 
@@ -163,7 +166,9 @@ def redact_frame(df: DataFrame, text: str = "text", ratio: float = 0.6) -> DataF
 
 
 def span_digest(found: DataFrame, key: str = "doc_id") -> DataFrame:
-    """Counts of the fixed patterns and digests of the spans."""
+    """Counts of the fixed patterns and digests of the whole matches, by begin, then kind."""
+    kinds = F.array(*map(F.lit, KINDS))
+    found = found.withColumn("spans", F.array_sort(F.transform("spans", lambda x: F.struct(x.match.alias("start"), F.array_position(kinds, x.kind).alias("at"), x.end.alias("end"), x.kind.alias("kind")))))
     base = F.filter("spans", lambda x: x.kind != NOVEL)
     listed = lambda spans: F.array_join(F.transform(spans, lambda x: F.concat_ws(":", x.kind, x.start.cast("string"), x.end.cast("string"))), ",")
     count = lambda kind: F.size(F.filter("spans", lambda x: x.kind == kind)).cast("bigint").alias(f"n_{kind}")
