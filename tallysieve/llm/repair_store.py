@@ -346,7 +346,9 @@ def read_store(spark: SparkSession, path: str, key: str = "doc_id") -> DataFrame
     """(key, start, n_tokens, ids): every document's ids from the files, and the ids of all documents before it."""
     stored = spark.read.parquet(path)
     # one row for each file: few numbers, summed in one task
-    totals = stored.groupBy("part").agg(F.sum(F.expr("cast(conv(hex(reverse(substring(starts, -4, 4))), 16, 10) as bigint)")).alias("n"))
+    # (the last four bytes of starts, of the lowest first: byte by byte, since reverse() takes binary for text)
+    last = F.concat(*[F.hex(F.substring("starts", -i, 1)) for i in (1, 2, 3, 4)])
+    totals = stored.groupBy("part").agg(F.sum(F.conv(last, 16, 10).cast("bigint")).alias("n"))
     before = totals.select("part", F.coalesce(F.sum("n").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("part_start"))
     return stored.join(F.broadcast(before), "part")
 

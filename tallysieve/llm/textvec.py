@@ -17,6 +17,13 @@ import numpy as np
 SPACE, LETTER, NUMBER, OTHER = 0, 1, 2, 3
 #: The code points of Unicode's White_Space property.
 WHITE_SPACE = [*range(0x09, 0x0E), 0x20, 0x85, 0xA0, 0x1680, *range(0x2000, 0x200B), 0x2028, 0x2029, 0x202F, 0x205F, 0x3000]
+#: Letters and numbers of Unicode 16, which the tokenizer libraries know and Python's older table does not.
+NEW_LETTERS = (
+    (0x1C89, 0x1C8B), (0xA7CB, 0xA7CE), (0xA7DA, 0xA7DD), (0x105C0, 0x105F4), (0x10D4A, 0x10D66), (0x10D6F, 0x10D86), (0x10EC2, 0x10EC5),
+    (0x11380, 0x1138A), (0x1138B, 0x1138C), (0x1138E, 0x1138F), (0x11390, 0x113B6), (0x113B7, 0x113B8), (0x113D1, 0x113D2), (0x113D3, 0x113D4),
+    (0x11BC0, 0x11BE1), (0x13460, 0x143FB), (0x16100, 0x1611E), (0x16D40, 0x16D6D), (0x18CFF, 0x18D00), (0x1E5D0, 0x1E5EE), (0x1E5F0, 0x1E5F1),
+)
+NEW_NUMBERS = ((0x10D40, 0x10D4A), (0x116D0, 0x116E4), (0x11BF0, 0x11BFA), (0x16130, 0x1613A), (0x16D70, 0x16D7A), (0x1CCF0, 0x1CCFA), (0x1E5F1, 0x1E5FB))
 CHUNK = 1 << 20
 #: Spans longer than this are hashed by a digest: a polynomial modulo 2^64 is weak for long structured strings.
 LONG_SPAN = 96
@@ -34,6 +41,9 @@ def char_classes() -> np.ndarray:
             table[cp] = LETTER
         elif kind == "N":
             table[cp] = NUMBER
+    for kind, ranges in ((LETTER, NEW_LETTERS), (NUMBER, NEW_NUMBERS)):
+        for begin, end in ranges:
+            table[begin:end] = kind
     table[WHITE_SPACE] = SPACE
     return table
 

@@ -53,6 +53,18 @@ def test_store_of_odd_rows(spark):
             before += r.n_tokens
 
 
+def test_store_starts_after_files_whose_counts_look_like_text(spark):
+    # as bytes, the lowest first, such counts hold characters of two bytes in UTF-8
+    with open(public_vocabulary("byte_bpe_50k.json"), encoding="utf-8") as f:
+        vocabulary = f.read()
+    path = shared_folder(spark, "test-starts")
+    lengths = (0xAEC2, 0xA1C3, 5)
+    docs = spark.createDataFrame([(i, " a" * (n - 1)) for i, n in enumerate(lengths)], "doc_id bigint, text string")
+    repair_store.write_store(docs, vocabulary, path, files=3)
+    rows = repair_store.decoded(repair_store.read_store(spark, path), "doc_id", repair_store.with_checksums, "n_tokens bigint, ids_crc32 bigint").collect()
+    assert sorted((r.doc_id, r.start, r.n_tokens) for r in rows) == [(i, sum(lengths[:i]), n) for i, n in enumerate(lengths)]
+
+
 def test_ledger_is_idempotent_and_compacts(spark):
     ledger = token_counts.CountLedger(spark, shared_folder(spark, "test-ledger"))
     assert ledger.totals().collect() == []
