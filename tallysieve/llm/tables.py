@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import os
 import tempfile
 import uuid
@@ -78,12 +79,16 @@ class Scratch:
         return out
 
     def drop(self, *done: DataFrame) -> None:
+        """Give these back, and with them the exchanges that no frame needs any more: executors keep
+        an exchange's files until the driver has collected the plan that it belongs to as garbage."""
         for df in done:
             if id(df) in self.folders:
                 delete(self.spark, self.folders.pop(id(df))[1])
             elif any(df is x for x in self.frames):
                 df.unpersist()
                 self.frames = [x for x in self.frames if x is not df]
+        gc.collect()
+        self.spark._jvm.System.gc()
 
     def close(self) -> None:
         self.drop(*self.frames, *[df for df, _ in self.folders.values()])
