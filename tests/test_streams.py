@@ -57,3 +57,21 @@ def test_rate_source_feeds_a_sample(spark, tmp_path):
     running.awaitTermination(4)
     running.stop()
     assert all(r.h < SPEC.threshold(0.5) for r in spark.table("rated").collect())
+
+
+def test_sessions_of_events_whose_ids_do_not_follow_their_times(spark, sf_dir, tmp_path):
+    """Copies with shifted ids begin anew in time; the streams still take all rows."""
+    import duckdb
+    from pyspark.sql import functions as F
+
+    from tallysieve import workloads
+
+    events = table(spark, sf_dir, "events")
+    n = events.count()
+    copies = spark.range(4).withColumnRenamed("id", "copy")
+    events.crossJoin(copies).withColumn("event_id", F.col("event_id") + F.col("copy") * n).withColumn("user_id", F.col("user_id") + F.col("copy") * 1000).drop("copy").write.parquet(str(tmp_path / "events.parquet"))
+    with duckdb.connect() as db:
+        db.execute(f"CREATE VIEW events AS SELECT * FROM read_parquet('{tmp_path}/events.parquet/*.parquet')")
+        for name in ("stream_sessions", "stream_first_seen"):
+            want = sorted(db.execute(workloads.ORACLES[name]).fetchall())
+            assert sorted(tuple(r) for r in workloads.QUERIES[name](spark, str(tmp_path)).collect()) == want and want
