@@ -167,3 +167,14 @@ def test_failures_obey_the_bounds(spark, sf_dir):
     assert len(rows) == 18
     for r in rows:
         assert r.failure_rate <= r.bound + 0.03 and r.covered >= 0.94
+
+
+def test_tables_of_bounds_come_from_lineitem(spark, sf_dir):
+    from tallysieve import workloads
+    from tallysieve.sources.tables import table
+
+    flags = {r[0] for r in table(spark, sf_dir, "lineitem").select("l_returnflag").distinct().collect()}
+    for name in ("bounds_table", "tails_table"):
+        assert {r.flag for r in workloads.QUERIES[name](spark, sf_dir).collect()} == flags
+    keys = table(spark, sf_dir, "lineitem").select("l_orderkey").distinct().count()
+    assert {(r.c, r["keys"], r.stored_bytes) for r in workloads.QUERIES["table_memory"](spark, sf_dir).collect()} == {(8, keys, 8 * keys), (4, keys, 8 * keys)}
