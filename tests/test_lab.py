@@ -1,6 +1,7 @@
 import numpy as np
 
 from tallysieve import lab
+from tallysieve.functions.families import hash_numpy
 from tallysieve.functions.seeds import HashSpec
 
 
@@ -100,3 +101,26 @@ def test_error_statistics_show_successes_apart(spark):
     rows = [("a", e) for e in (0.01, -0.01, 0.5)]
     made = lab.error_stats(spark.createDataFrame(rows, "family string, rel_err double")).first()
     assert abs(made.failure_rate - 1 / 3) < 1e-12 and abs(made.sd_of_successes - 0.01) < 1e-12 and made.sd > 0.2 and made.max_abs == 0.5
+
+
+def test_floor_sums_count_runs_of_keys_as_hashes_do():
+    for keys in (np.arange(30_000), np.r_[np.arange(7, 30_000), np.arange(1 << 40, (1 << 40) + 40_000)], np.arange((1 << 61) - 40_000, (1 << 61) - 1)):
+        runs = lab.runs_of(keys)
+        assert sum(n for _, n in runs) == len(keys)
+        for family, options in (("mulmodprime", {}), ("mulshift", {"variant": "w32"}), ("mulshift", {"variant": "w64"})):
+            if options.get("variant") == "w32" and keys[-1] >= 1 << 32:
+                continue
+            for seed in range(5):
+                spec = HashSpec.of(family, seed, **options)
+                for p in (1e-4, 0.3, 1.0):
+                    assert lab.count_in_runs(spec, runs, spec.threshold(p)) == int((hash_numpy(spec, keys) < spec.threshold(p)).sum())
+    assert lab.runs_of(np.arange(0, 90_000, 3)) == lab.runs_of(np.arange(-5, 90_000)) == lab.runs_of(np.zeros(0, np.int64)) == []
+
+
+def test_keys_in_pieces_give_the_estimates_of_all_at_once(monkeypatch):
+    keys = np.sort(np.random.default_rng(3).choice(1 << 50, 5000, replace=False))
+    settings = (*lab.REPEATED, lab.Setting("simpletab"), lab.Setting("permtab", 1, (("permuted", "mix"),)))
+    whole = [lab.trial_row(s, [1, 2], keys, "threshold", 0.4).tolist() for s in settings]
+    monkeypatch.setattr(lab, "CELLS", 1000)
+    monkeypatch.setattr(lab, "PIECE", 300)
+    assert [lab.trial_row(s, [1, 2], keys, "threshold", 0.4).tolist() for s in settings] == whole
