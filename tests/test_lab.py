@@ -124,3 +124,33 @@ def test_keys_in_pieces_give_the_estimates_of_all_at_once(monkeypatch):
     monkeypatch.setattr(lab, "CELLS", 1000)
     monkeypatch.setattr(lab, "PIECE", 300)
     assert [lab.trial_row(s, [1, 2], keys, "threshold", 0.4).tolist() for s in settings] == whole
+
+
+def test_least_values_of_linear_functions_on_runs_are_those_of_sorted_hashes():
+    for keys in (np.arange(30_000), np.r_[np.arange(7, 30_000), np.arange(1 << 40, (1 << 40) + 40_000)]):
+        runs = lab.runs_of(keys)
+        for family, options in (("mulmodprime", {}), ("mulshift", {"variant": "w32"}), ("mulshift", {"variant": "w64"})):
+            if options.get("variant") == "w32" and keys[-1] >= 1 << 32:
+                continue
+            for seed in range(4):
+                spec = HashSpec.of(family, seed, **options)
+                want = np.sort(hash_numpy(spec, keys))
+                assert all(lab.least_in_runs(spec, runs, k) == want[k - 1] for k in (1, 2, 980, len(keys)))
+
+
+def test_a_value_outside_of_its_window_is_found_all_the_same(spark, monkeypatch):
+    monkeypatch.setattr(lab, "MOST_KEYS", 1000)
+    monkeypatch.setattr(lab, "BLOCK", 9000)
+    keys = spark.range(40_000).withColumnRenamed("id", "key")
+    passes = []
+    bins = lab._by_bins
+    monkeypatch.setattr(lab, "_by_bins", lambda *a: passes.append(len(a[5])) or bins(*a))
+    settings = (lab.Setting("permtab"), lab.Setting("mulmodprime", 5), lab.Setting("mulshift"), lab.Setting("fastmix", 3))
+    read = lambda: {(r.family, r.seed): r.estimate for r in lab.trials(spark, keys, "bottom_k", 1960, 3, settings).collect()}
+    made = read()
+    assert not passes  # linear functions by runs of keys, the others within their windows: keys are hashed once
+    own = np.arange(40_000)
+    assert made == {(s.label, seed): lab.trial(s, seed, own, "bottom_k", 1960) for s in settings for seed in (1, 2, 3)}
+    monkeypatch.setattr(lab, "REACH", 0)  # windows of next to nothing
+    monkeypatch.setattr(lab, "runs_of", lambda keys: [])
+    assert read() == made and passes
