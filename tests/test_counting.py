@@ -71,3 +71,13 @@ def test_functions_that_are_filled_together_are_those_filled_alone():
             want = tabulation_parts(spec)
             assert made.keys() == want.keys() and all(np.array_equal(made[k], want[k]) for k in want)
     assert many_parts([HashSpec.of("mulshift", 1)]) == [None]
+
+
+def test_small_and_large_cuts_are_told_apart_as_well():
+    """Words are compared as doubles: also where these are subnormal, or next to two."""
+    keys = np.unique(np.random.default_rng(6).integers(0, 1 << 36, 100_000))
+    for family, options in (("mulmodprime", {}), ("mulshift", {"variant": "w64"}), ("fastmix", {})):
+        spec = HashSpec.of(family, 9, **options)
+        h = np.sort(hash_numpy(spec, keys))
+        cuts = [0, 1, *(int(v) + d for v in (*h[:3], *h[20:22], *h[-3:]) for d in (0, 1)), spec.range // 2000, spec.range - 1]
+        assert counting.counts_below([spec] * len(cuts), counting.Block(keys), cuts) == [int((h < c).sum()) for c in cuts]
