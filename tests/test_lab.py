@@ -154,3 +154,15 @@ def test_a_value_outside_of_its_window_is_found_all_the_same(spark, monkeypatch)
     monkeypatch.setattr(lab, "REACH", 0)  # windows of next to nothing
     monkeypatch.setattr(lab, "runs_of", lambda keys: [])
     assert read() == made and passes
+
+
+def test_an_experiment_makes_its_distinct_keys_once(spark, sf_dir, monkeypatch):
+    from tallysieve import workloads
+
+    held = []
+    trials = lab.trials
+    monkeypatch.setattr(lab, "trials", lambda spark, keys, *a: held.append((keys, keys.storageLevel.useDisk)) or trials(spark, keys, *a))
+    made = workloads.experiment("pairs", "threshold", lambda n: 0.043, lab.SINGLE, 2)(spark, sf_dir)
+    assert sorted(r.trials for r in made.collect()) == [2] * 5
+    (keys, kept), = held
+    assert kept and not keys.storageLevel.useDisk  # kept while it is read, given back after
