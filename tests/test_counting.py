@@ -81,3 +81,25 @@ def test_small_and_large_cuts_are_told_apart_as_well():
         h = np.sort(hash_numpy(spec, keys))
         cuts = [0, 1, *(int(v) + d for v in (*h[:3], *h[20:22], *h[-3:]) for d in (0, 1)), spec.range // 2000, spec.range - 1]
         assert counting.counts_below([spec] * len(cuts), counting.Block(keys), cuts) == [int((h < c).sum()) for c in cuts]
+
+
+def test_windows_on_rows_hash_only_keys_with_their_upper_byte(monkeypatch):
+    hashed = []
+
+    def counted(spec, keys, parts=None):
+        hashed.append(len(keys))
+        return hash_numpy(spec, keys, parts)
+
+    keys = np.arange(1000, 301_000)
+    block = counting.Block(keys)
+    for family in ("permtab", "mixedtab", "simpletab", "fastmix"):
+        specs = [HashSpec.of(family, seed) for seed in (1, 2)]
+        cuts = [(s.threshold(0.0485), s.threshold(0.0495)) for s in specs]
+        want = [hash_numpy(s, keys) for s in specs]
+        with monkeypatch.context() as m:
+            m.setattr(counting, "hash_numpy", counted)
+            made = counting.windows(specs, block, cuts, counting.many_parts(specs))
+        for h, (low, high), (below, inside) in zip(want, cuts, made, strict=True):
+            assert below == int((h < low).sum()) and np.sort(inside).tolist() == np.sort(h[(h >= low) & (h < high)]).tolist()
+        assert sum(hashed) <= (0 if family in ("permtab", "fastmix") else 2 * len(keys) / 128)
+        hashed.clear()

@@ -166,3 +166,40 @@ def test_an_experiment_makes_its_distinct_keys_once(spark, sf_dir, monkeypatch):
     assert sorted(r.trials for r in made.collect()) == [2] * 5
     (keys, kept), = held
     assert kept and not keys.storageLevel.useDisk  # kept while it is read, given back after
+
+
+def test_least_values_of_many_linear_functions_are_found_together(monkeypatch):
+    exact = []
+    one = lab.least_in_runs
+    monkeypatch.setattr(lab, "least_in_runs", lambda *a: exact.append(a) or one(*a))
+    for runs in ([(0, 30_000)], [(j * 10**6 + 7, 9_000 + j) for j in range(12)], [(j << 40, 10_000) for j in range(5)], [((1 << 61) - 40_001, 40_000)]):
+        keys = np.concatenate(list(lab.keys_of_runs(runs, 9_000)))
+        assert lab.runs_of(keys) == runs
+        for family, options in (("mulmodprime", {}), ("mulshift", {"variant": "w32"}), ("mulshift", {"variant": "w64"})):
+            if options.get("variant") == "w32" and keys[-1] >= 1 << 32:
+                continue
+            specs = [HashSpec.of(family, seed, **options) for seed in range(6)]
+            for k in (1, 2, 980, len(keys)):
+                assert lab.leasts_in_runs(specs, runs, k) == [np.sort(hash_numpy(s, keys))[k - 1] for s in specs]
+    assert not exact
+    # where fractions cannot tell, exact sums do
+    monkeypatch.setattr(lab, "PARTS", 1 << 24)
+    spec = HashSpec.of("mulmodprime", 3)
+    assert lab.leasts_in_runs([spec], [(0, 30_000)], 980) == [np.sort(hash_numpy(spec, np.arange(30_000)))[979]] and exact
+
+
+def test_seeds_are_dealt_to_tasks_where_keys_lie_in_runs_with_gaps(spark, monkeypatch):
+    from pyspark.sql import functions as F
+
+    monkeypatch.setattr(lab, "MOST_KEYS", 1000)
+    monkeypatch.setattr(lab, "BLOCK", 90_000)
+
+    def refuse(*a):
+        raise AssertionError("keys of runs need not be read for each function")
+
+    monkeypatch.setattr(lab, "_block_windows", refuse)
+    keys = spark.range(30_000).select(F.explode(F.sequence(F.lit(0), F.lit(11))).alias("j"), "id").select((F.col("j").cast("bigint") * 1_000_000 + F.col("id")).alias("key"))
+    own = np.sort((np.arange(12)[:, None] * 1_000_000 + np.arange(30_000)[None, :]).ravel())
+    for design, size in (("bottom_k", 17_640), ("threshold", 0.64)):
+        made = {(r.family, r.seed): r.estimate for r in lab.trials(spark, keys, design, size, 3, lab.REPEATED).collect()}
+        assert made == {(s.label, seed): lab.trial(s, seed, own, design, size) for s in lab.REPEATED for seed in (1, 2, 3)}
