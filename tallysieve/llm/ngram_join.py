@@ -9,11 +9,12 @@ percent / 100):
 1. Rows with equal shingle sets are one row of the matrix, however many copies there are.
 2. In any order of the columns, two linked sets of n or fewer shingles share at least
    min(SHARED, ceil(p n)) of the first n - ceil(p n) + SHARED columns of each. Only these
-   are multiplied first. Columns are ordered by a hash, those that many documents share
-   last, so the chosen ones are rare. The order affects the work, never the links.
+   are multiplied first. Columns are ordered by a hash, the most common ones last by their
+   counts over all rows, so the chosen ones are rare. The order affects the work, never the links.
 3. Columns that hold the same rows are one block. Blocks of few rows are multiplied whole,
-   their overlaps accumulated, and pairs below the bound of step 2 discarded. Rows joined by
-   large blocks are a group: all are compared with the group's central row, and those that
+   their overlaps accumulated, and pairs below the bound of step 2 discarded, less what the
+   lighter row has in large blocks. Rows with as much in large blocks as a link needs may link
+   without a small one; those joined by large blocks are a group: all are compared with the group's central row, and those that
    do not link to it with the rows of the group that they can link to, by products of tiles
    that accumulate the overlaps. Two rows can link only if their sizes and their distances
    from the central row (Jaccard distance obeys the triangle inequality) differ by no more
@@ -43,11 +44,11 @@ from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from tallysieve.llm import textvec as tv
-from tallysieve.llm.arrow_rows import map_rows, texts_of
+from tallysieve.llm.arrow_rows import map_rows, release_memory, texts_of
 from tallysieve.llm.tables import Scratch, few
 
 #: A block of at most so many rows is multiplied whole: at most 2,016 pairs for 64 postings.
@@ -60,8 +61,8 @@ SHARED = 6
 TILE, TILE_COLUMNS = 256, 1 << 20
 #: A group's rows meet its central row in so many places at most, one for each ``TILE`` of them.
 SALTS = 32
-#: Columns noted as shared within one batch of rows, and as common over all; they only set the order.
-SEEN_IN_BATCH, COMMON, COMMON_MOST = 2, 8, 1 << 18
+#: Rows of a common column, and how many of the most common ones the order knows; they only set the order.
+COMMON, COMMON_MOST = 8, 1 << 21
 
 
 def shingle_sets(texts: list[str], width: int) -> list[np.ndarray]:
@@ -117,38 +118,76 @@ def necessary(n: int, percent: int) -> int:
     return min(n, n - -(-n * percent // 100) + SHARED)
 
 
-def _common_columns(docs: DataFrame, width: int, text: str) -> DataFrame:
-    """Shingles that many documents share (n: counted where a batch of rows repeats them)."""
+def _counted_columns(docs: DataFrame, width: int, text: str, bits: int) -> DataFrame:
+    """(key, level) of the shingles that ``COMMON`` or more rows hold: the first 32 + bits bits of the hash, and 16 times
+    the logarithm of the exact count. Hashes travel packed, in 2^bits ranges, four bytes each."""
+    ranges = np.arange((1 << bits) + 1, dtype=np.uint64) << np.uint64(32)
 
     def make():
         def work(texts):
-            found = [s for a, b in tv.chunked(texts_of(texts)) for s in shingle_sets(texts_of(texts[a:b]), width)]
-            column, count = np.unique(np.concatenate(found), return_counts=True)
-            often = count >= SEEN_IN_BATCH
-            return {"h": pa.array(column[often].view(np.int64)), "n": pa.array(count[often].astype(np.int64))}
+            texts = texts_of(texts)
+            found = np.concatenate([s for a, b in tv.chunked(texts) for s in shingle_sets(texts[a:b], width)])
+            keys = np.sort(found >> np.uint64(32 - bits))
+            at = np.searchsorted(keys, ranges)
+            some = np.flatnonzero(at[1:] > at[:-1])
+            offsets = (np.append(at[some], len(keys)) * 4).astype(np.int32)
+            packed = pa.Array.from_buffers(pa.binary(), len(some), [None, pa.py_buffer(offsets), pa.py_buffer(keys.astype(np.uint32))])
+            return {"part": pa.array(some, pa.int32()), "packed": packed}
 
         return work
 
-    seen = map_rows(docs, [text], make, "h bigint, n bigint").groupBy("h").agg(F.sum("n").alias("n"))
-    return seen.where(F.col("n") >= COMMON).orderBy(F.desc("n"), "h").limit(COMMON_MOST)
+    def count(batches):
+        found: dict[int, list[np.ndarray]] = {}
+        for batch in batches:
+            for part, packed in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                found.setdefault(part, []).append(np.frombuffer(packed, np.uint32))
+        for part in list(found):
+            values = np.sort(np.concatenate(found.pop(part)))
+            first = np.flatnonzero(np.append(True, values[1:] != values[:-1]))
+            n = np.diff(np.append(first, len(values)))
+            often = n >= COMMON
+            key = values[first[often]].astype(np.int64) | np.int64(part << 32)
+            yield pa.RecordBatch.from_pydict({"key": pa.array(key), "level": pa.array((16 * np.log2(n[often])).astype(np.int16))})
+        release_memory()
 
-
-def _rows(docs: DataFrame, width: int, percent: int, text: str, key: str) -> DataFrame:
+    parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return map_rows(docs, [text], make, "part int, packed binary").repartition(parts, "part").mapInArrow(count, "key bigint, level smallint")
+
+
+def common_columns(docs: DataFrame, width: int, text: str, scratch: Scratch) -> tuple[np.ndarray, np.ndarray, int]:
+    """Keys (sorted) and levels of the most common shingles, at most ``COMMON_MOST``, and by how many bits a hash is
+    shifted to be a key. All shingles are counted over all rows: counts within batches miss those that become common
+    only in a large table, and these would make large blocks of rows that have little else in common."""
+    bits = min(16, (2 * int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))).bit_length())
+    counted = scratch.held(_counted_columns(docs, width, text, bits))
+    least, room = 1 << 14, COMMON_MOST
+    for level, n in sorted(counted.groupBy("level").count().collect(), reverse=True):
+        room -= n
+        if room < 0:
+            break
+        least = level
+    packed = counted.where(F.col("level") >= least).toArrow()
+    scratch.drop(counted)
+    key, level = packed["key"].to_numpy().view(np.uint64), packed["level"].to_numpy()
+    by = np.argsort(key)
+    return key[by], level[by], 32 - bits
+
+
+def _rows(docs: DataFrame, width: int, percent: int, text: str, key: str, scratch: Scratch) -> DataFrame:
     """(k, n, sig, columns): set size, a digest of the set, and the necessary columns as their order has them."""
-    packed = _common_columns(docs, width, text).toArrow()
-    column, count = packed["h"].to_numpy().view(np.uint64), packed["n"].to_numpy()
-    by = np.argsort(column)
-    shared = docs.sparkSession.sparkContext.broadcast((column[by], count[by]))
+    shared = docs.sparkSession.sparkContext.broadcast(common_columns(docs, width, text, scratch))
+    scratch.drop()  # the exchange of the counts, which nothing names any more
 
     def make():
-        common, count = shared.value
+        common, level, shift = shared.value
 
         def chosen(columns: np.ndarray) -> np.ndarray:
             need = necessary(len(columns), percent)
             if not need or not len(common):
                 return columns[:need]
-            at = np.minimum(np.searchsorted(common, columns), len(common) - 1)
-            weight = np.where(common[at] == columns, count[at], 0)
+            keys = columns >> np.uint64(shift)
+            at = np.minimum(np.searchsorted(common, keys), len(common) - 1)
+            weight = np.where(common[at] == keys, level[at], 0)
             if not weight[:need].any():
                 return columns[:need]
             return columns[np.argsort(weight, kind="stable")[:need]]
@@ -250,6 +289,8 @@ def _large_blocks(large: DataFrame, sets: DataFrame, percent: int, scratch: Scra
     held = scratch.written(few(large.groupBy("rep").agg(F.sum("w").alias("w"), F.first("n").alias("n")).join(group.select(F.col("node").alias("rep"), F.col("comp").alias("group")), "rep")), "groups")
     center = held.groupBy("group").agg(F.max(F.struct("w", F.xxhash64("rep").alias("by"), "rep")).alias("t"), F.count("*").alias("m"))
     center = center.select("group", F.col("t.rep").alias("center"), F.least(F.lit(SALTS), F.ceil(F.col("m") / TILE)).cast("int").alias("salts"))
+    # the sets of the groups' rows alone go through the exchanges below
+    sets = scratch.held(sets.join(held.select("rep"), "rep", "left_semi"))
     # a group may be a large share of all rows: each of its salts meets a copy of the center
     salt = lambda n: F.pmod(F.xxhash64("rep"), n).cast("int")
     copies = center.select("group", "center", "salts", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
@@ -337,31 +378,43 @@ def jaccard_components(docs: DataFrame, width: int = WIDTH, percent: int = PERCE
     """(key, n_shingles, component_id) of every row. A caller's scratch may be closed when the result has been read."""
     scratch = scratch or Scratch(docs.sparkSession)
     kind = docs.schema[key].dataType.simpleString()
-    rows = scratch.held(_rows(docs, width, percent, text, key))
+    rows = scratch.held(_rows(docs, width, percent, text, key, scratch))
     classes = rows.where("sig IS NOT NULL AND k IS NOT NULL").groupBy("sig").agg(F.min("k").alias("rep"), F.first("n").alias("n"), F.first("columns").alias("columns"))
     classes = scratch.held(classes)
+    classes.count()  # in all tasks, before the sizes are written by few
+    sizes = scratch.written(few(rows.select("k", "n", "sig")), "sizes")
+    scratch.drop(rows)
     # so many partitions, whatever their sizes, that a task sorts few postings at a time
     parts = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     postings = classes.select("rep", "n", F.explode("columns").alias("h")).where("h IS NOT NULL").repartition(parts, "h")
     # columns that hold the same rows are one block of weight w: found by sums over the rows' hashes
-    mark = F.xxhash64("rep")
-    column = postings.groupBy("h").agg(F.count("*").alias("m"), F.bit_xor(mark).alias("x"), F.sum(F.shiftright(F.xxhash64(F.lit(7), "rep", "n"), 24)).alias("s")).where("m > 1")
-    blocks = column.groupBy("m", "x", "s").agg(F.min("h").alias("h"), F.count("*").alias("w")).select("h", "m", "w")
+    same, mark = Window.partitionBy("h"), F.xxhash64("rep")
+    sums = F.count("*").over(same).alias("m"), F.bit_xor(mark).over(same).alias("x"), F.sum(F.shiftright(F.xxhash64(F.lit(7), "rep", "n"), 24)).over(same).alias("s")
+    shared = scratch.held(postings.select("h", "rep", "n", *sums).where("m > 1"))
+    blocks = shared.groupBy("m", "x", "s").agg(F.min("h").alias("h"), F.expr("count(*) div m").alias("w")).select("h", "w")
     # held before it is written: in fewer tasks, each would sort the postings of many partitions at once and spill them
-    found = scratch.held(postings.join(blocks, "h").select(F.col("h").alias("block"), "m", "w", "rep", "n"))
+    found = scratch.held(shared.join(blocks, "h").select(F.col("h").alias("block"), "m", "w", "rep", "n"))
     found.count()
     members = scratch.written(few(found), "members")
-    sizes = scratch.written(few(rows.select("k", "n", "sig")), "sizes")
-    scratch.drop(found, rows, classes)
-
-    small, large = members.where(F.col("m") <= WHOLE_BLOCK), members.where(F.col("m") > WHOLE_BLOCK)
-    other = small.select("block", F.col("rep").alias("b"), F.col("n").alias("nb"))
-    met = small.select("block", "w", F.col("rep").alias("a"), F.col("n").alias("na")).join(other, "block").where("a < b").where(_size_bound(F.col("na"), F.col("nb"), percent))
-    na, nb = F.first("na").cast("bigint"), F.first("nb").cast("bigint")
+    scratch.drop(found, shared, classes)
+    del rows, classes, postings, shared, blocks, found
+
+    # of what two linked rows share, no more lies in large blocks than the lighter has there; only rows with as much there
+    # as a link needs can link without a small block
+    large = members.where(F.col("m") > WHOLE_BLOCK)
+    fewest = F.least(F.lit(SHARED), F.ceil(F.first("n").cast("bigint") * F.lit(percent) / 100))
+    loads = scratch.written(few(large.groupBy("rep").agg(F.sum("w").alias("load"), (F.sum("w") >= fewest).alias("heavy"))), "loads")
+    large = large.join(loads.where("heavy"), "rep", "left_semi")
+    small = members.where(F.col("m") <= WHOLE_BLOCK).join(loads, "rep", "left").select("block", "w", "rep", F.col("n").cast("bigint").alias("n"), F.coalesce("load", F.lit(0)).alias("load"), F.coalesce("heavy", F.lit(False)).alias("heavy"))
+    side = lambda x: [F.col(c).alias(c + x) for c in ("rep", "n", "load", "heavy")]
+    na, nb = F.col("n_a"), F.col("n_b")
+    met = small.select("block", "w", *side("_a")).join(small.select("block", *side("_b")), "block").where("rep_a < rep_b").where(_size_bound(na, nb, percent))
     least = F.ceil((na + nb) * F.lit(percent) / F.lit(100.0 + percent))  # overlap that a link needs
     rest = F.greatest(*[n - F.least(n, n - F.ceil(n * F.lit(percent) / 100) + SHARED) for n in (na, nb)])
     enough = F.greatest(F.least(F.lit(SHARED), F.ceil(F.greatest(na, nb) * F.lit(percent) / 100)), least - rest)
-    pairs = scratch.written(few(met.groupBy("a", "b").agg(F.sum("w").alias("shared"), enough.alias("enough")).where("shared >= enough").select("a", "b")), "pairs")
+    enough = enough - F.when(F.col("heavy_a") & F.col("heavy_b"), 0).otherwise(F.least("load_a", "load_b"))
+    met = met.select(F.col("rep_a").alias("a"), F.col("rep_b").alias("b"), "w", enough.alias("enough"))
+    pairs = scratch.written(few(met.groupBy("a", "b").agg(F.sum("w").alias("shared"), F.first("enough").alias("enough")).where("shared >= enough").select("a", "b")), "pairs")
     wanted = pairs.select(F.col("a").alias("rep")).union(pairs.select("b")).union(large.select("rep")).distinct()
     sets = scratch.held(_sets_of(docs, wanted, width, text, key))
     links = [_linked(pairs, sets, percent), *_large_blocks(large, sets, percent, scratch)]
